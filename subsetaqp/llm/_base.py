@@ -10,7 +10,7 @@ import uuid
 from collections.abc import Iterator
 from pathlib import Path
 
-import xxhash
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 #: ASCII white space of the word rule ``[^\x20\x09-\x0D]+``; ``bytes.split`` cuts at exactly these.
@@ -86,6 +86,30 @@ def alnum_words(text: bytes) -> list[bytes]:
     return text.translate(ALNUM).split()
 
 
+_RANDOM = np.random.Generator(np.random.Philox(20240229)).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
+_SPACE = np.isin(np.arange(256), [32, *range(9, 14)])
+_POWER = np.ones(1, np.uint64)
+
+
+def hashed_words(text: bytes) -> np.ndarray:
+    """64-bit hashes of ``space_words(text)``, the same on every executor, without a Python object for each word."""
+    global _POWER
+    a = np.frombuffer(text.lower(), np.uint8)
+    inside = ~_SPACE[a]
+    mark = np.zeros(len(a) + 2, np.int8)
+    mark[1:-1] = inside
+    edge = np.flatnonzero(mark[1:] != mark[:-1])
+    size = edge[1::2] - edge[::2]
+    if not len(size):
+        return np.empty(0, np.uint64)
+    if (longest := int(size.max())) > len(_POWER):
+        _POWER = np.cumprod(np.full(2 * longest, 0x9E3779B97F4A7C15, np.uint64))
+    first = np.cumsum(size) - size
+    letters = a[inside]
+    place = np.arange(len(letters)) - np.repeat(first, size)
+    return np.add.reduceat(_RANDOM[letters] * _POWER[place], first) + size.astype(np.uint64)
+
+
 class Memo(dict):
     """A dict that computes what is missing; it starts anew beyond ``limit`` entries, so memory stays bounded."""
 
@@ -100,11 +124,6 @@ class Memo(dict):
         return out
 
 
-def word_hashes(limit: int = 400_000) -> Memo:
-    """64-bit hashes of words, remembered, the same on every executor."""
-    return Memo(lambda w: xxhash.xxh3_64_intdigest(w), limit)
-
-
 def binaries(column) -> Iterator[bytes | None]:
     """The UTF-8 bytes of an Arrow string column, whole, without decoding."""
     import pyarrow as pa

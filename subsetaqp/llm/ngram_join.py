@@ -1,7 +1,7 @@
 """N-gram Jaccard join with token-combination prefixes.
 
 A document is the set of its distinct five-word shingles, here 64-bit hashes. All sets share one global order: rare
-shingles first, by classes of an occurrence sketch over all documents (a fixed number of counters), then by hash. Two
+shingles first, by an occurrence sketch over all documents (a fixed number of counters), then by hash. Two
 sets with Jaccard similarity of at least t share enough shingles that their prefixes have a common signature: a single
 rare shingle, or k shingles of one sub-class of the frequent classes. A sub-class with k-combinations lengthens the
 prefix by k - 1 of its members, so that the pigeonhole argument still holds. The number of sub-classes grows with the
@@ -28,14 +28,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._base import Memo, binaries, space_words, word_hashes, written
+from ._base import binaries, hashed_words, written
 from .components import components
 
 WORDS = 5
 #: Similarity as a percentage: 100 * intersection >= PERCENT * union.
 PERCENT = 80
 #: Counters of the occurrence sketch, and the rows it travels in.
-SKETCH_BITS, CHUNKS = 22, 64
+SKETCH_BITS, CHUNKS = 23, 128
 #: Below this size level (a power of two) every shingle counts as rare.
 LOW_LEVEL = 4
 #: Document ids that may be broadcast to pick texts for verification (8 bytes each).
@@ -50,12 +50,11 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def shingles(text: bytes | None, memo: Memo) -> np.ndarray:
+def shingles(text: bytes | None) -> np.ndarray:
     """Sorted distinct hashes of the five-word shingles; of the whole sequence if it has fewer words."""
-    words = space_words(text or b"")
-    if not words:
-        return np.empty(0, np.uint64)
-    h = np.fromiter(map(memo.__getitem__, words), np.uint64, len(words))
+    h = hashed_words(text or b"")
+    if not len(h):
+        return h
     n = min(WORDS, len(h))
     s = h[: len(h) - n + 1] + np.uint64(n)
     for i in range(1, n):
@@ -108,15 +107,16 @@ def _level(tokens: np.ndarray, classes: np.ndarray, level: int, need: int) -> np
     return np.concatenate(out)
 
 
-def signatures(h: np.ndarray, table: np.ndarray) -> np.ndarray:
-    """All signatures of one set of shingles; ``table`` has a class (0 rare, 1, 2) for each sketch counter."""
+def signatures(h: np.ndarray, table: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """All signatures of one set of shingles; ``table`` has the rank of each sketch counter and the class limits."""
     n = len(h)
     if not n:
         return h
     need = n - (PERCENT * n + 99) // 100 + 1
-    classes = table[_slot(h)]
-    order = np.argsort(classes, kind="stable")
-    tokens, classes = h[order], classes[order]
+    ranks = table[0][_slot(h)]
+    order = np.argsort(ranks, kind="stable")
+    tokens, ranks = h[order], ranks[order]
+    classes = (ranks > table[1][0]).astype(np.uint8) + (ranks > table[1][1])
     level = n.bit_length() - 1
     out = _level(tokens, classes, level, need)
     if 100 * n >= PERCENT << (level + 1) and classes[need - 1]:
@@ -126,27 +126,25 @@ def signatures(h: np.ndarray, table: np.ndarray) -> np.ndarray:
 
 def _count(batches):
     """Per document its size and set hash; after them this task's occurrence counters, in compressed chunks."""
-    memo, total, held, size = word_hashes(), np.zeros(1 << SKETCH_BITS, np.int64), [], 0
-    none = pa.array([None], pa.binary())
+    total, held, size = np.zeros(1 << SKETCH_BITS, np.uint32), [], 0
     for batch in batches:
         n, hi, lo = [], [], []
         for text in binaries(batch["text"]):
-            h = shingles(text, memo)
+            h = shingles(text)
             digest = xxhash.xxh3_128_intdigest(h.tobytes())
             n.append(len(h)), hi.append((digest >> 64) - (1 << 63)), lo.append((digest & ((1 << 64) - 1)) - (1 << 63))
             held.append(_slot(h))
             size += len(h)
             if size > 2_000_000:
-                total += np.bincount(np.concatenate(held), minlength=len(total))
+                total += np.bincount(np.concatenate(held), minlength=len(total)).astype(np.uint32)
                 held, size = [], 0
         yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(n, pa.int64()), pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.nulls(len(n), pa.int32()), pa.nulls(len(n), pa.binary())], names=_COUNT)
     if held:
-        total += np.bincount(np.concatenate(held), minlength=len(total))
+        total += np.bincount(np.concatenate(held), minlength=len(total)).astype(np.uint32)
     if total.any():
         for k, part in enumerate(np.split(total, CHUNKS)):
             one = pa.nulls(1, pa.int64())
-            yield pa.RecordBatch.from_arrays([one, one, one, one, pa.array([k], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], names=_COUNT)
-    del none
+            yield pa.RecordBatch.from_arrays([one, one, one, one, pa.array([k], pa.int32()), pa.array([zlib.compress(part.astype(np.int64).tobytes(), 1)], pa.binary())], names=_COUNT)
 
 
 _COUNT = ["doc_id", "n", "hi", "lo", "chunk", "counts"]
@@ -159,8 +157,11 @@ def _summed(pdf):
     return pdf.iloc[:1].assign(counts=zlib.compress(total.tobytes(), 1))
 
 
-def _classes(counted: DataFrame) -> np.ndarray:
-    """The class of each counter, from all documents. The sums meet in two steps; the result's size is fixed."""
+def _ranks(counted: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """The rank (a logarithm of the count) of each counter, from all documents, and the ranks above which a class ends.
+
+    The sums meet in two steps; the result's size is fixed. A counter is never below the true count of its shingles.
+    """
     chunks = counted.where("chunk is not null").select("chunk", F.abs(F.hash("counts") % 61).alias("part"), "counts")
     schema = chunks.schema
     met = chunks.groupBy("chunk", "part").applyInPandas(_summed, schema).groupBy("chunk").applyInPandas(_summed, schema)
@@ -168,14 +169,14 @@ def _classes(counted: DataFrame) -> np.ndarray:
     width = len(total) // CHUNKS
     for r in met.toLocalIterator():
         total[r.chunk * width : (r.chunk + 1) * width] = np.frombuffer(zlib.decompress(r.counts), np.int64)
+    order = np.minimum(255, 8 * np.log2(total + 1.0)).astype(np.uint8)
     mean = total.mean()
-    rare = mean + 6 * mean**0.5 + 24
-    return (total > rare).astype(np.uint8) + (total > 16 * rare)
+    rare = mean + 6 * mean**0.5 + 16
+    return order, np.minimum(255, 8 * np.log2(np.array([rare, 16 * rare]) + 1)).astype(np.uint8)
 
 
 def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     """The pairs (a, b) that link, checked on the whole texts."""
-    spark = pairs.sparkSession
     pairs = written(pairs, "pairs")
     ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()
     ids = F.broadcast(ids) if 2 * pairs.count() <= BROADCAST_IDS else ids
@@ -183,32 +184,30 @@ def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
     both = pairs.join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b").hint("rebalance")
 
     def check(batches):
-        memo, last = word_hashes(), (None, None)
+        last = None, None
         for batch in batches:
             keep = []
             for a, b, x, y in zip(batch["a"].to_pylist(), batch["b"].to_pylist(), binaries(batch["text_a"]), binaries(batch["text_b"])):
                 if last[0] != (b, y):
-                    last = (b, y), shingles(y, memo)
-                keep.append(linked(shingles(x, memo), last[1]))
+                    last = (b, y), shingles(y)
+                keep.append(linked(shingles(x), last[1]))
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch["a"].filter(mask), batch["b"].filter(mask)], names=["a", "b"])
 
-    del spark
     return both.mapInArrow(check, "a long, b long")
 
 
 def join(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of docs (doc_id, text)."""
-    spark, sc = docs.sparkSession, docs.sparkSession.sparkContext
+    sc = docs.sparkSession.sparkContext
     docs = docs.select(F.col("doc_id").cast("long"), "text")
     counted = written(docs.mapInArrow(_count, "doc_id long, n long, hi long, lo long, chunk int, counts binary"), "sets")
-    table = sc.broadcast(_classes(counted))
+    table = sc.broadcast(_ranks(counted))
     sets = counted.where("chunk is null").select("doc_id", "n", "hi", "lo")
 
     def sign(batches):
-        memo = word_hashes()
         for batch in batches:
-            sigs = [signatures(shingles(text, memo), table.value).view(np.int64) for text in binaries(batch["text"])]
+            sigs = [signatures(shingles(text), table.value).view(np.int64) for text in binaries(batch["text"])]
             ends = np.cumsum([0, *map(len, sigs)])
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.LargeListArray.from_arrays(pa.array(ends, pa.int64()), pa.array(np.concatenate([*sigs, np.empty(0, np.int64)]))).cast(pa.list_(pa.int64()))], names=["doc_id", "sigs"])
 
@@ -230,7 +229,7 @@ def join(docs: DataFrame) -> DataFrame:
             sig = batch["sigs"]
             flat = sig.flatten().to_numpy(zero_copy_only=False)
             size = np.diff(sig.offsets.to_numpy())
-            hit = bits.value[_slot(flat.view(np.uint64) >> np.uint64(40 - SKETCH_BITS))]
+            hit = bits.value[_slot(flat.view(np.uint64) >> np.uint64(17))]
             ids = np.repeat(batch["doc_id"].to_numpy(zero_copy_only=False), size)
             yield pa.RecordBatch.from_arrays([pa.array(ids[hit], pa.int64()), pa.array(flat[hit], pa.int64())], names=["doc_id", "sig"])
 
@@ -258,7 +257,6 @@ def join(docs: DataFrame) -> DataFrame:
         if not found.isEmpty():
             edges = edges.union(found.select("a", "b"))
             whole = components(edges)
-    del spark
     return sets.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
 
@@ -268,7 +266,7 @@ def _bitmap(groups: DataFrame) -> np.ndarray:
     def run(batches):
         out = np.zeros(1 << SKETCH_BITS, bool)
         for batch in batches:
-            out[_slot(batch["sig"].to_numpy(zero_copy_only=False).view(np.uint64) >> np.uint64(40 - SKETCH_BITS))] = True
+            out[_slot(batch["sig"].to_numpy(zero_copy_only=False).view(np.uint64) >> np.uint64(17))] = True
         if out.any():
             for k, part in enumerate(np.split(out, CHUNKS)):
                 yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([zlib.compress(np.packbits(part).tobytes(), 1)], pa.binary())], names=["chunk", "bits"])
