@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ._base import table
 
@@ -15,6 +16,12 @@ def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.join(table(spark, sf_dir, "documents"))
 
 
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import warc
+
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op6_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from subsetaqp import _tokenizer_assets
 
@@ -23,6 +30,24 @@ def op6_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_ids.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import toxicity
+
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")), ["doc_id"])
+    return scored.withColumn("toxic", F.col("p_toxic") >= 0.5)
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subsetaqp import _tokenizer_assets
+
+    from . import langid
+
+    docs = table(spark, sf_dir, "documents")
+    found = langid.identify(docs, langid.train(docs, _tokenizer_assets.path("piece_bpe_32k.model")), ["doc_id"])
+    return found.select("doc_id", langid.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import decontam
 
@@ -33,5 +58,18 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and k[2].isdigit()}
 
 
+OP5_SQL = """
+with p as (select page_id, coalesce(html, '') as h from pages),
+q as (select page_id, strlen(h) as n, sha1(h) as d from p),
+m as (select d, max(page_id) as top from q where n >= 1000 group by d)
+select q.page_id, q.n::bigint as payload_bytes, q.d as payload_digest,
+  case when q.n >= 1000 and q.page_id < m.top then 'revisit' else 'response' end as record_type,
+  case when q.n >= 1000 and q.page_id < m.top then m.top end as refers_to
+from q left join m on q.d = m.d
+"""
+
+SQL = {"op5_warc": OP5_SQL}
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
