@@ -16,6 +16,14 @@ def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.join(table(spark, sf_dir, "documents"))
 
 
+def op4_sentencepiece_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from subsetaqp import _tokenizer_assets
+
+    from . import sp_dropout
+
+    return sp_dropout.encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"), ["doc_id"], seed=2024)
+
+
 def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import warc
 
@@ -30,6 +38,13 @@ def op6_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_ids.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op7_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import pii
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pii.pseudonymise(docs, "a key of the user's own")
+
+
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import toxicity
 
