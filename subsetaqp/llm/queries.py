@@ -10,6 +10,13 @@ from pyspark.sql import functions as F
 from ._base import table
 
 
+def op1_topk_va_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import topk_va
+
+    vectors = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    return topk_va.search(vectors, vectors.where("vec_id % 50 = 0"), k=5)
+
+
 def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import ngram_join
 
@@ -83,7 +90,18 @@ select q.page_id, q.n::bigint as payload_bytes, q.d as payload_digest,
 from q left join m on q.d = m.d
 """
 
-SQL = {"op5_warc": OP5_SQL}
+OP1_SQL = """
+with e as (
+  select vec_id, [floor(256 * x::double) for x in embedding] as v from embeddings
+  where vec_id is not null and len(embedding) > 0 and len([x for x in embedding if x is null or not isfinite(x)]) = 0),
+s as (
+  select q.vec_id as query_id, e.vec_id, list_inner_product(q.v, e.v)::bigint as score
+  from e q join e on q.vec_id % 50 = 0 and q.vec_id <> e.vec_id and len(q.v) = len(e.v)),
+r as (select query_id, vec_id, score, row_number() over (partition by query_id order by score desc, vec_id) as k from s)
+select query_id, k::integer as rank, vec_id, score from r where k <= 5
+"""
+
+SQL = {"op1_topk_va_file": OP1_SQL, "op5_warc": OP5_SQL}
 
 
 def oracle_sql() -> dict[str, str]:
