@@ -7,9 +7,10 @@ rare shingle, or k shingles of one sub-class of the frequent classes. A sub-clas
 prefix by k - 1 of its members, so that the pigeonhole argument still holds. The number of sub-classes grows with the
 set's size level, and a set near the next level indexes under both, so partners of different sizes still meet.
 
-Signature groups are never gathered. Their members are compared with the group's smallest document, then with its
-largest, links are closed into components, and only pairs that are still in different components of a group of three
-or more are spelled out. Every candidate is verified on the whole texts.
+Signature groups are never gathered. Their members are compared with the group's smallest document and links are closed
+into components; only documents of different components that share a group of three or more are compared further, by
+bitmaps in blocks of bounded size. Sizes and parity bitmaps rule out most candidates before any text moves; every
+candidate left is verified on the whole texts.
 
 Defined cases: null, empty and white-space texts have n_shingles 0 and are their own component; equal sets link
 whatever their number (they meet by a 128-bit set hash, without pairs); rows that share a doc_id are one document for
@@ -63,6 +64,39 @@ def shingles(text: bytes | None) -> np.ndarray:
     return s[np.concatenate(([True], s[1:] != s[:-1]))] if len(s) > 1 else s
 
 
+def bitmap(h: np.ndarray) -> bytes:
+    """Parity bitmap of a set: an element flips the bit it falls on. Two to four bits an element, 512 at least.
+
+    Bitmaps of two sets differ in at most as many bits as the sets differ in elements, and a bitmap folds to half its
+    size by an exclusive or of its halves, so sets of different sizes compare.
+    """
+    size = max(512, 2 << len(h).bit_length())
+    odd = np.bincount((h >> np.uint64(20) & np.uint64(size - 1)).astype(np.int64), minlength=size) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").tobytes()
+
+
+def _folded(bits: np.ndarray, width: int) -> np.ndarray:
+    while bits.shape[-1] > width:
+        half = bits.shape[-1] // 2
+        bits = bits[..., :half] ^ bits[..., half:]
+    return bits
+
+
+def _may_differ(a, b):
+    """Elements in which linked sets of sizes a and b may differ at most."""
+    total = a + b
+    return total - 2 * -(-PERCENT * total // (100 + PERCENT))
+
+
+def possible(n_a: int, a: bytes, n_b: int, b: bytes) -> bool:
+    """False only if the sets cannot link."""
+    if 100 * min(n_a, n_b) < PERCENT * max(n_a, n_b):
+        return False
+    x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
+    width = min(len(x), len(y))
+    return int(np.bitwise_count(_folded(x, width) ^ _folded(y, width)).sum()) <= _may_differ(n_a, n_b)
+
+
 def linked(a: np.ndarray, b: np.ndarray) -> bool:
     if not len(a) or not len(b):
         return False
@@ -207,11 +241,14 @@ def join(docs: DataFrame) -> DataFrame:
 
     def sign(batches):
         for batch in batches:
-            sigs = [signatures(shingles(text), table.value).view(np.int64) for text in binaries(batch["text"])]
+            sets = list(map(shingles, binaries(batch["text"])))
+            sigs = [signatures(h, table.value).view(np.int64) for h in sets]
             ends = np.cumsum([0, *map(len, sigs)])
-            yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.LargeListArray.from_arrays(pa.array(ends, pa.int64()), pa.array(np.concatenate([*sigs, np.empty(0, np.int64)]))).cast(pa.list_(pa.int64()))], names=["doc_id", "sigs"])
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([*sigs, np.empty(0, np.int64)])))
+            yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(list(map(len, sets)), pa.int64()), pa.array(list(map(bitmap, sets)), pa.binary()), lists], names=["doc_id", "n", "bits", "sigs"])
 
-    signed = written(docs.where("doc_id is not null").mapInArrow(sign, "doc_id long, sigs array<long>"), "signatures")
+    signed = written(docs.where("doc_id is not null").mapInArrow(sign, "doc_id long, n long, bits binary, sigs array<long>"), "signatures")
+    bits_of = signed.select("doc_id", "n", "bits")
     # equal sets first: one row a set, however many copies
     full = sets.where("n > 0 and doc_id is not null")
     first = full.groupBy("n", "hi", "lo").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"))
@@ -222,45 +259,90 @@ def join(docs: DataFrame) -> DataFrame:
     pairs = groups.where("members = 2").select("hi", "lo").distinct().select(F.col("hi").alias("a"), F.col("lo").alias("b"))
     # the members of larger groups; a bitmap of their signatures keeps the rest out of the shuffle
     large = groups.where("members > 2")
-    bits = sc.broadcast(_bitmap(large))
+    flags = sc.broadcast(_flags(large))
 
     def in_large(batches):
         for batch in batches:
             sig = batch["sigs"]
             flat = sig.flatten().to_numpy(zero_copy_only=False)
             size = np.diff(sig.offsets.to_numpy())
-            hit = bits.value[_slot(flat.view(np.uint64) >> np.uint64(17))]
+            hit = flags.value[_slot(flat.view(np.uint64) >> np.uint64(17))]
             ids = np.repeat(batch["doc_id"].to_numpy(zero_copy_only=False), size)
             yield pa.RecordBatch.from_arrays([pa.array(ids[hit], pa.int64()), pa.array(flat[hit], pa.int64())], names=["doc_id", "sig"])
 
-    members = written(signed.mapInArrow(in_large, "doc_id long, sig long").join(large, "sig").select("sig", "doc_id", "lo", "hi"), "members")
-    star = members.where("doc_id <> lo").select(F.col("doc_id").alias("a"), F.col("lo").alias("b")).distinct()
-    seen = written(_one_copy(pairs.union(star), copies), "pairs")
-    links = written(_verified(seen, docs), "links")
+    # by the smallest document of each of its groups, a document needs one row for all groups that share it
+    members = signed.select("doc_id", "sigs").mapInArrow(in_large, "doc_id long, sig long").join(large, "sig").select("doc_id", "lo").distinct()
+    members = written(members.join(copies, "doc_id", "left_anti"), "members")
+    star = members.where("doc_id <> lo").select(F.col("doc_id").alias("a"), F.col("lo").alias("b"))
+    pairs = _one_copy(pairs.union(star), copies)
+    links = written(_verified(_possible(pairs, bits_of), docs), "links")
     edges = copies.select(F.col("doc_id").alias("u"), F.col("first").alias("v")).union(links.select("a", "b"))
     whole = components(edges)
-    for centre in ("hi", None):
-        # what is left of a group when every document stands for its component
-        own = members.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        split = own.groupBy("sig").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("sig")
-        left = written(own.join(split, "sig"), "left")
-        if left.isEmpty():
-            break
-        if centre:
-            more = left.where("doc_id <> hi").select(F.col("hi").alias("a"), F.col("doc_id").alias("b"))
-        else:
-            more = left.alias("x").join(left.alias("y"), "sig").where("x.component <> y.component and x.doc_id > y.doc_id").select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"))
-        more = _one_copy(more.distinct(), copies).join(seen, ["a", "b"], "left_anti")
-        more = written(more, "pairs")
-        seen = seen.union(more)
-        found = written(_verified(more, docs), "links")
-        if not found.isEmpty():
-            edges = edges.union(found.select("a", "b"))
-            whole = components(edges)
+    more = written(_apart(members, whole, bits_of), "pairs")
+    found = written(_verified(more, docs), "links")
+    if not found.isEmpty():
+        whole = components(edges.union(found.select("a", "b")))
     return sets.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
 
 
-def _bitmap(groups: DataFrame) -> np.ndarray:
+def _possible(pairs: DataFrame, bits_of: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose bitmaps and sizes let them link."""
+
+    def run(batches):
+        for batch in batches:
+            keep = [possible(*x) for x in zip(batch["n_a"].to_pylist(), batch["bits_a"].to_pylist(), batch["n_b"].to_pylist(), batch["bits_b"].to_pylist())]
+            mask = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch["a"].filter(mask), batch["b"].filter(mask)], names=["a", "b"])
+
+    both = pairs.join(bits_of.toDF("a", "n_a", "bits_a"), "a").join(bits_of.toDF("b", "n_b", "bits_b"), "b")
+    return both.mapInArrow(run, "a long, b long").distinct()
+
+
+#: Documents of one block side in the search for links between components.
+SIDE = 2048
+
+
+def _apart(members: DataFrame, whole: DataFrame, bits_of: DataFrame) -> DataFrame:
+    """Pairs of different components that share a group and whose bitmaps let them link.
+
+    A large family of documents is cut into chunks; every two chunks meet in a task of bounded size, where only pairs
+    that may link come out.
+    """
+    own = members.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+    split = own.groupBy("lo").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count("*").alias("m")).where("c0 < c1")
+    chunks = split.select("lo", F.ceil(F.col("m") / SIDE).cast("int").alias("chunks"))
+    rows = own.join(chunks, "lo").withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    rows = rows.select("lo", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "chunk", "doc_id", "component").join(bits_of, "doc_id")
+
+    def compare(table: pa.Table) -> pa.Table:
+        cols = {k: table[k].to_numpy() for k in ("i", "j", "chunk", "doc_id", "component", "n")}
+        order = np.lexsort((cols["doc_id"], cols["n"]))
+        bits = table["bits"].to_pylist()
+        widths = np.array([len(b) // 8 for b in bits])[order]
+        at = {k: v[order] for k, v in cols.items()}
+        a, b = [], []
+        for width in np.unique(widths):
+            # sets of this width against the same and the next width, folded: sizes within a factor of 1.25
+            mine, near = np.flatnonzero(widths == width), np.flatnonzero((widths == width) | (widths == 2 * width))
+            matrix = np.stack([_folded(np.frombuffer(bits[order[k]], np.uint64), width) for k in near])
+            for k, row in enumerate(mine.tolist()):
+                there = near[k + 1 :]
+                n = at["n"][row]
+                there = there[: np.searchsorted(at["n"][there], 100 * n // PERCENT, "right")]
+                there = there[(at["component"][there] != at["component"][row]) & ((at["chunk"][there] != at["chunk"][row]) | (at["i"][there] == at["j"][there]))]
+                if len(there):
+                    place = np.searchsorted(near, there)
+                    far = np.bitwise_count(matrix[place] ^ matrix[k]).sum(axis=1)
+                    hit = there[far <= _may_differ(n, at["n"][there])]
+                    a.append(at["doc_id"][hit]), b.append(np.full(len(hit), at["doc_id"][row]))
+        a, b = (np.concatenate([*x, np.empty(0, np.int64)]).astype(np.int64) for x in (a, b))
+        return pa.table({"a": np.maximum(a, b), "b": np.minimum(a, b)})
+
+    return rows.groupBy("lo", "i", "j").applyInArrow(compare, "a long, b long").distinct()
+
+
+def _flags(groups: DataFrame) -> np.ndarray:
     """A fixed number of flags, set where a signature of the groups falls."""
 
     def run(batches):
