@@ -17,6 +17,12 @@ def op1_topk_va_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk_va.search(vectors, vectors.where("vec_id % 50 = 0"), k=5)
 
 
+def op2_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import html_wrappers
+
+    return html_wrappers.main_text(table(spark, sf_dir, "pages"), ["page_id", "url"])
+
+
 def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import ngram_join
 
