@@ -29,60 +29,66 @@ _MAGIC = b"CMB1"
 
 
 class _Model:
-    def __init__(self, vocab: int, lanes: int):
+    def __init__(self, vocab: int, lanes: int, decoding: bool):
         if vocab > 1 << _ID_BITS - 1:
             raise ValueError("ids must be below 131072")
-        self.vocab = vocab
+        self.vocab, self.decoding = vocab, decoding
         self.two = np.zeros(1 << _HASH_BITS, np.int32)  # id * 8 + confidence
         self.one = np.zeros(vocab + 1, np.int32)
         self.count = np.ones(vocab, np.int64)
-        self.seen, self.new = 0, []
+        self.new: list[np.ndarray] = []
         self.n, self.h2, self.h1 = np.full(128, 4, np.int64), np.full(128, 1, np.int64), np.full(128, 1, np.int64)
-        self.a = self.b = np.full(lanes, vocab, np.int64)
+        self.a = self.b = np.full(lanes, vocab, np.int32)
         self.step = 0
         self._table()
 
     def _table(self) -> None:
-        for x in self.new:
-            self.count += np.bincount(x, minlength=self.vocab) * 32
-        self.new = []
+        """Brings the order-0 frequencies and the mixing weights up to date."""
+        if self.new:
+            self.count += np.bincount(np.concatenate(self.new), minlength=self.vocab) * 32
+            self.new = []
         total = np.cumsum(self.count)
         spare = (1 << _ID_BITS) - self.vocab
-        self.cum = np.zeros(self.vocab + 1, np.int64)
+        self.cum = np.zeros(self.vocab + 1, np.int32)
         self.cum[1:] = total * spare // total[-1] + np.arange(1, self.vocab + 1)
-        self.slot = np.repeat(np.arange(self.vocab, dtype=np.int32), np.diff(self.cum))
+        if self.decoding:
+            self.slot = np.repeat(np.arange(self.vocab, dtype=np.int32), np.diff(self.cum))
 
     def predict(self):
-        self.at = (self.a * 0x9E3779B1 + self.b * 0x85EBCA6B >> 9) & ((1 << _HASH_BITS) - 1)
+        """Weights of the order-2 and order-1 predictions, lane by lane."""
+        self.at = self.a.view(np.uint32) * _H1 + self.b.view(np.uint32) * _H2 >> _H3
         t2, t1 = self.two[self.at], self.one[self.a]
         self.p2, self.c2, self.p1, self.c1 = t2 >> 3, t2 & 7, t1 >> 3, t1 & 7
-        self.same = self.p1 == self.p2
-        self.state = (self.c2 * 8 + self.c1) * 2 + self.same
+        self.state = (self.c2 << 4) + (self.c1 << 1) + (self.p1 == self.p2)
         full = (1 << _MIX_BITS) - 3
-        w2 = self.h2 * full // self.n + 1
-        w1 = self.h1 * full // self.n + 1
+        w2 = (self.h2 * full // self.n + 1).astype(np.int32)
+        w1 = (self.h1 * full // self.n + 1).astype(np.int32)
         w1[1::2] = 0
-        return w2[self.state].astype(np.int64), w1[self.state].astype(np.int64)
+        return w2[self.state], w1[self.state]
 
     def learn(self, x: np.ndarray) -> None:
-        hit2 = self.p2 == x
-        hit1 = (self.p1 == x) & ~hit2
-        for at, table, p, c, hit in ((self.at, self.two, self.p2, self.c2, hit2), (self.a, self.one, self.p1, self.c1, self.p1 == x)):
-            keep = hit | (c > 0)
-            table[at] = np.where(keep, p, x) * 8 + np.where(hit, np.minimum(c + 1, 7), np.maximum(c - 1, 0))
+        """Takes in the ids of one step; the last lane wins where lanes share a context."""
+        hit2, hit1 = self.p2 == x, self.p1 == x
+        fresh = x << 3
+        for at, table, p, c, hit in ((self.at, self.two, self.p2, self.c2, hit2), (self.a, self.one, self.p1, self.c1, hit1)):
+            kept = (p << 3) + np.where(hit, _UP[c], c - 1)
+            table[at] = np.where(hit | (c > 0), kept, fresh)
         self.n += np.bincount(self.state, minlength=128)
         self.h2 += np.bincount(self.state[hit2], minlength=128)
-        self.h1 += np.bincount(self.state[hit1], minlength=128)
+        self.h1 += np.bincount(self.state[hit1 & ~hit2], minlength=128)
         if self.n.max() > 1 << 20:
-            self.n, self.h2, self.h1 = (self.n >> 1) + 2, self.h2 >> 1, self.h1 >> 1
-            self.h2[self.h2 == 0] = self.h1[self.h1 == 0] = 1
+            self.n, self.h2, self.h1 = (self.n >> 1) + 2, (self.h2 >> 1) + 1, (self.h1 >> 1) + 1
         self.a, self.b = x, self.a
         self.new.append(x)
         self.step += 1
-        if self.step & (self.step - 1) == 0 or self.step % 16 == 0:
+        if self.step & (self.step - 1) == 0 or self.step % 32 == 0:
             self._table()
 
 
+_UP = np.minimum(np.arange(1, 9), 7).astype(np.int32)
+_H1, _H2, _H3 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B), np.uint32(32 - _HASH_BITS)
+
+
 def _shape(n: int) -> tuple[int, int]:
     lanes = max(1, min(LANES, n // 128))
     return lanes, -(-n // lanes)
@@ -92,20 +98,21 @@ def encode(ids: np.ndarray, vocab: int) -> bytes:
     """One block's bytes."""
     n = len(ids)
     lanes, steps = _shape(n)
-    tokens = np.zeros(lanes * steps, np.int64)
+    tokens = np.zeros(lanes * steps, np.int32)
     tokens[:n] = ids
     tokens = np.ascontiguousarray(tokens.reshape(lanes, steps).T)
-    model = _Model(vocab, lanes)
+    model = _Model(vocab, lanes, False)
     low, rng = np.zeros(lanes, _U), np.full(lanes, (1 << 64) - 1, _U)
     which, words = [], []
     for x in tokens:
         w2, w1 = model.predict()
-        first, second = model.p2 == x, model.p1 == x
-        w0 = (1 << _MIX_BITS) - w2 - w1
-        base = w2 + w1 << _ID_BITS
-        c = model.cum[x]
-        start = np.where(first, 0, np.where(second, w2 << _ID_BITS, base + w0 * c))
-        size = np.where(first, w2 << _ID_BITS, np.where(second, w1 << _ID_BITS, w0 * (model.cum[x + 1] - c)))
+        start, size = w2 << _ID_BITS, w1 << _ID_BITS
+        first = np.flatnonzero(model.p2 == x)
+        miss = np.flatnonzero((model.p2 != x) & (model.p1 != x))
+        size[first], start[first] = start[first], 0
+        m, w = x[miss], (1 << _MIX_BITS) - w2[miss] - w1[miss]
+        c = model.cum[m]
+        start[miss], size[miss] = (w2[miss] + w1[miss] << _ID_BITS) + w * c, w * (model.cum[m + 1] - c)
         r = rng >> _SCALE
         low += r * start.astype(_U)
         rng = r * size.astype(_U)
@@ -142,24 +149,22 @@ def decode(data: bytes, n: int, vocab: int) -> np.ndarray:
         code = code << _S16 | word[at_word]
         at_word += 1
     low, rng = np.zeros(lanes, _U), np.full(lanes, (1 << 64) - 1, _U)
-    model = _Model(vocab, lanes)
-    out_tokens = np.empty((steps, lanes), np.int64)
+    model = _Model(vocab, lanes, True)
+    out_tokens = np.empty((steps, lanes), np.int32)
     for t in range(steps):
         w2, w1 = model.predict()
-        w0 = (1 << _MIX_BITS) - w2 - w1
         r = rng >> _SCALE
-        target = np.minimum((code - low) // r, _LAST).astype(np.int64)
-        end2, base = w2 << _ID_BITS, w2 + w1 << _ID_BITS
-        first, miss = target < end2, target >= base
-        x = np.where(first, model.p2, model.p1).astype(np.int64)
-        start, size = np.where(first, 0, end2), np.where(first, end2, w1 << _ID_BITS)
-        m = np.flatnonzero(miss)
-        if len(m):
-            w = w0[m]
-            s = model.slot[(target[m] - base[m]).view(_U) // w.view(_U)]
-            x[m] = s
-            c = model.cum[s]
-            start[m], size[m] = base[m] + w * c, w * (model.cum[s + 1] - c)
+        target = np.minimum((code - low) // r, _LAST).astype(np.int32)
+        start, size = w2 << _ID_BITS, w1 << _ID_BITS
+        first, miss = np.flatnonzero(target < start), np.flatnonzero(target >= start + size)
+        x = model.p1.copy()
+        x[first] = model.p2[first]
+        size[first], start[first] = start[first], 0
+        w, base = (1 << _MIX_BITS) - w2[miss] - w1[miss], w2[miss] + w1[miss] << _ID_BITS
+        s = model.slot[(target[miss] - base).view(np.uint32) // w.view(np.uint32)]
+        x[miss] = s
+        c = model.cum[s]
+        start[miss], size[miss] = base + w * c, w * (model.cum[s + 1] - c)
         out_tokens[t] = x
         low += r * start.astype(_U)
         rng = r * size.astype(_U)
@@ -177,7 +182,7 @@ def decode(data: bytes, n: int, vocab: int) -> np.ndarray:
             code[at] = code[at] << _S16 | word[at_word[at]]
             at_word[at] += 1
         model.learn(x)
-    return np.ascontiguousarray(out_tokens.T).reshape(-1)[:n]
+    return np.ascontiguousarray(out_tokens.T).reshape(-1)[:n].astype(np.int64)
 
 
 def pack(ids: np.ndarray, meta: bytes, vocab: int) -> bytes:

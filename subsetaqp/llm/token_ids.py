@@ -15,7 +15,10 @@ equal doc_ids keep no promised order among themselves; an empty table gives no r
 from __future__ import annotations
 
 import io
+import re
 import zlib
+from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -30,10 +33,14 @@ from ._base import binaries, filesystem, work_dir, written
 FILE_BYTES = 24 << 20
 
 
+#: Latin words with ASCII punctuation after them (no apostrophe): the tokenizer cuts between the two.
+_PLAIN = re.compile(r"([a-zß-öø-ÿ]+)([!-&(-/:-@\[-`{-~]+)?")
+
+
 class ChunkEncoder:
-    """ids of texts by a ``tokenizers`` file, chunk by chunk."""
+    """ids of texts by a ``tokenizers`` file, chunk by chunk. What a worker has learned serves its later tasks."""
 
-    LIMIT = 600_000
+    LIMIT = 800_000
 
     def __init__(self, path: str):
         import os
@@ -42,45 +49,77 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values() if t.special]
-        self.cut = self.specials[0] if self.specials else None
-        self.cut_id = self.tokenizer.token_to_id(self.cut) if self.cut else None
         self.vocab = self.tokenizer.get_vocab_size(with_added_tokens=True)
-        self._reset()
-
-    def _reset(self) -> None:
-        self.codes: dict[bytes, int] = {}
-        self.flat = np.empty(1 << 20, np.int32)
-        self.used = 0
-        self.starts, self.sizes = np.empty(0, np.int64), np.empty(0, np.int64)
+        # words split from their punctuation only if this tokenizer does so
+        self.splits = all(self._plain(w + m) == self._plain(w) + self._plain(m) for w in ("abc", "élan", "strasse") for m in (".", "***", "!?", "_", "&&")) and self._plain("ABC") == self._plain("abc")
+        vocab = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.last = np.zeros(max(vocab.values()) + 1, bool)
+        self.last[[k for t, k in vocab.items() if t.endswith("</w>")]] = True
+        self.parts: dict[str, list[int]] = {}
+        self._reset([], np.empty(0, np.int64), np.empty(0, np.int64))
+
+    def _plain(self, text: str) -> list[int]:
+        return self.tokenizer.encode(text, add_special_tokens=False).ids
+
+    def _reset(self, words: list[bytes], starts: np.ndarray, sizes: np.ndarray) -> None:
+        """Starts anew with the ids of ``words``."""
+        old = getattr(self, "flat", np.empty(0, np.int32))
+        ids = [old[a : a + n] for a, n in zip(starts.tolist(), sizes.tolist())]
+        self.words, self.codes = words, {w: k for k, w in enumerate(words)}
+        self.flat = np.concatenate([*ids, np.empty(1 << 20, np.int32)])
+        self.used = int(sizes.sum())
+        self.starts, self.sizes = np.cumsum(sizes) - sizes, sizes
+        self.seen = np.zeros(len(words), np.int64)
+
+    def _bulk(self, words: list[str], others: list[str]) -> None:
+        """Puts ids into ``parts``. Words are one pre-token each, whose last id marks a word's end."""
+        for k in range(0, len(words), 1024):
+            some = words[k : k + 1024]
+            ids = self.tokenizer.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids
+            ends = np.flatnonzero(self.last[ids]).tolist()
+            if len(ends) != len(some):
+                others = [*others, *some]
+                continue
+            at = 0
+            for w, end in zip(some, ends):
+                self.parts[w] = ids[at : end + 1]
+                at = end + 1
+        for t in others:
+            self.parts[t] = self._plain(t)
 
     def _add(self, chunks: list[bytes]) -> None:
-        texts = [c.decode() for c in chunks]
-        ids: list = [None] * len(texts)
-        plain = [i for i, t in enumerate(texts) if self.cut and not any(s in t for s in self.specials)]
-        for k in range(0, len(plain), 256):
-            some = plain[k : k + 256]
-            got = np.array(self.tokenizer.encode(self.cut.join(texts[i] for i in some), add_special_tokens=False).ids, np.int32)
-            for i, part in zip(some, np.split(got, np.flatnonzero(got == self.cut_id))):
-                ids[i] = part
-            for i in some[1:]:
-                ids[i] = ids[i][1:]
-        for i, x in enumerate(ids):
-            if x is None:
-                ids[i] = np.array(self.tokenizer.encode(texts[i], add_special_tokens=False).ids, np.int32)
-        sizes = np.array([len(x) for x in ids], np.int64)
+        if len(self.parts) > self.LIMIT:
+            self.parts = {}
+        split: list[tuple[str, ...]] = []
+        parts = self.parts
+        words, others = {}, {}
+        for c in chunks:
+            text = c.decode()
+            m = _PLAIN.fullmatch(text.lower()) if self.splits else None
+            own = (text,) if m is None else m.groups() if m[2] else (m[1],)
+            split.append(own)
+            for t in own:
+                if t not in parts:
+                    (others if m is None else words)[t] = None
+        self._bulk(list(words), list(others))
+        ids = [parts[own[0]] if len(own) == 1 else parts[own[0]] + parts[own[1]] for own in split]
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
         need = self.used + int(sizes.sum())
         if need > len(self.flat):
             self.flat = np.concatenate((self.flat, np.empty(max(need, len(self.flat)), np.int32)))
-        self.flat[self.used : need] = np.concatenate(ids)
+        self.flat[self.used : need] = np.fromiter(chain.from_iterable(ids), np.int32, need - self.used)
         self.starts = np.concatenate((self.starts, self.used + np.cumsum(sizes) - sizes))
         self.sizes = np.concatenate((self.sizes, sizes))
+        self.seen = np.concatenate((self.seen, np.zeros(len(ids), np.int64)))
+        self.words += chunks
         self.used = need
 
     def encode(self, texts: list[bytes | None], end: int | None) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, each text followed by ``end``, and the number of each text's ids."""
         if len(self.codes) > self.LIMIT:
-            self._reset()
+            # words seen again and again stay
+            kept = np.flatnonzero(self.seen > 3)[: self.LIMIT // 2]
+            self._reset([self.words[k] for k in kept.tolist()], self.starts[kept], self.sizes[kept])
         known, codes, new = len(self.codes), [], []
         table = self.codes
         for t in texts:
@@ -94,6 +133,7 @@ class ChunkEncoder:
             self._add(new)
         n_words = np.array([len(c) for c in codes], np.int64)
         code = np.concatenate([*codes, np.empty(0, np.int64)])
+        self.seen += np.bincount(code, minlength=len(self.seen))
         size, start = self.sizes[code], self.starts[code]
         ends = np.cumsum(size)
         ids = self.flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(start - (ends - size), size)]
@@ -105,6 +145,12 @@ class ChunkEncoder:
         return ids, counts
 
 
+@lru_cache(maxsize=2)
+def chunk_encoder(path: str) -> ChunkEncoder:
+    """The worker's encoder of a tokenizer file."""
+    return ChunkEncoder(path)
+
+
 def write(docs: DataFrame, tokenizer: str, folder: str, end: int | None = 2) -> DataFrame:
     """Writes docs (doc_id, text) as files below ``folder``; returns the manifest (file_no, file, n_ids, n_bytes)."""
     spark = docs.sparkSession
@@ -116,7 +162,7 @@ def write(docs: DataFrame, tokenizer: str, folder: str, end: int | None = 2) ->
         fs, root = filesystem(folder)
         task = TaskContext.get()
         part, attempt = task.partitionId(), task.taskAttemptId()
-        encoder = ChunkEncoder(tokenizer)
+        encoder = chunk_encoder(tokenizer)
         fs.create_dir(root)
         name = f"{root}/ids-{part:06d}.cmb"
         held, sizes, docs_held, total, n_bytes = [], 0, [], 0, 0
