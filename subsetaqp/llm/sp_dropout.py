@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import heapq
 import re
+from functools import lru_cache
 from itertools import chain
 
 import numpy as np
@@ -152,7 +153,14 @@ def units(text: str) -> list[str]:
 def encoder(bpe: DropoutBPE, variant: int) -> Memo:
     literal = [bpe.bytes[b] for b in BLANK.encode()]
     # a unit starting with NUL is a marked literal only when made by units(); a real NUL never precedes the blank sign
-    return Memo(lambda u: tuple(literal if u == "\0" + BLANK else bpe.pieces(u, variant)), 300_000)
+    return Memo(lambda u: tuple(literal if u == "\0" + BLANK else bpe.pieces(u, variant)), 400_000)
+
+
+@lru_cache(maxsize=2)
+def encoders(model_file: str, seed: int, rate: float, variants: int) -> tuple[DropoutBPE, list[Memo]]:
+    """The worker's encoder; what its memos have learned serves its later tasks."""
+    bpe = DropoutBPE(model_file, seed, rate)
+    return bpe, [encoder(bpe, v) for v in range(variants)]
 
 
 def variant_of(seed: int, doc_id: int | None, variants: int = VARIANTS) -> int:
@@ -165,8 +173,7 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
     left = [c for c in keep if c not in new]
 
     def run(batches):
-        bpe = DropoutBPE(model_file, seed, rate)
-        memos = [encoder(bpe, v) for v in range(variants)]
+        bpe, memos = encoders(model_file, seed, rate, variants)
         for batch in batches:
             ids_of, texts = batch["doc_id"].to_pylist(), batch["text"].to_pylist()
             for at in range(0, len(texts), 512):
