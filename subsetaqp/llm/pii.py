@@ -22,6 +22,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Letters that stand in for each other, by script, vowels first. Fixed values.
 ALPHABETS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "àáâäèéêëìíîïòóôöùúûü", "çñß", "аеиоуыэюя", "бвгджзклмнпрстфхцчшщ", "αεηιουω", "βγδζθκλμνξπρστφχψ")
@@ -180,7 +181,8 @@ def scan(docs: DataFrame, key: str, keep: list[str]) -> DataFrame:
                 entities.append([{"kind": k, "original_digest": hashlib.blake2b(o.encode(), key=secret, digest_size=12).hexdigest(), "surrogate": s} for k, o, s in found])
             yield pa.RecordBatch.from_arrays([batch[c] for c in left] + [pa.array(texts, pa.string()), pa.array(list(map(len, entities)), pa.int32()), pa.array(entities, kind)], names=[*left, "text", "n_entities", "entities"])
 
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*left).schema] + ["text string, n_entities int, entities array<struct<kind:string,original_digest:string,surrogate:string>>"])
+    entity = T.StructType([T.StructField(k, T.StringType()) for k in ("kind", "original_digest", "surrogate")])
+    schema = docs.select(*left).schema.add("text", "string").add("n_entities", "integer").add("entities", T.ArrayType(entity))
     return docs.select(*dict.fromkeys([*left, "text"])).mapInArrow(run, schema)
 
 
@@ -195,9 +197,14 @@ def pseudonymise(docs: DataFrame, key: str) -> DataFrame:
     from ._base import written
 
     columns = docs.columns
-    out = written(scan(docs, key, columns), "surrogates")
+    out = written(scan(docs.select(F.struct(*columns).alias("_all"), "text"), key, ["_all"]), "surrogates")
     if not clashes(out).isEmpty():
         raise ValueError("two entities share a surrogate")
-    if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_entities") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*columns)
+
+    def column(c: str):
+        if c == "text":
+            return F.col("text")
+        old = F.col("_all")[c]
+        return F.when(F.col("n_entities") > 0, F.length("text").cast(docs.schema[c].dataType)).otherwise(old).alias(c) if c == "n_chars" else old.alias(c)
+
+    return out.select(*map(column, columns))

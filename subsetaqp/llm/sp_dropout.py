@@ -25,7 +25,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ._base import Memo
 
@@ -191,7 +191,7 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
                 lists = pa.ListArray.from_arrays(ends, pa.array(flat), mask=pa.array([x is None for x in ids]))
                 yield pa.RecordBatch.from_arrays([batch[c].slice(at, 512) for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
 
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*left).schema] + ["token_ids array<int>, n_tokens long, lossless boolean"])
+    schema = docs.select(*left).schema.add("token_ids", T.ArrayType(T.IntegerType())).add("n_tokens", "long").add("lossless", "boolean")
     return docs.select(*dict.fromkeys([*left, "doc_id", "text"])).mapInArrow(run, schema)
 
 
@@ -205,5 +205,5 @@ def decode(encoded: DataFrame, model_file: str, keep: list[str]) -> DataFrame:
             texts = [None if x is None else bpe.decode(x) for x in batch["token_ids"].to_pylist()]
             yield pa.RecordBatch.from_arrays([batch[c] for c in left] + [pa.array(texts, pa.string())], names=[*left, "text"])
 
-    schema = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in encoded.select(*left).schema] + ["text string"])
+    schema = encoded.select(*left).schema.add("text", "string")
     return encoded.select(*dict.fromkeys([*left, "token_ids"])).mapInArrow(run, schema)

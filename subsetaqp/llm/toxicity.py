@@ -28,7 +28,9 @@ from ._base import Memo, alnum_words, binaries
 #: Labelled documents of one grade that the fit may see.
 PER_GRADE = 4000
 SPACE_BITS, MAX_FEATURES = 24, 20_000
-STEPS, RATE, L2 = 300, 0.3, 1e-4
+#: Chi-square (one degree of freedom) that a feature must pass: the 0.1 % level.
+CHI2 = 10.83
+STEPS, RATE, L2 = 300, 0.3, 1e-5
 
 
 def features(word: bytes) -> tuple[int, ...]:
@@ -74,9 +76,10 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, counts: np.ndarray) -> Ordin
     a = np.bincount(flat, weights=bad[doc] / max(1, bad.sum()), minlength=len(ids))
     b = np.bincount(flat, weights=~bad[doc] / max(1, (~bad).sum()), minlength=len(ids))
     found = np.bincount(flat, minlength=len(ids))
-    chi = np.where(found >= 3, (a - b) ** 2 / np.maximum((a + b) * (2 - a - b), 1e-12), 0)
+    chi = 4 * (a - b) ** 2 / np.maximum((a + b) * (2 - a - b), 1e-12) / (1 / bad.sum() + 1 / (~bad).sum())
+    chi = np.where(found >= 3, chi, 0)
     kept = np.sort(np.argsort(-chi, kind="stable")[:MAX_FEATURES])
-    kept = kept[chi[kept] > 0]
+    kept = kept[chi[kept] > CHI2]
     to = np.full(len(ids), -1)
     to[kept] = np.arange(len(kept))
     use = to[flat] >= 0
