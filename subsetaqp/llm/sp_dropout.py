@@ -27,12 +27,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from ._base import Memo
-
 #: Probability of skipping a candidate merge, and the number of different cuts of a word in a corpus.
 RATE, VARIANTS = 0.1, 4
 #: Units up to this length take the list agenda; no rank reaches _NONE.
-_SHORT, _NONE = 48, 1 << 60
+_SHORT, _NONE, _LATE = 48, 1 << 60, 1 << 30
+_A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xBF58476D1CE4E5B9)
 BLANK = "▁"
 _UNIT = re.compile(f"{BLANK}*[^{BLANK}]+|{BLANK}+")
 
@@ -61,6 +60,7 @@ class DropoutBPE:
                 self.spelled.append(p.replace(BLANK, " ").encode())
         order = {x: k for k, x in enumerate(sorted(set(self.score.values()), reverse=True))}
         self.rank = {p: order[x] for p, x in self.score.items()}
+        self._tables()
 
     def pieces(self, unit: str, variant: int) -> list[int]:
         """ids of one unit. Short units keep their agenda in a list beside the symbols, long ones in a heap."""
@@ -113,6 +113,113 @@ class DropoutBPE:
                 agenda[k] = rank(both + symbols[k + 1], _NONE)
         return self._spell(symbols)
 
+    def _tables(self) -> None:
+        """Arrays for merging many units in step: symbols by character, and merges by pairs of symbols."""
+        self.by_char = np.full(0x110000, -1, np.int32)
+        self.rank_of = np.full(len(self.spelled) + 1, _LATE, np.int32)
+        pairs: dict[int, int] = {}
+        for p, i in self.ids.items():
+            self.rank_of[i] = self.rank[p]
+            if len(p) == 1:
+                self.by_char[ord(p)] = i
+            for k in range(1, len(p)):
+                if (a := self.ids.get(p[:k])) is not None and (b := self.ids.get(p[k:])) is not None:
+                    pairs[a << 20 | b] = i
+        self.levels: list[tuple[np.ndarray, np.ndarray, np.uint64]] = []
+        keys, values = np.fromiter(pairs, np.int64, len(pairs)), np.fromiter(pairs.values(), np.int32, len(pairs))
+        bits = max(8, len(keys).bit_length() + 2)
+        while len(keys):
+            factor = np.uint64(0x9E3779B97F4A7C15 + 2 * len(self.levels))
+            at = (keys.view(np.uint64) * factor >> np.uint64(64 - bits)).astype(np.int64)
+            slot, value = np.full(1 << bits, -1, np.int64), np.zeros(1 << bits, np.int32)
+            slot[at], value[at] = keys, values
+            self.levels.append((slot, value, factor))
+            left = slot[at] != keys
+            keys, values = keys[left], values[left]
+        self.shift = np.uint64(64 - bits)
+
+    def _merged(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """The piece that two symbols form, or the number past the last piece; symbols may be -1."""
+        key = a.astype(np.int64) << 20 | b
+        out = np.full(len(key), len(self.spelled), np.int32)
+        for slot, value, factor in self.levels:
+            at = key.view(np.uint64) * factor >> self.shift
+            hit = slot[at] == key
+            out[hit] = value[at[hit]]
+        out[(a < 0) | (b < 0)] = len(self.spelled)
+        return out
+
+    def many(self, units: list[str], variant: int) -> list[tuple[int, ...]]:
+        """ids of many units at once, the same as ``pieces`` of each: every round takes one candidate of each agenda."""
+        out: list = [None] * len(units)
+        short = [i for i, u in enumerate(units) if len(u) <= _SHORT]
+        short.sort(key=lambda i: len(units[i]))
+        for k in range(0, len(short), 20_000):
+            some = short[k : k + 20_000]
+            for i, x in zip(some, self._block([units[i] for i in some], variant)):
+                out[i] = x
+        for i, u in enumerate(units):
+            if out[i] is None:
+                out[i] = tuple(self.pieces(u, variant))
+        return out
+
+    def _block(self, units: list[str], variant: int) -> list[tuple[int, ...]]:
+        n, wide = len(units), max(map(len, units))
+        size = np.fromiter(map(len, units), np.int64, n)
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32)
+        row, first = np.repeat(np.arange(n), size), np.cumsum(size) - size
+        place = np.arange(len(chars)) - np.repeat(first, size)
+        sym = np.full((n, wide + 1), -1, np.int32)
+        sym[row, place] = self.by_char[chars]
+        strange = np.zeros(n, bool)
+        strange[row[self.by_char[chars] < 0]] = True  # has characters for byte pieces, which never merge
+        nxt = np.tile(np.arange(1, wide + 2, dtype=np.int16), (n, 1))
+        prev = np.tile(np.arange(-1, wide, dtype=np.int16), (n, 1))
+        alive = np.zeros((n, wide + 1), bool)
+        alive[row, place] = True
+        both = np.full((n, wide), len(self.spelled), np.int32)
+        both[:, : wide - 1] = self._merged(sym[:, : wide - 1].reshape(-1), sym[:, 1:wide].reshape(-1)).reshape(n, -1)
+        rank = self.rank_of[both]
+        seeds = np.fromiter((xxhash.xxh3_64_intdigest(f"{self.seed}:{variant}:{u}") for u in units), np.uint64, n) if self.limit else None
+        todo = np.flatnonzero(rank.min(axis=1) < _LATE) if wide > 1 else np.empty(0, np.int64)
+        while len(todo):
+            own = rank[todo]
+            at = own.argmin(axis=1)
+            some = own[np.arange(len(todo)), at] < _LATE
+            todo, at = todo[some], at[some]
+            if not len(todo):
+                break
+            piece = both[todo, at]
+            rank[todo, at] = _LATE
+            if self.limit:
+                h = seeds[todo] ^ (at.astype(np.uint64) * _A + piece.astype(np.uint64) * _B)
+                keep = (h * _C >> np.uint64(31) & np.uint64(0xFFFFFFFF)) >= np.uint64(self.limit)
+                u, i, piece = todo[keep], at[keep], piece[keep]
+            else:
+                u, i = todo, at
+            j = nxt[u, i].astype(np.int64)
+            after = nxt[u, j]
+            sym[u, i], alive[u, j] = piece, False
+            rank[u, np.minimum(j, wide - 1)] = _LATE
+            nxt[u, i] = after
+            inside = after < size[u]
+            v, w, x = u[inside], i[inside], after[inside].astype(np.int64)
+            prev[v, x] = w
+            both[v, w] = self._merged(sym[v, w], sym[v, x])
+            rank[v, w] = self.rank_of[both[v, w]]
+            back = prev[u, i] >= 0
+            v, w = u[back], i[back]
+            x = prev[v, w].astype(np.int64)
+            both[v, x] = self._merged(sym[v, x], sym[v, w])
+            rank[v, x] = self.rank_of[both[v, x]]
+        flat = sym[alive].tolist()
+        ends = np.cumsum(alive.sum(axis=1)).tolist()
+        out = [tuple(flat[a:b]) for a, b in zip([0, *ends], ends)]
+        for k in np.flatnonzero(strange).tolist():
+            at = np.flatnonzero(alive[k]).tolist()
+            out[k] = tuple(chain.from_iterable((s,) if s >= 0 else [self.bytes[b] for b in units[k][i].encode()] for i, s in zip(at, sym[k, at].tolist())))
+        return out
+
     def _skipped(self, base: int, place: int, piece: str) -> bool:
         """Whether the keyed hash drops this candidate merge."""
         return ((base ^ (place * 0x9E3779B97F4A7C15 + self.ids[piece] * 0xD6E8FEB86659FD93)) * 0xBF58476D1CE4E5B9 >> 31 & 0xFFFFFFFF) < self.limit
@@ -150,17 +257,30 @@ def units(text: str) -> list[str]:
     return out
 
 
-def encoder(bpe: DropoutBPE, variant: int) -> Memo:
-    literal = [bpe.bytes[b] for b in BLANK.encode()]
-    # a unit starting with NUL is a marked literal only when made by units(); a real NUL never precedes the blank sign
-    return Memo(lambda u: tuple(literal if u == "\0" + BLANK else bpe.pieces(u, variant)), 400_000)
+class Encoder:
+    """ids of texts under the variants of a seed. What a worker has learned serves its later tasks."""
+
+    LIMIT = 400_000
+
+    def __init__(self, model_file: str, seed: int, rate: float, variants: int):
+        self.bpe, self.seed, self.variants = DropoutBPE(model_file, seed, rate), seed, variants
+        self._literal = tuple(self.bpe.bytes[b] for b in BLANK.encode())
+        self.known: list[dict[str, tuple[int, ...]]] = [{"\0" + BLANK: self._literal} for _ in range(variants)]
+
+    def encode(self, ids: list[int | None], texts: list[str]) -> list[list[int]]:
+        cut = [(variant_of(self.seed, i, self.variants), units(t)) for i, t in zip(ids, texts)]
+        for v in range(self.variants):
+            known = self.known[v]
+            if len(known) > self.LIMIT:
+                known = self.known[v] = {"\0" + BLANK: self._literal}
+            new = list({u for w, own in cut if w == v for u in own if u not in known})
+            known.update(zip(new, self.bpe.many(new, v)))
+        return [list(chain.from_iterable(map(self.known[v].__getitem__, own))) for v, own in cut]
 
 
 @lru_cache(maxsize=2)
-def encoders(model_file: str, seed: int, rate: float, variants: int) -> tuple[DropoutBPE, list[Memo]]:
-    """The worker's encoder; what its memos have learned serves its later tasks."""
-    bpe = DropoutBPE(model_file, seed, rate)
-    return bpe, [encoder(bpe, v) for v in range(variants)]
+def shared_encoder(model_file: str, seed: int, rate: float, variants: int) -> Encoder:
+    return Encoder(model_file, seed, rate, variants)
 
 
 def variant_of(seed: int, doc_id: int | None, variants: int = VARIANTS) -> int:
@@ -173,23 +293,19 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
     left = [c for c in keep if c not in new]
 
     def run(batches):
-        bpe, memos = encoders(model_file, seed, rate, variants)
+        encoder = shared_encoder(model_file, seed, rate, variants)
         for batch in batches:
             ids_of, texts = batch["doc_id"].to_pylist(), batch["text"].to_pylist()
-            for at in range(0, len(texts), 512):
-                ids, lossless = [], []
-                for doc, text in zip(ids_of[at : at + 512], texts[at : at + 512]):
-                    if not text:
-                        ids.append(None if text is None else np.empty(0, np.int32)), lossless.append(True)
-                        continue
-                    own = list(chain.from_iterable(map(memos[variant_of(seed, doc, variants)].__getitem__, units(text))))
-                    ids.append(np.array(own, np.int32))
-                    lossless.append(bpe.decode(own) == text)
+            for at in range(0, len(texts), 1024):
+                some = texts[at : at + 1024]
+                lists = encoder.encode(ids_of[at : at + 1024], [t or "" for t in some])
+                lossless = [encoder.bpe.decode(x) == (t or "") for x, t in zip(lists, some)]
+                ids = [None if t is None else np.array(x, np.int32) for x, t in zip(lists, some)]
                 size = np.array([0 if x is None else len(x) for x in ids])
                 flat = np.concatenate([*(x for x in ids if x is not None), np.empty(0, np.int32)]).astype(np.int32)
                 ends = pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32))
                 lists = pa.ListArray.from_arrays(ends, pa.array(flat), mask=pa.array([x is None for x in ids]))
-                yield pa.RecordBatch.from_arrays([batch[c].slice(at, 512) for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
+                yield pa.RecordBatch.from_arrays([batch[c].slice(at, 1024) for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
 
     schema = docs.select(*left).schema.add("token_ids", T.ArrayType(T.IntegerType())).add("n_tokens", "long").add("lossless", "boolean")
     return docs.select(*dict.fromkeys([*left, "doc_id", "text"])).mapInArrow(run, schema)
