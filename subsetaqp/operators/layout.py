@@ -72,7 +72,7 @@ def write_segmented(df: DataFrame, path: str, block_of: int = BLOCK_OF, rows_per
 
 def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF, broadcast_rows: int = 1_000_000) -> DataFrame:
     """All rows of the drawn segments, each once. Drawn segments are broadcast while they are few: their blocks prune directories."""
-    wanted = with_block(draws.select("seg_id").distinct(), block_of)
+    wanted = with_block(draws.select("seg_id").distinct(), block_of).where("seg_id >= 0")  # a filter, so that Spark prunes by it
     if wanted.limit(broadcast_rows + 1).count() <= broadcast_rows:
         wanted = F.broadcast(wanted)
     return spark.read.parquet(path).join(wanted, ["seg_block", "seg_id"], "left_semi")
