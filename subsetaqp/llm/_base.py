@@ -93,7 +93,6 @@ _POWER = np.ones(1, np.uint64)
 
 def hashed_words(text: bytes) -> np.ndarray:
     """64-bit hashes of ``space_words(text)``, the same on every executor, without a Python object for each word."""
-    global _POWER
     a = np.frombuffer(text.lower(), np.uint8)
     inside = ~_SPACE[a]
     mark = np.zeros(len(a) + 2, np.int8)
@@ -102,11 +101,17 @@ def hashed_words(text: bytes) -> np.ndarray:
     size = edge[1::2] - edge[::2]
     if not len(size):
         return np.empty(0, np.uint64)
-    if (longest := int(size.max())) > len(_POWER):
-        _POWER = np.cumprod(np.full(2 * longest, 0x9E3779B97F4A7C15, np.uint64))
     first = np.cumsum(size) - size
     letters = a[inside]
     place = np.arange(len(letters)) - np.repeat(first, size)
+    return weighted_sums(letters, place, first, size)
+
+
+def weighted_sums(letters: np.ndarray, place: np.ndarray, first: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Hashes of the words that start at ``first`` in ``letters``; ``place`` is a letter's place in its word."""
+    global _POWER
+    if (longest := int(size.max())) > len(_POWER):
+        _POWER = np.cumprod(np.full(2 * longest, 0x9E3779B97F4A7C15, np.uint64))
     return np.add.reduceat(_RANDOM[letters] * _POWER[place], first) + size.astype(np.uint64)
 
 

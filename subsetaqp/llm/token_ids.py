@@ -5,8 +5,8 @@ shared folder; a file is written under a task-attempt name and renamed when whol
 half file behind. ``mixing_coder`` codes the blocks. The manifest (file, number of ids) is a table, and a document's
 place in the corpus is its place in the file plus the ids of the files before.
 
-Chunks between ASCII white space are tokenized once per task and remembered: the tokenizer drops white space and never
-joins across it, so a document's ids are its chunks' ids in a row.
+Units between which the tokenizer always cuts are tokenized once in a worker and remembered: it drops white space and
+never joins across it, so a document's ids are its units' ids in a row.
 
 Defined cases: a null or empty text has only the end id; null doc_ids come first; repeated rows are written each;
 equal doc_ids keep no promised order among themselves; an empty table gives no rows.
@@ -27,20 +27,33 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import mixing_coder
-from ._base import binaries, filesystem, work_dir, written
+from ._base import binaries, filesystem, weighted_sums, work_dir, written
 
 #: Input bytes of text for one file.
 FILE_BYTES = 24 << 20
 
 
-#: Latin words with ASCII punctuation after them (no apostrophe): the tokenizer cuts between the two.
-_PLAIN = re.compile(r"([a-zß-öø-ÿ]+)([!-&(-/:-@\[-`{-~]+)?")
+#: Byte classes of the fast cut: 0 white space, 1 letters, 2 punctuation, 3 digits, 4 what the tokenizer must see itself.
+_SPACE, _LETTER, _MARK, _DIGIT, _ODD = range(5)
+_CLASS = np.full(256, _ODD, np.uint8)
+_CLASS[[32, *range(9, 14)]] = _SPACE
+_CLASS[[*range(97, 123)]] = _LETTER
+_CLASS[[k for k in range(33, 127) if not chr(k).isalnum() and chr(k) != "'"]] = _MARK
+_CLASS[48:58] = _DIGIT
+#: Bytes of one array pass, and where a longer text may be cut.
+PASS = 1 << 20
 
 
 class ChunkEncoder:
-    """ids of texts by a ``tokenizers`` file, chunk by chunk. What a worker has learned serves its later tasks."""
+    """ids of texts by a ``tokenizers`` file. What a worker has learned serves its later tasks.
 
-    LIMIT = 800_000
+    Texts are cut into pre-tokens (runs of letters, of punctuation, single digits) by array passes, and each different
+    pre-token goes through the tokenizer once. A chunk between white space with anything but ASCII and Latin-1 letters,
+    or with an apostrophe, is one unit that the tokenizer cuts; a text that may hold special tokens is encoded whole.
+    Units are known by a 64-bit hash and their length.
+    """
+
+    LIMIT, SLOTS = 1_000_000, 1 << 22
 
     def __init__(self, path: str):
         import os
@@ -50,59 +63,107 @@ class ChunkEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.vocab = self.tokenizer.get_vocab_size(with_added_tokens=True)
-        # words split from their punctuation only if this tokenizer does so
-        self.splits = all(self._plain(w + m) == self._plain(w) + self._plain(m) for w in ("abc", "élan", "strasse") for m in (".", "***", "!?", "_", "&&")) and self._plain("ABC") == self._plain("abc")
         vocab = self.tokenizer.get_vocab(with_added_tokens=True)
         self.last = np.zeros(max(vocab.values()) + 1, bool)
         self.last[[k for t, k in vocab.items() if t.endswith("</w>")]] = True
-        self.parts: dict[str, list[int]] = {}
-        self._reset([], np.empty(0, np.int64), np.empty(0, np.int64))
+        self.specials = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
+        # the fast cut serves only a tokenizer that cuts and lower-cases alike
+        probes = ("Élan, vital!?", "a1b22 c_d", "strasse***&& #x", "ÀÉÜ ÿ")
+        self.fast = all(self._plain(t) == [i for x in self._runs(t) for i in self._plain(x)] for t in probes)
+        self._reset(np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64))
 
     def _plain(self, text: str) -> list[int]:
         return self.tokenizer.encode(text, add_special_tokens=False).ids
 
-    def _reset(self, words: list[bytes], starts: np.ndarray, sizes: np.ndarray) -> None:
-        """Starts anew with the ids of ``words``."""
+    def _runs(self, text: str) -> list[str]:
+        a, start, size, *_ = self._cut(text.encode())
+        return [a[i : i + n].tobytes().decode() for i, n in zip(start.tolist(), size.tolist())]
+
+    def _reset(self, keys: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
+        """Starts anew with the ids of ``keys``."""
         old = getattr(self, "flat", np.empty(0, np.int32))
         ids = [old[a : a + n] for a, n in zip(starts.tolist(), sizes.tolist())]
-        self.words, self.codes = words, {w: k for k, w in enumerate(words)}
         self.flat = np.concatenate([*ids, np.empty(1 << 20, np.int32)])
         self.used = int(sizes.sum())
-        self.starts, self.sizes = np.cumsum(sizes) - sizes, sizes
-        self.seen = np.zeros(len(words), np.int64)
-
-    def _bulk(self, words: list[str], others: list[str]) -> None:
-        """Puts ids into ``parts``. Words are one pre-token each, whose last id marks a word's end."""
-        for k in range(0, len(words), 1024):
-            some = words[k : k + 1024]
-            ids = self.tokenizer.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids
-            ends = np.flatnonzero(self.last[ids]).tolist()
-            if len(ends) != len(some):
-                others = [*others, *some]
-                continue
-            at = 0
-            for w, end in zip(some, ends):
-                self.parts[w] = ids[at : end + 1]
-                at = end + 1
-        for t in others:
-            self.parts[t] = self._plain(t)
-
-    def _add(self, chunks: list[bytes]) -> None:
-        if len(self.parts) > self.LIMIT:
-            self.parts = {}
-        split: list[tuple[str, ...]] = []
-        parts = self.parts
-        words, others = {}, {}
-        for c in chunks:
-            text = c.decode()
-            m = _PLAIN.fullmatch(text.lower()) if self.splits else None
-            own = (text,) if m is None else m.groups() if m[2] else (m[1],)
-            split.append(own)
-            for t in own:
-                if t not in parts:
-                    (others if m is None else words)[t] = None
-        self._bulk(list(words), list(others))
-        ids = [parts[own[0]] if len(own) == 1 else parts[own[0]] + parts[own[1]] for own in split]
+        self.starts, self.sizes = np.cumsum(sizes) - sizes, sizes.copy()
+        self.seen = np.zeros(len(keys), np.int64)
+        self.keys = keys
+        self.slot_key, self.slot_code = np.zeros(self.SLOTS, np.uint64), np.full(self.SLOTS, -1, np.int32)
+        self._insert(keys, np.arange(len(keys), dtype=np.int32))
+
+    def _home(self, keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - (self.SLOTS.bit_length() - 1))).astype(np.int64)
+
+    def _insert(self, keys: np.ndarray, codes: np.ndarray) -> None:
+        at = self._home(keys)
+        while len(keys):
+            free = self.slot_code[at] < 0
+            self.slot_key[at[free]], self.slot_code[at[free]] = keys[free], codes[free]
+            lost = self.slot_code[at] != codes
+            keys, codes, at = keys[lost], codes[lost], (at[lost] + 1) % self.SLOTS
+
+    def _find(self, keys: np.ndarray) -> np.ndarray:
+        at = self._home(keys)
+        code = self.slot_code[at]
+        open_ = np.flatnonzero((self.slot_key[at] != keys) & (code >= 0))
+        while len(open_):
+            at[open_] = (at[open_] + 1) % self.SLOTS
+            code[open_] = self.slot_code[at[open_]]
+            open_ = open_[(self.slot_key[at[open_]] != keys[open_]) & (code[open_] >= 0)]
+        return code
+
+    @staticmethod
+    def _cut(text: bytes):
+        """(bytes, starts, sizes, classes, hashes) of the units, lower-cased for A-Z and Latin-1."""
+        a = np.frombuffer(text.lower(), np.uint8)
+        kind = _CLASS[a]
+        lead = np.flatnonzero(a[:-1] == 0xC3)
+        if len(lead):
+            a = a.copy()
+            tail = a[lead + 1]
+            fine = (tail != 0x97) & (tail != 0xB7)
+            lead, tail = lead[fine], tail[fine]
+            a[lead + 1] = np.where(tail <= 0x9E, tail + 0x20, tail)
+            kind[lead] = kind[lead + 1] = _LETTER
+        odd = np.flatnonzero(kind == _ODD)
+        if len(odd):
+            gap = np.flatnonzero(kind == _SPACE)
+            k = np.unique(np.searchsorted(gap, odd))
+            low = np.concatenate(([-1], gap))[k] + 1
+            high = np.concatenate((gap, [len(a)]))[k]
+            for i, j in zip(low.tolist(), high.tolist()):
+                kind[i:j] = _ODD
+        inside = kind != _SPACE
+        begin = inside.copy()
+        begin[1:] &= (kind[1:] != kind[:-1]) | (kind[1:] == _DIGIT)
+        start = np.flatnonzero(begin)
+        if not len(start):
+            none = np.empty(0, np.int64)
+            return a, none, none, none, none.view(np.uint64)
+        letters = a[inside]
+        first = np.cumsum(inside)[start] - 1
+        size = np.diff(np.concatenate((first, [len(letters)])))
+        place = np.arange(len(letters)) - np.repeat(first, size)
+        return a, start, size, kind[start], weighted_sums(letters, place, first, size)
+
+    def _learn(self, a: np.ndarray, start: np.ndarray, size: np.ndarray, kind: np.ndarray, keys: np.ndarray) -> None:
+        keys, at = np.unique(keys, return_index=True)
+        data = a.tobytes()
+        texts = [data[i : i + n].decode() for i, n in zip(start[at].tolist(), size[at].tolist())]
+        ids: list = [None] * len(texts)
+        plain = np.flatnonzero(kind[at] != _ODD).tolist()
+        for k in range(0, len(plain), 2048):
+            some = plain[k : k + 2048]
+            got = self.tokenizer.encode_batch_fast([" ".join(texts[i] for i in some)], add_special_tokens=False)[0].ids
+            ends = np.flatnonzero(self.last[got]).tolist()
+            if len(ends) == len(some):
+                low = 0
+                for i, end in zip(some, ends):
+                    ids[i] = got[low : end + 1]
+                    low = end + 1
+        for i, x in enumerate(ids):
+            if x is None:
+                ids[i] = self._plain(texts[i])
         sizes = np.fromiter(map(len, ids), np.int64, len(ids))
         need = self.used + int(sizes.sum())
         if need > len(self.flat):
@@ -111,38 +172,73 @@ class ChunkEncoder:
         self.starts = np.concatenate((self.starts, self.used + np.cumsum(sizes) - sizes))
         self.sizes = np.concatenate((self.sizes, sizes))
         self.seen = np.concatenate((self.seen, np.zeros(len(ids), np.int64)))
-        self.words += chunks
+        self._insert(keys, np.arange(len(self.keys), len(self.keys) + len(keys), dtype=np.int32))
+        self.keys = np.concatenate((self.keys, keys))
         self.used = need
 
+    def _fast(self, text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, places of the units, number of ids of each unit)."""
+        a, start, size, kind, keys = self._cut(text)
+        code = self._find(keys)
+        new = np.flatnonzero(code < 0)
+        if len(new):
+            if len(self.keys) > self.LIMIT:
+                kept = np.flatnonzero(self.seen > 3)[: self.LIMIT // 2]  # units seen again and again stay
+                self._reset(self.keys[kept], self.starts[kept], self.sizes[kept])
+                new = np.flatnonzero(self._find(keys) < 0)
+            self._learn(a, start[new], size[new], kind[new], keys[new])
+            code = self._find(keys)
+        self.seen += np.bincount(code, minlength=len(self.seen))
+        n, begin = self.sizes[code], self.starts[code]
+        ends = np.cumsum(n)
+        return self.flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(begin - (ends - n), n)], start, n
+
     def encode(self, texts: list[bytes | None], end: int | None) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, each text followed by ``end``, and the number of each text's ids."""
-        if len(self.codes) > self.LIMIT:
-            # words seen again and again stay
-            kept = np.flatnonzero(self.seen > 3)[: self.LIMIT // 2]
-            self._reset([self.words[k] for k in kept.tolist()], self.starts[kept], self.sizes[kept])
-        known, codes, new = len(self.codes), [], []
-        table = self.codes
-        for t in texts:
-            words = (t or b"").split()
-            for w in words:
-                if w not in table:
-                    table[w] = known + len(new)
-                    new.append(w)
-            codes.append(np.fromiter(map(table.__getitem__, words), np.int64, len(words)))
-        if new:
-            self._add(new)
-        n_words = np.array([len(c) for c in codes], np.int64)
-        code = np.concatenate([*codes, np.empty(0, np.int64)])
-        self.seen += np.bincount(code, minlength=len(self.seen))
-        size, start = self.sizes[code], self.starts[code]
-        ends = np.cumsum(size)
-        ids = self.flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(start - (ends - size), size)]
-        bounds = np.concatenate(([0], ends))[np.cumsum(n_words)] if len(n_words) else np.empty(0, np.int64)
-        counts = np.diff(np.concatenate(([0], bounds)))
-        if end is not None:
-            ids = np.insert(ids, bounds, end)
-            counts = counts + 1
-        return ids, counts
+        counts = np.zeros(len(texts), np.int64)
+        out: list[np.ndarray] = []
+        held: list[tuple[int, bytes]] = []
+        stop = np.array([end] if end is not None else [], np.int32)
+
+        def flush() -> None:
+            if held:
+                joined = b" ".join(t for _, t in held)
+                ids, start, n = self._fast(joined)
+                edge = np.cumsum([len(t) + 1 for _, t in held])
+                unit = np.searchsorted(start, edge)
+                upto = np.concatenate(([0], np.cumsum(n)))[unit]
+                for (k, _), part in zip(held, np.split(ids, upto[:-1])):
+                    counts[k] += len(part)
+                    out.append(part)
+                    if k not in later:
+                        out.append(stop)
+                held.clear()
+
+        size, later = 0, set()
+        for k, t in enumerate(texts):
+            t = t or b""
+            if not self.fast or any(x in t for x in self.specials):
+                flush()
+                ids = np.array(self._plain(t.decode()), np.int32)
+                counts[k] += len(ids)
+                out += [ids, stop]
+                continue
+            while len(t) > PASS and (m := _GAP.search(t, PASS)):
+                flush()
+                later = {k}
+                held.append((k, t[: m.start()]))
+                flush()
+                later, t = set(), t[m.start() :]
+            held.append((k, t))
+            size += len(t)
+            if size > PASS:
+                flush()
+                size = 0
+        flush()
+        return np.concatenate([*out, np.empty(0, np.int32)]), counts + len(stop)
+
+
+_GAP = re.compile(rb"[ \t-\r]")
 
 
 @lru_cache(maxsize=2)
