@@ -118,7 +118,7 @@ def weighted_sums(letters: np.ndarray, place: np.ndarray, first: np.ndarray, siz
 class Memo(dict):
     """A dict that computes what is missing; it starts anew beyond ``limit`` entries, so memory stays bounded."""
 
-    def __init__(self, make, limit: int = 400_000):
+    def __init__(self, make, limit: int = 150_000):
         super().__init__()
         self.make, self.limit = make, limit
 

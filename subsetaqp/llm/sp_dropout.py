@@ -260,21 +260,28 @@ def units(text: str) -> list[str]:
 class Encoder:
     """ids of texts under the variants of a seed. What a worker has learned serves its later tasks."""
 
-    LIMIT = 400_000
+    #: Remembered units of one variant in one of two generations; those used since the last change stay.
+    LIMIT = 80_000
 
     def __init__(self, model_file: str, seed: int, rate: float, variants: int):
         self.bpe, self.seed, self.variants = DropoutBPE(model_file, seed, rate), seed, variants
         self._literal = tuple(self.bpe.bytes[b] for b in BLANK.encode())
-        self.known: list[dict[str, tuple[int, ...]]] = [{"\0" + BLANK: self._literal} for _ in range(variants)]
+        self.known: list[dict[str, tuple[int, ...]]] = [{} for _ in range(variants)]
+        self.before: list[dict[str, tuple[int, ...]]] = [{} for _ in range(variants)]
 
     def encode(self, ids: list[int | None], texts: list[str]) -> list[list[int]]:
         cut = [(variant_of(self.seed, i, self.variants), units(t)) for i, t in zip(ids, texts)]
         for v in range(self.variants):
-            known = self.known[v]
-            if len(known) > self.LIMIT:
-                known = self.known[v] = {"\0" + BLANK: self._literal}
-            new = list({u for w, own in cut if w == v for u in own if u not in known})
-            known.update(zip(new, self.bpe.many(new, v)))
+            if len(self.known[v]) > self.LIMIT:
+                self.known[v], self.before[v] = {}, self.known[v]
+            known, before = self.known[v], self.before[v]
+            known["\0" + BLANK] = self._literal
+            new = {u for w, own in cut if w == v for u in own if u not in known}
+            for u in [u for u in new if u in before]:
+                known[u] = before[u]
+                new.discard(u)
+            fresh = list(new)
+            known.update(zip(fresh, self.bpe.many(fresh, v)))
         return [list(chain.from_iterable(map(self.known[v].__getitem__, own))) for v, own in cut]
 
 
