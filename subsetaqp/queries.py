@@ -391,6 +391,63 @@ add_curve("w12_method", [Case(f"q{k}-{p}", w, percent=p, mapped=m) for k, w in e
 add_curve("w13_reviews", [Case(f"q{k}", w, "R3", measure="n_chars", percent=40, scale=1.0, mapped=("lang",)) for k, w in enumerate((FR4, FR5, FR6), 4)])
 
 
+
+
+def coverage(spark: SparkSession, sf_dir: str, seeds: int = 100, each: int = 25) -> DataFrame:
+    """Share of seeds whose 99 % interval holds the exact SUM; every seed is a subset of one job."""
+    occ, rows = X.occurrence(spark, sf_dir, "L3"), X.layout(spark, sf_dir, "L3")
+    incl = inclusion.single(occ, "ship_mode", "MAIL").select(F.lit("a").alias("subset_id"), "seg_id", "weight")
+    totals = estimators.segment_totals(rows, F.col("ship_mode") == "MAIL", {"y": F.col("price_c")})
+    drawn = draws.draw_many(incl, each * seeds, "cov").withColumn("subset_id", F.expr(f"cast(draw_no div {each} as string)"))
+    got = estimators.estimate_sum(estimators.expanded(drawn, totals, ["y"]), "y", W.CONFIDENCE)
+    exact = rows.where("ship_mode = 'MAIL'").agg(F.sum("price_c").cast("double").alias("exact"))
+    hit = metrics.covered(F.col("lower"), F.col("upper"), F.col("exact")).cast("int")
+    return got.crossJoin(F.broadcast(exact)).agg(F.count("*").alias("seeds"), F.sum(hit).alias("covered"))
+
+
+add("coverage", coverage, f"""with {X.layout_sql('L3')}, {W.t_sql()}, d as ({draws_sql(MAIL, 2500, 'cov')}),
+y as (select seg_id, count(*)::double as m, sum(price_c)::double as y from fx where ship_mode = 'MAIL' group by seg_id), n as (select sum(m) as w, sum(y) as exact from y),
+z as (select draw_no // 25 as s, y.y * w / m as z from d join y on d.seg_id = y.seg_id, n), st as (select s, avg(z) as e, sqrt(var_samp(z) / count(*)) as se, count(*) as k from z group by s)
+select count(*) as seeds, sum((abs(e - exact) <= t * se)::integer)::bigint as covered from st join tq on k - 1 = df, n""")
+
+
+def preprocessing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds and bytes of the map of one column against offline samples, as shares of the table's bytes."""
+    import time
+
+    from .sources.workspace import fresh
+
+    rows = X.layout(spark, sf_dir, "L1")
+    table_bytes = metrics.footprint(spark, f"{sf_dir}/lineitem.parquet")
+    makes = {
+        "map": lambda: occurrence_map.build_map(rows, ["ship_mode"]),
+        "offline uniform": lambda: baselines.uniform_sample(rows, F.col("ord"), 1000),
+        "offline stratified, one pass": lambda: baselines.stratified_sample(rows, "ship_mode", F.col("ord"), 1000),
+        "offline stratified, one scan a stratum": lambda: baselines.stratified_sample_by_scans(rows, "ship_mode", F.col("ord"), 1000),
+    }
+    out = []
+    for name, make in makes.items():
+        path, began = fresh(spark, "artefact"), time.time()
+        make().write.parquet(path)
+        size = metrics.footprint(spark, path)
+        out.append((name, round(time.time() - began, 3), size, size / table_bytes))
+    return spark.createDataFrame(out, "artefact string, seconds double, bytes long, share double")
+
+
+add("w11_preprocessing", preprocessing)
+
+
+def speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Wall-clock seconds of the method, equal-probability blocks and the exact run on one subset."""
+    case = Case("MAIL", MAIL)
+    runs = {"method": lambda: W.estimated(spark, sf_dir, [case]), "equal-probability blocks": lambda: W.epb(spark, sf_dir, case), "exact": lambda: baselines.exact(X.layout(spark, sf_dir, "L3"), case.condition(), case.value())}
+    W.estimated(spark, sf_dir, [case]).collect()
+    return spark.createDataFrame([(name, round(metrics.timed(run)[1], 3)) for name, run in runs.items()], "run string, seconds double")
+
+
+add("speedup", speedup)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     from . import relational_queries, stream_queries
 

@@ -86,15 +86,15 @@ add("agg_having", lambda t: agg_n(t("orders"), "o_custkey").where("n > 15"), "se
 add("agg_mode", lambda t: agg_n(t("events"), "event_type").orderBy(F.desc("n"), "event_type").limit(1), "select event_type, count(*) as n from events group by 1 order by n desc, event_type limit 1")
 
 # windows
-_by = Window.partitionBy("user_id").orderBy("ts", "event_id")
+_by = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")  # noqa: E731  needs a session
 _WIN = "over (partition by user_id order by ts, event_id)"
-for _name, _fn, _sql in (("row_number", F.row_number(), "row_number()"), ("rank", F.rank(), "rank()"), ("dense_rank", F.dense_rank(), "dense_rank()"), ("ntile", F.ntile(4), "ntile(4)")):
-    add(f"win_{_name}", lambda t, f=_fn: t("events").select("event_id", f.over(_by).cast("long").alias("w")), f"select event_id, cast({_sql} {_WIN} as bigint) as w from events")
-add("win_percent_rank", lambda t: t("events").select("event_id", F.round(F.percent_rank().over(_by), 6).alias("w")), f"select event_id, round(percent_rank() {_WIN}, 6) as w from events")
-add("win_lag_lead", lambda t: t("events").select("event_id", F.lag("event_id").over(_by).alias("a"), F.lead("event_id").over(_by).alias("b")), f"select event_id, lag(event_id) {_WIN} as a, lead(event_id) {_WIN} as b from events")
-add("win_first_last", lambda t: t("events").select("event_id", F.first("event_id").over(_by).alias("a"), F.last("event_id").over(_by.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("b")), f"select event_id, first_value(event_id) {_WIN} as a, last_value(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following) as b from events")
-add("win_running_sum", lambda t: t("events").select("event_id", F.sum("event_id").over(_by.rowsBetween(Window.unboundedPreceding, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows unbounded preceding)::bigint as w from events")
-add("win_moving_rows", lambda t: t("events").select("event_id", F.sum("event_id").over(_by.rowsBetween(-2, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows between 2 preceding and current row)::bigint as w from events")
+for _name, _fn, _sql in (("row_number", lambda: F.row_number(), "row_number()"), ("rank", lambda: F.rank(), "rank()"), ("dense_rank", lambda: F.dense_rank(), "dense_rank()"), ("ntile", lambda: F.ntile(4), "ntile(4)")):
+    add(f"win_{_name}", lambda t, f=_fn: t("events").select("event_id", f().over(_by()).cast("long").alias("w")), f"select event_id, cast({_sql} {_WIN} as bigint) as w from events")
+add("win_percent_rank", lambda t: t("events").select("event_id", F.round(F.percent_rank().over(_by()), 6).alias("w")), f"select event_id, round(percent_rank() {_WIN}, 6) as w from events")
+add("win_lag_lead", lambda t: t("events").select("event_id", F.lag("event_id").over(_by()).alias("a"), F.lead("event_id").over(_by()).alias("b")), f"select event_id, lag(event_id) {_WIN} as a, lead(event_id) {_WIN} as b from events")
+add("win_first_last", lambda t: t("events").select("event_id", F.first("event_id").over(_by()).alias("a"), F.last("event_id").over(_by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("b")), f"select event_id, first_value(event_id) {_WIN} as a, last_value(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following) as b from events")
+add("win_running_sum", lambda t: t("events").select("event_id", F.sum("event_id").over(_by().rowsBetween(Window.unboundedPreceding, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows unbounded preceding)::bigint as w from events")
+add("win_moving_rows", lambda t: t("events").select("event_id", F.sum("event_id").over(_by().rowsBetween(-2, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows between 2 preceding and current row)::bigint as w from events")
 add("win_moving_range", lambda t: t("orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rangeBetween(-1000, 0)).alias("w")), "select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as w from orders")
 
 # sorts
