@@ -113,7 +113,34 @@ r as (select query_id, vec_id, score, row_number() over (partition by query_id o
 select query_id, k::integer as rank, vec_id, score from r where k <= 5
 """
 
-SQL = {"op1_topk_va_file": OP1_SQL, "op5_warc": OP5_SQL}
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+OP3_SQL = rf"""
+with recursive d as (select doc_id, [x for x in regexp_split_to_array({_LOWER}, '[\x20\x09-\x0D]+') if x <> ''] as w from documents),
+g as (select doc_id, array_to_string(w[i:i + 4], ' ') as s from d, lateral (select unnest(range(1, greatest(len(w) - 4, 1) + 1)) as i) where len(w) > 0),
+s as materialized (select distinct doc_id, hash(s) as s from g),
+n as materialized (select doc_id, count(*) as n from s group by doc_id),
+p as (select a.doc_id as a, b.doc_id as b, count(*) as k from s a join s b on a.s = b.s and a.doc_id < b.doc_id group by all),
+e as materialized (select a, b from p join n x on a = x.doc_id join n y on b = y.doc_id where 100 * k >= 80 * (x.n + y.n - k)),
+r as (select doc_id as v, doc_id as c from documents union select case when v = a then b else a end, c from r join e on v = a or v = b where c < case when v = a then b else a end)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, m.c as component_id from d left join n on d.doc_id = n.doc_id join (select v, min(c) as c from r group by v) m on d.doc_id = m.v
+"""
+
+_WORDS = rf"[x for x in regexp_split_to_array({_LOWER}, '[\x00-\x2F\x3A-\x60\x7B-\x7F]+') if x <> '']"
+OP10_SQL = f"""
+with d as materialized (select doc_id, {_WORDS} as w from documents),
+b as (select item_id::varchar as item_id, {_WORDS} as w from benchmark),
+bw as materialized (select distinct item_id, m, array_to_string(w[i:i + m - 1], ' ') as s from (select item_id, w, least(10, len(w)) as m, unnest(range(1, len(w) - least(10, len(w)) + 2)) as i from b where len(w) > 0)),
+m as (select distinct m from bw),
+dw as (select doc_id, m, i, array_to_string(w[i:i + m - 1], ' ') as s from (select doc_id, w, m, unnest(range(1, len(w) - m + 2)) as i from d, m where len(w) >= m)),
+h as materialized (select doc_id, i, dw.m, item_id from dw join bw on dw.s = bw.s and dw.m = bw.m),
+p as (select doc_id, count(distinct k) as n_hit from (select doc_id, unnest(range(i, i + m)) as k from h) group by doc_id),
+t as (select doc_id, count(distinct item_id) as n_items, string_agg(distinct item_id, ',' order by item_id) as items from h group by doc_id)
+select d.doc_id, len(w) as n_words, coalesce(n_hit, 0) as n_hit, coalesce(n_items, 0) as n_items, sha256(coalesce(items, '')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated
+from d left join p on d.doc_id = p.doc_id left join t on d.doc_id = t.doc_id
+"""
+
+SQL = {"op3_ngram_jaccard_join": OP3_SQL, "op10_decontamination": OP10_SQL, "op1_topk_va_file": OP1_SQL, "op5_warc": OP5_SQL}
 
 
 def oracle_sql() -> dict[str, str]:
