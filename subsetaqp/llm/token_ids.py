@@ -29,8 +29,8 @@ from pyspark.sql import functions as F
 from . import mixing_coder
 from ._base import binaries, filesystem, weighted_sums, work_dir, written
 
-#: Input bytes of text for one file.
-FILE_BYTES = 24 << 20
+#: Stored input bytes for one file of ids, about; of text where the input is no file.
+FILE_BYTES = 16 << 20
 
 
 #: Byte classes of the fast cut: 0 white space, 1 letters, 2 punctuation, 3 digits, 4 what the tokenizer must see itself.
@@ -251,8 +251,7 @@ def write(docs: DataFrame, tokenizer: str, folder: str, end: int | None = 2) ->
     """Writes docs (doc_id, text) as files below ``folder``; returns the manifest (file_no, file, n_ids, n_bytes)."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long"), "text")
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    parts = max(1, -(-size // FILE_BYTES))
+    parts = max(1, -(-_stored(docs) // FILE_BYTES))
 
     def run(batches):
         fs, root = filesystem(folder)
@@ -291,6 +290,16 @@ def write(docs: DataFrame, tokenizer: str, folder: str, end: int | None = 2) ->
     return dealt.mapInArrow(run, "file_no long, file string, n_ids long, n_bytes long")
 
 
+def _stored(docs: DataFrame) -> int:
+    """Bytes of the files that docs reads, from their folders; else bytes of text, by a scan."""
+    spark = docs.sparkSession
+    folders = {f.rsplit("/", 1)[0] if re.search(r"\.parquet/[^/]+$", f) else f for f in docs.inputFiles()}
+    if not folders:
+        return docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    path, conf = spark._jvm.org.apache.hadoop.fs.Path, spark._jsc.hadoopConfiguration()
+    return sum((at := path(f)).getFileSystem(conf).getContentSummary(at).getLength() for f in folders)
+
+
 _MANIFEST = pa.schema([("file_no", pa.int64()), ("file", pa.string()), ("n_ids", pa.int64()), ("n_bytes", pa.int64())])
 
 
