@@ -8,6 +8,7 @@ import sys
 import tempfile
 import uuid
 from collections.abc import Iterator
+from itertools import chain
 from pathlib import Path
 
 import numpy as np
@@ -115,6 +116,82 @@ def weighted_sums(letters: np.ndarray, place: np.ndarray, first: np.ndarray, siz
     return np.add.reduceat(_RANDOM[letters] * _POWER[place], first) + size.astype(np.uint64)
 
 
+class UnitTable:
+    """ids of units of text by the units' 64-bit hashes, in arrays: an open-addressed table over one row of all ids."""
+
+    def __init__(self, limit: int = 1_000_000):
+        self.limit = limit
+        self.slots = 1 << (2 * limit + 100_000).bit_length()
+        self.flat = np.empty(0, np.int32)
+        self._reset(np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64))
+
+    def _reset(self, keys: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
+        """Starts anew with the ids of ``keys``."""
+        ends = np.cumsum(sizes)
+        kept = self.flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(starts - (ends - sizes), sizes)]
+        self.flat, self.used = np.concatenate((kept, np.empty(1 << 20, np.int32))), len(kept)
+        self.starts, self.sizes, self.keys = ends - sizes, sizes.copy(), keys
+        self.seen = np.zeros(len(keys), np.int64)
+        self.slot_key, self.slot_code = np.zeros(self.slots, np.uint64), np.full(self.slots, -1, np.int32)
+        self._insert(keys, np.arange(len(keys), dtype=np.int32))
+
+    def _home(self, keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(65 - self.slots.bit_length())).astype(np.int64)
+
+    def _insert(self, keys: np.ndarray, codes: np.ndarray) -> None:
+        at = self._home(keys)
+        while len(keys):
+            free = self.slot_code[at] < 0
+            self.slot_key[at[free]], self.slot_code[at[free]] = keys[free], codes[free]
+            lost = self.slot_code[at] != codes
+            keys, codes, at = keys[lost], codes[lost], (at[lost] + 1) % self.slots
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The units' numbers, -1 where unknown."""
+        at = self._home(keys)
+        code = self.slot_code[at]
+        going = np.flatnonzero((self.slot_key[at] != keys) & (code >= 0))
+        while len(going):
+            at[going] = (at[going] + 1) % self.slots
+            code[going] = self.slot_code[at[going]]
+            going = going[(self.slot_key[at[going]] != keys[going]) & (code[going] >= 0)]
+        return code
+
+    def trim(self) -> bool:
+        """Once over the limit, keeps only units that were seen again and again."""
+        if len(self.keys) <= self.limit:
+            return False
+        kept = np.flatnonzero(self.seen > 3)[: self.limit // 2]
+        self._reset(self.keys[kept], self.starts[kept], self.sizes[kept])
+        return True
+
+    def add(self, keys: np.ndarray, ids: list) -> None:
+        """New, different keys with the ids of each."""
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+        need = self.used + int(sizes.sum())
+        if need > len(self.flat):
+            self.flat = np.concatenate((self.flat, np.empty(max(need, len(self.flat)), np.int32)))
+        self.flat[self.used : need] = np.fromiter(chain.from_iterable(ids), np.int32, need - self.used)
+        self.starts = np.concatenate((self.starts, self.used + np.cumsum(sizes) - sizes))
+        self.sizes = np.concatenate((self.sizes, sizes))
+        self.seen = np.concatenate((self.seen, np.zeros(len(ids), np.int64)))
+        self._insert(keys, np.arange(len(self.keys), len(self.keys) + len(keys), dtype=np.int32))
+        self.keys = np.concatenate((self.keys, keys))
+        self.used = need
+
+    def gather(self, code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(all ids in a row, number of ids of each unit)."""
+        self.seen += np.bincount(code, minlength=len(self.seen))
+        n = self.sizes[code]
+        return joined(self.flat, self.starts[code], n), n
+
+
+def joined(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The stretches of ``flat`` one after the other."""
+    ends = np.cumsum(size)
+    return flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(start - (ends - size), size)]
+
+
 class Memo(dict):
     """A dict that computes what is missing; it starts anew beyond ``limit`` entries, so memory stays bounded."""
 

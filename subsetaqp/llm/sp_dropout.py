@@ -1,7 +1,7 @@
 """SentencePiece BPE encoding with seeded merge-dropout, and lossless decoding.
 
-A text is cut into units: a run of blanks with the characters after it, the largest stretch that no piece of the
-vocabulary leaves. Each unit is merged by an agenda of candidate pairs, best score first and leftmost among equals, as
+A text is cut into units between which no piece of the vocabulary reaches, such as a blank after a character. Each unit
+is merged by an agenda of candidate pairs, best score first and leftmost among equals, as
 SentencePiece BPE does; with dropout, a candidate is skipped when a keyed hash of the seed, the variant, the unit, the
 place and the piece falls below the rate. A document's variant is a keyed hash of the seed and its id, so the same word
 is cut differently in different documents, every run of a seed gives the same cuts, and a task can remember the cuts of
@@ -17,7 +17,6 @@ repeated rows agree; very long units are merged like others; columns that clash
 from __future__ import annotations
 
 import heapq
-import re
 from functools import lru_cache
 from itertools import chain
 
@@ -27,13 +26,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from ._base import UnitTable, joined
+
 #: Probability of skipping a candidate merge, and the number of different cuts of a word in a corpus.
 RATE, VARIANTS = 0.1, 4
 #: Units up to this length take the list agenda; no rank reaches _NONE.
 _SHORT, _NONE, _LATE = 48, 1 << 60, 1 << 30
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xBF58476D1CE4E5B9)
 BLANK = "▁"
-_UNIT = re.compile(f"{BLANK}*[^{BLANK}]+|{BLANK}+")
 
 
 class DropoutBPE:
@@ -61,6 +61,17 @@ class DropoutBPE:
         order = {x: k for k, x in enumerate(sorted(set(self.score.values()), reverse=True))}
         self.rank = {p: order[x] for p, x in self.score.items()}
         self._tables()
+        #: [c, d]: some piece has character c before d; where none has, no merge crosses. Characters from 2048 count as joined.
+        self.joins = np.zeros((2048, 2048), bool)
+        for p in self.ids:
+            for c, d in zip(p, p[1:]):
+                c, d = self._low(c), self._low(d)
+                if c < 2048 and d < 2048:
+                    self.joins[c, d] = True
+        lead = [x for x in self.spelled]
+        self.piece_size = np.array([len(x) for x in lead], np.int64)
+        self.piece_start = np.cumsum(self.piece_size) - self.piece_size
+        self.piece_bytes = np.frombuffer(b"".join(lead), np.uint8)
 
     def pieces(self, unit: str, variant: int) -> list[int]:
         """ids of one unit. Short units keep their agenda in a list beside the symbols, long ones in a heap."""
@@ -113,6 +124,11 @@ class DropoutBPE:
                 agenda[k] = rank(both + symbols[k + 1], _NONE)
         return self._spell(symbols)
 
+    @staticmethod
+    def _low(c: str) -> int:
+        """A character's code; the blank sign takes the place of the blank."""
+        return 32 if c == BLANK else ord(c)
+
     def _tables(self) -> None:
         """Arrays for merging many units in step: symbols by character, and merges by pairs of symbols."""
         self.by_char = np.full(0x110000, -1, np.int32)
@@ -239,50 +255,90 @@ class DropoutBPE:
         return (out[1:] if out[:1] == b" " else out).decode()
 
 
-_LITERAL = re.compile(f"({BLANK}+)")
-
-
-def units(text: str) -> list[str]:
-    """Units of a text in piece spelling; a literal blank sign is marked by a leading NUL and spelled in bytes."""
-    if not text:
-        return []
-    if BLANK not in text:
-        return _UNIT.findall(BLANK + text.replace(" ", BLANK))
-    out: list[str] = []
-    for k, part in enumerate(_LITERAL.split(" " + text)):
-        if k % 2:
-            out += ["\0" + c for c in part]
-        elif part:
-            out += _UNIT.findall(part.replace(" ", BLANK))
-    return out
+_K1, _K2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
+#: Characters of one array pass.
+PASS = 1 << 20
 
 
 class Encoder:
-    """ids of texts under the variants of a seed. What a worker has learned serves its later tasks."""
+    """ids of texts under the variants of a seed, by array passes. What a worker has learned serves its later tasks.
 
-    #: Remembered units of one variant in one of two generations; those used since the last change stay.
-    LIMIT = 80_000
+    A text is cut wherever no piece of the vocabulary has the two characters in a row (so before every blank after a
+    character, and mostly between letters and marks); each different unit is merged once. A literal blank sign is a
+    unit of its own, spelled in bytes. Units are known by a 64-bit hash, their length and the variant.
+    """
 
     def __init__(self, model_file: str, seed: int, rate: float, variants: int):
         self.bpe, self.seed, self.variants = DropoutBPE(model_file, seed, rate), seed, variants
-        self._literal = tuple(self.bpe.bytes[b] for b in BLANK.encode())
-        self.known: list[dict[str, tuple[int, ...]]] = [{} for _ in range(variants)]
-        self.before: list[dict[str, tuple[int, ...]]] = [{} for _ in range(variants)]
-
-    def encode(self, ids: list[int | None], texts: list[str]) -> list[list[int]]:
-        cut = [(variant_of(self.seed, i, self.variants), units(t)) for i, t in zip(ids, texts)]
-        for v in range(self.variants):
-            if len(self.known[v]) > self.LIMIT:
-                self.known[v], self.before[v] = {}, self.known[v]
-            known, before = self.known[v], self.before[v]
-            known["\0" + BLANK] = self._literal
-            new = {u for w, own in cut if w == v for u in own if u not in known}
-            for u in [u for u in new if u in before]:
-                known[u] = before[u]
-                new.discard(u)
-            fresh = list(new)
-            known.update(zip(fresh, self.bpe.many(fresh, v)))
-        return [list(chain.from_iterable(map(self.known[v].__getitem__, own))) for v, own in cut]
+        self._literal = [self.bpe.bytes[b] for b in BLANK.encode()]
+        self.table = UnitTable(900_000)
+
+    def _pass(self, texts: list[str], variants: np.ndarray) -> list[np.ndarray]:
+        """ids of texts; a blank goes before each, as the library puts it."""
+        c = np.frombuffer("".join([" " + t for t in texts]).encode("utf-32-le"), np.uint32)
+        edge = np.cumsum([len(t) + 1 for t in texts])
+        sign = c == ord(BLANK)
+        begin = np.ones(len(c), bool)
+        low = np.minimum(c, 2047).astype(np.int64)
+        begin[1:] = ~self.bpe.joins.reshape(-1)[low[:-1] << 11 | low[1:]]
+        begin[1:][(c[1:] >= 2047) & (c[:-1] != 32) | (c[:-1] >= 2047) & (c[1:] != 32)] = False
+        begin[1:][(c[1:] >= 2047) & (c[:-1] == 32)] = False
+        begin[1:][(c[:-1] >= 2047) & (c[1:] == 32)] = True
+        begin[sign] = True
+        begin[1:][sign[:-1]] = True
+        begin[edge[:-1]] = True
+        start = np.flatnonzero(begin)
+        size = np.diff(np.concatenate((start, [len(c)])))
+        owner = np.searchsorted(edge, start, "right")
+        place = (np.arange(len(c)) - np.repeat(start, size)).astype(np.uint64)
+        mixed = (c.astype(np.uint64) + np.uint64(1)) * _K1
+        mixed = (mixed ^ mixed >> np.uint64(29)) * (place * _K2 | np.uint64(1))
+        keys = np.add.reduceat(mixed ^ mixed >> np.uint64(31), start)
+        keys = (keys + size.astype(np.uint64) * _K1) ^ variants[owner].astype(np.uint64) * _K2
+        code = self.table.find(keys)
+        new = np.flatnonzero(code < 0)
+        if len(new):
+            if self.table.trim():
+                new = np.flatnonzero(self.table.find(keys) < 0)
+            fresh, at = np.unique(keys[new], return_index=True)
+            at = new[at]
+            whole = c.tobytes()
+            units = [whole[4 * i : 4 * (i + n)].decode("utf-32-le") for i, n in zip(start[at].tolist(), size[at].tolist())]
+            ids: list = [None] * len(units)
+            by = variants[owner[at]]
+            for v in range(self.variants):
+                own = [k for k in np.flatnonzero(by == v).tolist() if units[k] != BLANK]
+                for k, x in zip(own, self.bpe.many([units[k].replace(" ", BLANK) for k in own], v)):
+                    ids[k] = x
+            self.table.add(fresh, [self._literal if x is None else x for x in ids])
+            code = self.table.find(keys)
+        out, n = self.table.gather(code)
+        upto = np.concatenate(([0], np.cumsum(n)))[np.searchsorted(start, edge)]
+        return np.split(out, upto[:-1])
+
+    def encode(self, ids: list[int | None], texts: list[str]) -> list[np.ndarray]:
+        """ids of each text; an empty text has none."""
+        out = [np.empty(0, np.int32)] * len(texts)
+        own = np.array([variant_of(self.seed, i, self.variants) for i in ids], np.int64)
+        held: list[int] = []
+        size = 0
+        for k, t in enumerate(texts):
+            if t:
+                held.append(k)
+                size += len(t)
+            if held and (size > PASS or k + 1 == len(texts)):
+                for j, x in zip(held, self._pass([texts[j] for j in held], own[held])):
+                    out[j] = x
+                held, size = [], 0
+        if held:
+            for j, x in zip(held, self._pass([texts[j] for j in held], own[held])):
+                out[j] = x
+        return out
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        """The bytes whose ids these are."""
+        bpe = self.bpe
+        return joined(bpe.piece_bytes, bpe.piece_start[ids], bpe.piece_size[ids]).tobytes()[1:]
 
 
 @lru_cache(maxsize=2)
@@ -306,8 +362,8 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
             for at in range(0, len(texts), 1024):
                 some = texts[at : at + 1024]
                 lists = encoder.encode(ids_of[at : at + 1024], [t or "" for t in some])
-                lossless = [encoder.bpe.decode(x) == (t or "") for x, t in zip(lists, some)]
-                ids = [None if t is None else np.array(x, np.int32) for x, t in zip(lists, some)]
+                lossless = [not t or encoder.decode(x) == t.encode() for x, t in zip(lists, some)]
+                ids = [None if t is None else x for x, t in zip(lists, some)]
                 size = np.array([0 if x is None else len(x) for x in ids])
                 flat = np.concatenate([*(x for x in ids if x is not None), np.empty(0, np.int32)]).astype(np.int32)
                 ends = pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32))

@@ -18,7 +18,6 @@ import io
 import re
 import zlib
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import mixing_coder
-from ._base import binaries, filesystem, weighted_sums, work_dir, written
+from ._base import UnitTable, binaries, filesystem, weighted_sums, work_dir, written
 
 #: Stored input bytes for one file of ids, about; of text where the input is no file.
 FILE_BYTES = 16 << 20
@@ -53,8 +52,6 @@ class ChunkEncoder:
     Units are known by a 64-bit hash and their length.
     """
 
-    LIMIT, SLOTS = 1_000_000, 1 << 22
-
     def __init__(self, path: str):
         import os
 
@@ -70,7 +67,7 @@ class ChunkEncoder:
         # the fast cut serves only a tokenizer that cuts and lower-cases alike
         probes = ("Élan, vital!?", "a1b22 c_d", "strasse***&& #x", "ÀÉÜ ÿ")
         self.fast = all(self._plain(t) == [i for x in self._runs(t) for i in self._plain(x)] for t in probes)
-        self._reset(np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64))
+        self.table = UnitTable()
 
     def _plain(self, text: str) -> list[int]:
         return self.tokenizer.encode(text, add_special_tokens=False).ids
@@ -79,39 +76,6 @@ class ChunkEncoder:
         a, start, size, *_ = self._cut(text.encode())
         return [a[i : i + n].tobytes().decode() for i, n in zip(start.tolist(), size.tolist())]
 
-    def _reset(self, keys: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> None:
-        """Starts anew with the ids of ``keys``."""
-        old = getattr(self, "flat", np.empty(0, np.int32))
-        ids = [old[a : a + n] for a, n in zip(starts.tolist(), sizes.tolist())]
-        self.flat = np.concatenate([*ids, np.empty(1 << 20, np.int32)])
-        self.used = int(sizes.sum())
-        self.starts, self.sizes = np.cumsum(sizes) - sizes, sizes.copy()
-        self.seen = np.zeros(len(keys), np.int64)
-        self.keys = keys
-        self.slot_key, self.slot_code = np.zeros(self.SLOTS, np.uint64), np.full(self.SLOTS, -1, np.int32)
-        self._insert(keys, np.arange(len(keys), dtype=np.int32))
-
-    def _home(self, keys: np.ndarray) -> np.ndarray:
-        return (keys * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - (self.SLOTS.bit_length() - 1))).astype(np.int64)
-
-    def _insert(self, keys: np.ndarray, codes: np.ndarray) -> None:
-        at = self._home(keys)
-        while len(keys):
-            free = self.slot_code[at] < 0
-            self.slot_key[at[free]], self.slot_code[at[free]] = keys[free], codes[free]
-            lost = self.slot_code[at] != codes
-            keys, codes, at = keys[lost], codes[lost], (at[lost] + 1) % self.SLOTS
-
-    def _find(self, keys: np.ndarray) -> np.ndarray:
-        at = self._home(keys)
-        code = self.slot_code[at]
-        open_ = np.flatnonzero((self.slot_key[at] != keys) & (code >= 0))
-        while len(open_):
-            at[open_] = (at[open_] + 1) % self.SLOTS
-            code[open_] = self.slot_code[at[open_]]
-            open_ = open_[(self.slot_key[at[open_]] != keys[open_]) & (code[open_] >= 0)]
-        return code
-
     @staticmethod
     def _cut(text: bytes):
         """(bytes, starts, sizes, classes, hashes) of the units, lower-cased for A-Z and Latin-1."""
@@ -164,34 +128,20 @@ class ChunkEncoder:
         for i, x in enumerate(ids):
             if x is None:
                 ids[i] = self._plain(texts[i])
-        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
-        need = self.used + int(sizes.sum())
-        if need > len(self.flat):
-            self.flat = np.concatenate((self.flat, np.empty(max(need, len(self.flat)), np.int32)))
-        self.flat[self.used : need] = np.fromiter(chain.from_iterable(ids), np.int32, need - self.used)
-        self.starts = np.concatenate((self.starts, self.used + np.cumsum(sizes) - sizes))
-        self.sizes = np.concatenate((self.sizes, sizes))
-        self.seen = np.concatenate((self.seen, np.zeros(len(ids), np.int64)))
-        self._insert(keys, np.arange(len(self.keys), len(self.keys) + len(keys), dtype=np.int32))
-        self.keys = np.concatenate((self.keys, keys))
-        self.used = need
+        self.table.add(keys, ids)
 
     def _fast(self, text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(ids, places of the units, number of ids of each unit)."""
         a, start, size, kind, keys = self._cut(text)
-        code = self._find(keys)
+        code = self.table.find(keys)
         new = np.flatnonzero(code < 0)
         if len(new):
-            if len(self.keys) > self.LIMIT:
-                kept = np.flatnonzero(self.seen > 3)[: self.LIMIT // 2]  # units seen again and again stay
-                self._reset(self.keys[kept], self.starts[kept], self.sizes[kept])
-                new = np.flatnonzero(self._find(keys) < 0)
+            if self.table.trim():
+                new = np.flatnonzero(self.table.find(keys) < 0)
             self._learn(a, start[new], size[new], kind[new], keys[new])
-            code = self._find(keys)
-        self.seen += np.bincount(code, minlength=len(self.seen))
-        n, begin = self.sizes[code], self.starts[code]
-        ends = np.cumsum(n)
-        return self.flat[np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(begin - (ends - n), n)], start, n
+            code = self.table.find(keys)
+        ids, n = self.table.gather(code)
+        return ids, start, n
 
     def encode(self, texts: list[bytes | None], end: int | None) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, each text followed by ``end``, and the number of each text's ids."""
