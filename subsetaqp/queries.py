@@ -345,7 +345,7 @@ def _boot_sql(statistic: str) -> str:
 y as (select seg_id, count(*)::double as m, sum(qty)::double as sx, sum(price_c)::double as sy, sum(qty * qty)::double as sxx, sum(qty * price_c)::double as sxy, sum(price_c * price_c)::double as syy, (select count(*) from fx where ship_mode = 'MAIL')::double as w from fx where ship_mode = 'MAIL' group by seg_id),
 z as (select d.draw_no, y.* from d join y on d.seg_id = y.seg_id),
 r0 as (select z.*, b, ('0x' || substr(md5('b:' || b || ':' || draw_no), 1, 13))::bigint as u from z, range(200) t(b)), r1 as (select *, {case} as k from r0),
-r2 as (select b, {sums('k')} from r1 group by b), th as (select {form} as theta from r2), p as (select {sums('1')} from z)
+r2 as (select b, {sums('k')} from r1 group by b), th as (select {form} as theta from r2 where n > 0), p as (select {sums('1')} from z)
 select round((select {form} from p), 4) as estimate, round(stddev_samp(theta), 4) as std_err, round(quantile_cont(theta, 0.005), 4) as lower, round(quantile_cont(theta, 0.995), 4) as upper from th"""
 
 
