@@ -252,7 +252,9 @@ def join(docs: DataFrame) -> DataFrame:
     # equal sets first: one row a set, however many copies
     full = sets.where("n > 0 and doc_id is not null")
     first = full.groupBy("n", "hi", "lo").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"))
-    copies = written(full.join(first.where("first < last"), ["n", "hi", "lo"]).where("doc_id <> first").select("doc_id", "first").distinct(), "copies")
+    # a table of its own, so that Spark can split the side with the copies where one set has very many
+    first = written(first.where("first < last").drop("last"), "firsts")
+    copies = written(full.join(first, ["n", "hi", "lo"]).where("doc_id <> first").select("doc_id", "first").distinct(), "copies")
 
     rows = signed.select("doc_id", F.explode("sigs").alias("sig"))
     groups = written(rows.groupBy("sig").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("members")).where("lo < hi"), "groups")
