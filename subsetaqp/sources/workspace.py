@@ -2,14 +2,28 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+_ROOT = str(Path(__file__).resolve().parents[2])
+
+
+def ready(spark: SparkSession) -> SparkSession:
+    """Lets Python workers of a local session import this package even if only the driver's sys.path has it."""
+    env = spark.sparkContext.environment
+    paths = [p for p in env.get("PYTHONPATH", os.environ.get("PYTHONPATH", "")).split(":") if p]
+    if _ROOT not in paths:
+        env["PYTHONPATH"] = ":".join([_ROOT, *paths])
+    return spark
+
+
 def table(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None) -> DataFrame:
-    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    df = ready(spark).read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
 
 
