@@ -56,27 +56,30 @@ class _Model:
 
     def predict(self):
         """Weights of the order-2 and order-1 predictions, lane by lane."""
-        self.at = self.a.view(np.uint32) * _H1 + self.b.view(np.uint32) * _H2 >> _H3
-        t2, t1 = self.two[self.at], self.one[self.a]
-        self.p2, self.c2, self.p1, self.c1 = t2 >> 3, t2 & 7, t1 >> 3, t1 & 7
-        self.state = (self.c2 << 4) + (self.c1 << 1) + (self.p1 == self.p2)
-        full = (1 << _MIX_BITS) - 3
-        w2 = (self.h2 * full // self.n + 1).astype(np.int32)
-        w1 = (self.h1 * full // self.n + 1).astype(np.int32)
-        w1[1::2] = 0
-        return w2[self.state], w1[self.state]
+        self.at = (self.a.view(np.uint32) * _H1 + self.b.view(np.uint32) * _H2 >> _H3).astype(np.intp)
+        self.before = self.a.astype(np.intp)
+        self.t2, self.t1 = self.two.take(self.at), self.one.take(self.before)
+        self.p2, self.p1 = self.t2 >> 3, self.t1 >> 3
+        self.state = (((self.t2 & 7) << 4) + ((self.t1 & 7) << 1) + (self.p1 == self.p2)).astype(np.intp)
+        if self.step < 64 or self.step % 4 == 0:
+            full = (1 << _MIX_BITS) - 3
+            self.w2 = (self.h2 * full // self.n + 1).astype(np.int32)
+            self.w1 = (self.h1 * full // self.n + 1).astype(np.int32)
+            self.w1[1::2] = 0
+        return self.w2.take(self.state), self.w1.take(self.state)
 
     def learn(self, x: np.ndarray) -> None:
         """Takes in the ids of one step; the last lane wins where lanes share a context."""
         hit2, hit1 = self.p2 == x, self.p1 == x
         fresh = x << 3
-        for at, table, p, c, hit in ((self.at, self.two, self.p2, self.c2, hit2), (self.a, self.one, self.p1, self.c1, hit1)):
-            kept = (p << 3) + np.where(hit, _UP[c], c - 1)
-            table[at] = np.where(hit | (c > 0), kept, fresh)
-        self.n += np.bincount(self.state, minlength=128)
-        self.h2 += np.bincount(self.state[hit2], minlength=128)
-        self.h1 += np.bincount(self.state[hit1 & ~hit2], minlength=128)
-        if self.n.max() > 1 << 20:
+        for at, table, t, hit in ((self.at, self.two, self.t2, hit2), (self.before, self.one, self.t1, hit1)):
+            c = t & 7
+            table[at] = np.where(hit, t + (c < 7), np.where(c > 0, t - 1, fresh))
+        seen = np.bincount((self.state << 2) + hit2 + ((hit1 & ~hit2) << 1), minlength=512).reshape(128, 4)
+        self.n += seen.sum(axis=1)
+        self.h2 += seen[:, 1]
+        self.h1 += seen[:, 2]
+        if self.step % 64 == 0 and self.n.max() > 1 << 20:
             self.n, self.h2, self.h1 = (self.n >> 1) + 2, (self.h2 >> 1) + 1, (self.h1 >> 1) + 1
         self.a, self.b = x, self.a
         self.new.append(x)
@@ -85,7 +88,6 @@ class _Model:
             self._table()
 
 
-_UP = np.minimum(np.arange(1, 9), 7).astype(np.int32)
 _H1, _H2, _H3 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B), np.uint32(32 - _HASH_BITS)
 
 
@@ -106,26 +108,28 @@ def encode(ids: np.ndarray, vocab: int) -> bytes:
     which, words = [], []
     for x in tokens:
         w2, w1 = model.predict()
-        start, size = w2 << _ID_BITS, w1 << _ID_BITS
-        first = np.flatnonzero(model.p2 == x)
-        miss = np.flatnonzero((model.p2 != x) & (model.p1 != x))
-        size[first], start[first] = start[first], 0
-        m, w = x[miss], (1 << _MIX_BITS) - w2[miss] - w1[miss]
-        c = model.cum[m]
-        start[miss], size[miss] = (w2[miss] + w1[miss] << _ID_BITS) + w * c, w * (model.cum[m + 1] - c)
+        first = model.p2 == x
+        miss = np.flatnonzero(~first & (model.p1 != x))
+        start, size = np.where(first, 0, w2 << _ID_BITS), np.where(first, w2, w1) << _ID_BITS
+        m, taken = x.take(miss), (w2 + w1).take(miss)
+        w, c = (1 << _MIX_BITS) - taken, model.cum.take(m)
+        start[miss], size[miss] = (taken << _ID_BITS) + w * c, w * (model.cum.take(m + 1) - c)
         r = rng >> _SCALE
         low += r * start.astype(_U)
         rng = r * size.astype(_U)
         at = None
         while True:
-            lo, rg = (low, rng) if at is None else (low[at], rng[at])
+            lo, rg = (low, rng) if at is None else (low.take(at), rng.take(at))
             settled = (lo ^ (lo + rg)) < _TOP
-            tight = ~settled & (rg < _BOTTOM)
+            tight = rg < _BOTTOM
             out = np.flatnonzero(settled | tight)
             if not len(out):
                 break
-            lo, rg = lo[out], np.where(tight[out], (_U(0) - lo[out]) & _LOW32, rg[out])
-            at = out if at is None else at[out]
+            lo, rg = lo.take(out), rg.take(out)
+            tight = tight.take(out) & ~settled.take(out)
+            if tight.any():
+                rg = np.where(tight, (_U(0) - lo) & _LOW32, rg)
+            at = out if at is None else at.take(out)
             which.append(at.astype(np.uint16))
             words.append((lo >> _S48).astype(np.uint16))
             low[at], rng[at] = lo << _S16, rg << _S16
@@ -155,32 +159,36 @@ def decode(data: bytes, n: int, vocab: int) -> np.ndarray:
         w2, w1 = model.predict()
         r = rng >> _SCALE
         target = np.minimum((code - low) // r, _LAST).astype(np.int32)
-        start, size = w2 << _ID_BITS, w1 << _ID_BITS
-        first, miss = np.flatnonzero(target < start), np.flatnonzero(target >= start + size)
-        x = model.p1.copy()
-        x[first] = model.p2[first]
-        size[first], start[first] = start[first], 0
-        w, base = (1 << _MIX_BITS) - w2[miss] - w1[miss], w2[miss] + w1[miss] << _ID_BITS
-        s = model.slot[(target[miss] - base).view(np.uint32) // w.view(np.uint32)]
+        end2, taken = w2 << _ID_BITS, w2 + w1
+        first, miss = target < end2, np.flatnonzero(target >= taken << _ID_BITS)
+        x = np.where(first, model.p2, model.p1)
+        start, size = np.where(first, 0, end2), np.where(first, w2, w1) << _ID_BITS
+        taken = taken.take(miss)
+        w, base = (1 << _MIX_BITS) - taken, taken << _ID_BITS
+        s = model.slot.take((target.take(miss) - base).view(np.uint32) // w.view(np.uint32))
         x[miss] = s
-        c = model.cum[s]
-        start[miss], size[miss] = base + w * c, w * (model.cum[s + 1] - c)
+        c = model.cum.take(s)
+        start[miss], size[miss] = base + w * c, w * (model.cum.take(s + 1) - c)
         out_tokens[t] = x
         low += r * start.astype(_U)
         rng = r * size.astype(_U)
         at = None
         while True:
-            lo, rg = (low, rng) if at is None else (low[at], rng[at])
+            lo, rg = (low, rng) if at is None else (low.take(at), rng.take(at))
             settled = (lo ^ (lo + rg)) < _TOP
-            tight = ~settled & (rg < _BOTTOM)
+            tight = rg < _BOTTOM
             out = np.flatnonzero(settled | tight)
             if not len(out):
                 break
-            lo, rg = lo[out], np.where(tight[out], (_U(0) - lo[out]) & _LOW32, rg[out])
-            at = out if at is None else at[out]
+            lo, rg = lo.take(out), rg.take(out)
+            tight = tight.take(out) & ~settled.take(out)
+            if tight.any():
+                rg = np.where(tight, (_U(0) - lo) & _LOW32, rg)
+            at = out if at is None else at.take(out)
             low[at], rng[at] = lo << _S16, rg << _S16
-            code[at] = code[at] << _S16 | word[at_word[at]]
-            at_word[at] += 1
+            place = at_word.take(at)
+            code[at] = code.take(at) << _S16 | word.take(place)
+            at_word[at] = place + 1
         model.learn(x)
     return np.ascontiguousarray(out_tokens.T).reshape(-1)[:n].astype(np.int64)
 
