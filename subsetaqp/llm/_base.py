@@ -66,13 +66,6 @@ def filesystem(uri: str):
     return fs.FileSystem.from_uri(re.sub(r"^file:/+", "file:///", uri))
 
 
-def discard(spark: SparkSession, *paths: str) -> None:
-    jvm = spark._jvm
-    for p in paths:
-        at = jvm.org.apache.hadoop.fs.Path(p)
-        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
-
-
 #: Lower-cases A-Z; every other ASCII character that is no letter or digit becomes a space; bytes from 0x80 stay.
 ALNUM = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
 
