@@ -85,8 +85,24 @@ _SPACE = np.isin(np.arange(256), [32, *range(9, 14)])
 _POWER = np.ones(1, np.uint64)
 
 
+#: Bytes of text in one array pass, about; longer texts are cut at white space.
+LONG = 8 << 20
+_GAP = re.compile(rb"[ \t-\r]")
+
+
+def long_parts(text: bytes) -> Iterator[bytes]:
+    """The text in parts of about half of LONG, cut at white space only."""
+    at = 0
+    while len(text) - at > LONG // 2 and (m := _GAP.search(text, at + LONG // 2)):
+        yield text[at : m.start()]
+        at = m.start()
+    yield text[at:]
+
+
 def hashed_words(text: bytes) -> np.ndarray:
     """64-bit hashes of ``space_words(text)``, the same on every executor, without a Python object for each word."""
+    if len(text) > LONG and len(parts := list(long_parts(text))) > 1:
+        return np.concatenate([hashed_words(part) for part in parts])
     a = np.frombuffer(text.lower(), np.uint8)
     inside = ~_SPACE[a]
     mark = np.zeros(len(a) + 2, np.int8)

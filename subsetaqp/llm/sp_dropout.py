@@ -17,6 +17,7 @@ repeated rows agree; very long units are merged like others; columns that clash
 from __future__ import annotations
 
 import heapq
+import re
 from functools import lru_cache
 from itertools import chain
 
@@ -318,6 +319,11 @@ class Encoder:
 
     def encode(self, ids: list[int | None], texts: list[str]) -> list[np.ndarray]:
         """ids of each text; an empty text has none."""
+        if any(len(t) > 2 * PASS for t in texts):
+            cut = [_parts(t) for t in texts]
+            flat = self.encode([i for i, own in zip(ids, cut) for _ in own], [t for own in cut for t in own])
+            ends = np.cumsum([len(own) for own in cut])
+            return [np.concatenate(flat[e - len(own) : e]) for e, own in zip(ends.tolist(), cut)]
         out = [np.empty(0, np.int32)] * len(texts)
         own = np.array([variant_of(self.seed, i, self.variants) for i in ids], np.int64)
         held: list[int] = []
@@ -341,6 +347,18 @@ class Encoder:
         return joined(bpe.piece_bytes, bpe.piece_start[ids], bpe.piece_size[ids]).tobytes()[1:]
 
 
+def _parts(text: str) -> list[str]:
+    """A long text cut at blanks after a character, each left out as the one that goes before every part stands for it."""
+    out, at = [], 0
+    while len(text) - at > 2 * PASS and (m := _BLANK.search(text, at + PASS)):
+        out.append(text[at : m.start() + 1])
+        at = m.end()
+    return [*out, text[at:]]
+
+
+_BLANK = re.compile("[^ ] (?=.)", re.S)
+
+
 @lru_cache(maxsize=2)
 def shared_encoder(model_file: str, seed: int, rate: float, variants: int) -> Encoder:
     return Encoder(model_file, seed, rate, variants)
