@@ -215,6 +215,37 @@ class Memo(dict):
         return out
 
 
+def slices(batch, rows: int = 1000):
+    """A record batch in smaller ones, so that what is made of a batch stays small."""
+    for at in range(0, batch.num_rows, rows):
+        yield batch.slice(at, rows)
+
+
+def texts_of(batch):
+    """The text column, or the text in the column that holds whole rows."""
+    return batch["text"] if "text" in batch.schema.names else batch["_all"].field("text")
+
+
+def tidied(function):
+    """A mapInArrow function that gives freed memory back to the system when a task ends; workers live on."""
+
+    def run(batches):
+        yield from function(batches)
+        import ctypes
+        import gc
+
+        import pyarrow as pa
+
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # no glibc
+            pass
+
+    return run
+
+
 def binaries(column) -> Iterator[bytes | None]:
     """The UTF-8 bytes of an Arrow string column, whole, without decoding."""
     import pyarrow as pa

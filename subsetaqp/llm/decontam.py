@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._base import ALNUM, alnum_words, binaries
+from ._base import ALNUM, alnum_words, binaries, slices, texts_of, tidied
 
 WINDOW = 10
 #: Words of test items in one broadcast automaton (about 400 bytes a word); more items make more shards.
@@ -198,15 +198,15 @@ def scan(docs: DataFrame, benchmark: DataFrame, keep: list[str], with_text: bool
     """Columns ``keep`` of docs with n_words, n_hit, n_items, items_sha256, contaminated and, if asked, ``clean_text``."""
     sc = docs.sparkSession.sparkContext
     shards = [sc.broadcast(a) for a in automata(benchmark, window, shard_words)]
-    kept = list(dict.fromkeys([*keep, "text"]))
+    kept = keep if "_all" in keep else list(dict.fromkeys([*keep, "text"]))
     new = {"n_words": pa.int64(), "n_hit": pa.int64(), "n_items": pa.int64(), "items_sha256": pa.string(), "contaminated": pa.bool_()}
     new |= {"clean_text": pa.string()} if with_text else {}
     left = [c for c in keep if c not in new]
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             rows = {k: [] for k in new}
-            for text in binaries(batch["text"]):
+            for text in binaries(texts_of(batch)):
                 words = alnum_words(text or b"")
                 spans, names = [], set()
                 for shard in shards:
@@ -229,7 +229,7 @@ def scan(docs: DataFrame, benchmark: DataFrame, keep: list[str], with_text: bool
     schema = docs.select(*left).schema
     for k in new:
         schema = schema.add(k, types[k])
-    return docs.select(*kept).mapInArrow(run, schema)
+    return docs.select(*kept).mapInArrow(tidied(run), schema)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, max_coverage: float = 0.5, window: int = WINDOW) -> DataFrame:
@@ -238,7 +238,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, max_coverage: float = 0
     A document without words stays as it is.
     """
     columns = docs.columns
-    out = scan(docs.withColumn("_all", F.struct(*columns)).select("_all", "text"), benchmark, ["_all"], True, window)
+    out = scan(docs.select(F.struct(*columns).alias("_all")), benchmark, ["_all"], True, window)
     out = out.where(F.col("n_hit") <= max_coverage * F.greatest(F.col("n_words"), F.lit(1)))
     text = F.when(F.col("contaminated"), F.col("clean_text")).otherwise(F.col("_all.text")).alias("text")
     size = F.when(F.col("contaminated"), F.length("clean_text").cast(docs.schema["n_chars"].dataType if "n_chars" in columns else "long")).otherwise(F.col("_all.n_chars") if "n_chars" in columns else F.lit(None)).alias("n_chars")

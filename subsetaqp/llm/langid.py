@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ._base import tidied
+
 #: Documents of one language that the fit sees, about.
 PER_LANG = 1000
 #: Words longer than this are scored in parts.
@@ -187,4 +189,4 @@ def identify(docs: DataFrame, model: Model | None, keep: list[str]) -> DataFrame
             yield pa.RecordBatch.from_arrays([batch[c] for c in left] + [pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*left, "lang_pred", "score"])
 
     schema = docs.select(*left).schema.add("lang_pred", "string").add("score", "double")
-    return docs.select(*dict.fromkeys([*left, "text"])).mapInArrow(run, schema)
+    return docs.select(*dict.fromkeys([*left, "text"])).mapInArrow(tidied(run), schema)

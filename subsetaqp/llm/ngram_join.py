@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._base import binaries, hashed_words, written
+from ._base import binaries, hashed_words, slices, tidied, written
 from .components import components
 
 WORDS = 5
@@ -228,26 +228,26 @@ def _verified(pairs: DataFrame, docs: DataFrame) -> DataFrame:
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch["a"].filter(mask), batch["b"].filter(mask)], names=["a", "b"])
 
-    return both.mapInArrow(check, "a long, b long")
+    return both.mapInArrow(tidied(check), "a long, b long")
 
 
 def join(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of docs (doc_id, text)."""
     sc = docs.sparkSession.sparkContext
     docs = docs.select(F.col("doc_id").cast("long"), "text")
-    counted = written(docs.mapInArrow(_count, "doc_id long, n long, hi long, lo long, chunk int, counts binary"), "sets")
+    counted = written(docs.mapInArrow(tidied(_count), "doc_id long, n long, hi long, lo long, chunk int, counts binary"), "sets")
     table = sc.broadcast(_ranks(counted))
     sets = counted.where("chunk is null").select("doc_id", "n", "hi", "lo")
 
     def sign(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             sets = list(map(shingles, binaries(batch["text"])))
             sigs = [signatures(h, table.value).view(np.int64) for h in sets]
             ends = np.cumsum([0, *map(len, sigs)])
             lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([*sigs, np.empty(0, np.int64)])))
             yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(list(map(len, sets)), pa.int64()), pa.array(list(map(bitmap, sets)), pa.binary()), lists], names=["doc_id", "n", "bits", "sigs"])
 
-    signed = written(docs.where("doc_id is not null").mapInArrow(sign, "doc_id long, n long, bits binary, sigs array<long>"), "signatures")
+    signed = written(docs.where("doc_id is not null").mapInArrow(tidied(sign), "doc_id long, n long, bits binary, sigs array<long>"), "signatures")
     bits_of = signed.select("doc_id", "n", "bits")
     # equal sets first: one row a set, however many copies
     full = sets.where("n > 0 and doc_id is not null")
@@ -273,7 +273,7 @@ def join(docs: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(ids[hit], pa.int64()), pa.array(flat[hit], pa.int64())], names=["doc_id", "sig"])
 
     # by the smallest document of each of its groups, a document needs one row for all groups that share it
-    members = signed.select("doc_id", "sigs").mapInArrow(in_large, "doc_id long, sig long").join(large, "sig").select("doc_id", "lo").distinct()
+    members = signed.select("doc_id", "sigs").mapInArrow(tidied(in_large), "doc_id long, sig long").join(large, "sig").select("doc_id", "lo").distinct()
     members = written(members.join(copies, "doc_id", "left_anti"), "members")
     star = members.where("doc_id <> lo").select(F.col("doc_id").alias("a"), F.col("lo").alias("b"))
     pairs = _one_copy(pairs.union(star), copies)

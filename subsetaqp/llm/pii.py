@@ -24,6 +24,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ._base import slices, texts_of, tidied, written
+
 #: Letters that stand in for each other, by script, vowels first. Fixed values.
 ALPHABETS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "àáâäèéêëìíîïòóôöùúûü", "çñß", "аеиоуыэюя", "бвгджзклмнпрстфхцчшщ", "αεηιουω", "βγδζθκλμνξπρστφχψ")
 #: Titles that announce a name. Fixed values.
@@ -173,9 +175,9 @@ def scan(docs: DataFrame, key: str, keep: list[str]) -> DataFrame:
     kind = pa.list_(pa.struct([("kind", pa.string()), ("original_digest", pa.string()), ("surrogate", pa.string())]))
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             texts, entities = [], []
-            for text in batch["text"].to_pylist():
+            for text in texts_of(batch).to_pylist():
                 new, found = replace(text, secret) if text else (text, [])
                 texts.append(new)
                 entities.append([{"kind": k, "original_digest": hashlib.blake2b(o.encode(), key=secret, digest_size=12).hexdigest(), "surrogate": s} for k, o, s in found])
@@ -183,7 +185,7 @@ def scan(docs: DataFrame, key: str, keep: list[str]) -> DataFrame:
 
     entity = T.StructType([T.StructField(k, T.StringType()) for k in ("kind", "original_digest", "surrogate")])
     schema = docs.select(*left).schema.add("text", "string").add("n_entities", "integer").add("entities", T.ArrayType(entity))
-    return docs.select(*dict.fromkeys([*left, "text"])).mapInArrow(run, schema)
+    return docs.select(*left if "_all" in left else dict.fromkeys([*left, "text"])).mapInArrow(tidied(run), schema)
 
 
 def clashes(scanned: DataFrame) -> DataFrame:
@@ -194,10 +196,8 @@ def clashes(scanned: DataFrame) -> DataFrame:
 
 def pseudonymise(docs: DataFrame, key: str) -> DataFrame:
     """docs with surrogates in text (and n_chars to match); raises if two entities share a surrogate."""
-    from ._base import written
-
     columns = docs.columns
-    out = written(scan(docs.select(F.struct(*columns).alias("_all"), "text"), key, ["_all"]), "surrogates")
+    out = written(scan(docs.select(F.struct(*columns).alias("_all")), key, ["_all"]), "surrogates")
     if not clashes(out).isEmpty():
         raise ValueError("two entities share a surrogate")
 

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from ._base import UnitTable, joined
+from ._base import UnitTable, joined, tidied
 
 #: Probability of skipping a candidate merge, and the number of different cuts of a word in a corpus.
 RATE, VARIANTS = 0.1, 4
@@ -389,7 +389,7 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
                 yield pa.RecordBatch.from_arrays([batch[c].slice(at, 1024) for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
 
     schema = docs.select(*left).schema.add("token_ids", T.ArrayType(T.IntegerType())).add("n_tokens", "long").add("lossless", "boolean")
-    return docs.select(*dict.fromkeys([*left, "doc_id", "text"])).mapInArrow(run, schema)
+    return docs.select(*dict.fromkeys([*left, "doc_id", "text"])).mapInArrow(tidied(run), schema)
 
 
 def decode(encoded: DataFrame, model_file: str, keep: list[str]) -> DataFrame:

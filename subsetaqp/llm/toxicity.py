@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._base import Memo, alnum_words, binaries
+from ._base import Memo, alnum_words, binaries, slices, texts_of, tidied
 
 #: Labelled documents of one grade that the fit may see.
 PER_GRADE = 4000
@@ -129,7 +129,7 @@ def train(docs: DataFrame, labels: DataFrame, per_grade: int = PER_GRADE) -> Ord
     # at most per_grade rows a grade: a broadcast of bounded size
     sample = F.broadcast(sample.groupBy("_id").agg(F.max("_grade").alias("_grade")))
     found = docs.select(F.col("doc_id").cast("long"), "text").join(sample, F.col("doc_id") == F.col("_id")).select("doc_id", "text", "_grade")
-    rows = sorted(found.mapInArrow(run, "doc_id long, _grade int, x binary").toLocalIterator(), key=lambda r: (r.doc_id, r.x))
+    rows = sorted(found.mapInArrow(tidied(run), "doc_id long, _grade int, x binary").toLocalIterator(), key=lambda r: (r.doc_id, r.x))
     if not rows:
         return OrdinalModel({}, np.full(1, 30.0))
     return fit([np.frombuffer(r.x, "<i4").astype(np.int64) for r in rows], np.array([r._grade for r in rows]), counts)
@@ -145,9 +145,9 @@ def score(docs: DataFrame, model: OrdinalModel, keep: list[str]) -> DataFrame:
         model = shared.value
         weights = model.weights
         memo = Memo(lambda w: tuple(f for f in features(w) if f in weights))
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             x = []
-            for text in binaries(batch["text"]):
+            for text in binaries(texts_of(batch)):
                 found = set()
                 for ids in filter(None, map(memo.__getitem__, alnum_words(text or b""))):
                     found.update(ids)
@@ -159,11 +159,11 @@ def score(docs: DataFrame, model: OrdinalModel, keep: list[str]) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch[c] for c in left] + out, names=[*left, *new])
 
     schema = docs.select(*left).schema.add("severity", "double").add("grade", "integer").add("p_toxic", "double")
-    return docs.select(*dict.fromkeys([*left, "text"])).mapInArrow(run, schema)
+    return docs.select(*left if "_all" in left else dict.fromkeys([*left, "text"])).mapInArrow(tidied(run), schema)
 
 
 def reject(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
     """The rows of docs that are not judged toxic, with their columns."""
     columns = docs.columns
-    scored = score(docs.select(F.struct(*columns).alias("_all"), "text"), train(docs, labels), ["_all"])
+    scored = score(docs.select(F.struct(*columns).alias("_all")), train(docs, labels), ["_all"])
     return scored.where(F.col("p_toxic") < threshold).select(*[F.col("_all")[c].alias(c) for c in columns])
