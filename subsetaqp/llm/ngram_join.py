@@ -379,5 +379,6 @@ def _one_copy(pairs: DataFrame, copies: DataFrame) -> DataFrame:
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of docs whose doc_id is the smallest of its component; rows without an id stay."""
     found = written(join(docs), "components")
-    drop = found.where("doc_id <> component_id").select("doc_id").distinct()
+    drop = written(found.where("doc_id <> component_id").select("doc_id").distinct(), "copies")
+    drop = F.broadcast(drop) if drop.count() <= BROADCAST_IDS else drop
     return docs.join(drop, "doc_id", "left_anti").select(*docs.columns)
