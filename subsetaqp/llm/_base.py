@@ -204,7 +204,7 @@ def joined(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
 class Memo(dict):
     """A dict that computes what is missing; it starts anew beyond ``limit`` entries, so memory stays bounded."""
 
-    def __init__(self, make, limit: int = 150_000):
+    def __init__(self, make, limit: int = 100_000):
         super().__init__()
         self.make, self.limit = make, limit
 

@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from ._base import UnitTable, joined, tidied
+from ._base import UnitTable, joined, slices, tidied
 
 #: Probability of skipping a candidate merge, and the number of different cuts of a word in a corpus.
 RATE, VARIANTS = 0.1, 4
@@ -171,8 +171,8 @@ class DropoutBPE:
         out: list = [None] * len(units)
         short = [i for i, u in enumerate(units) if len(u) <= _SHORT]
         short.sort(key=lambda i: len(units[i]))
-        for k in range(0, len(short), 20_000):
-            some = short[k : k + 20_000]
+        for k in range(0, len(short), 8_000):
+            some = short[k : k + 8_000]
             for i, x in zip(some, self._block([units[i] for i in some], variant)):
                 out[i] = x
         for i, u in enumerate(units):
@@ -258,7 +258,7 @@ class DropoutBPE:
 
 _K1, _K2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
 #: Characters of one array pass.
-PASS = 1 << 20
+PASS = 1 << 18
 
 
 class Encoder:
@@ -272,7 +272,7 @@ class Encoder:
     def __init__(self, model_file: str, seed: int, rate: float, variants: int):
         self.bpe, self.seed, self.variants = DropoutBPE(model_file, seed, rate), seed, variants
         self._literal = [self.bpe.bytes[b] for b in BLANK.encode()]
-        self.table = UnitTable(900_000)
+        self.table = UnitTable(450_000)
 
     def _pass(self, texts: list[str], variants: np.ndarray) -> list[np.ndarray]:
         """ids of texts; a blank goes before each, as the library puts it."""
@@ -359,7 +359,7 @@ def _parts(text: str) -> list[str]:
 _BLANK = re.compile("[^ ] (?=.)", re.S)
 
 
-@lru_cache(maxsize=2)
+@lru_cache(maxsize=1)
 def shared_encoder(model_file: str, seed: int, rate: float, variants: int) -> Encoder:
     return Encoder(model_file, seed, rate, variants)
 
@@ -375,18 +375,17 @@ def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rat
 
     def run(batches):
         encoder = shared_encoder(model_file, seed, rate, variants)
-        for batch in batches:
-            ids_of, texts = batch["doc_id"].to_pylist(), batch["text"].to_pylist()
-            for at in range(0, len(texts), 1024):
-                some = texts[at : at + 1024]
-                lists = encoder.encode(ids_of[at : at + 1024], [t or "" for t in some])
+        for whole in batches:
+            for batch in slices(whole, 512):
+                some = batch["text"].to_pylist()
+                lists = encoder.encode(batch["doc_id"].to_pylist(), [t or "" for t in some])
                 lossless = [not t or encoder.decode(x) == t.encode() for x, t in zip(lists, some)]
                 ids = [None if t is None else x for x, t in zip(lists, some)]
                 size = np.array([0 if x is None else len(x) for x in ids])
                 flat = np.concatenate([*(x for x in ids if x is not None), np.empty(0, np.int32)]).astype(np.int32)
                 ends = pa.array(np.concatenate(([0], np.cumsum(size))).astype(np.int32))
                 lists = pa.ListArray.from_arrays(ends, pa.array(flat), mask=pa.array([x is None for x in ids]))
-                yield pa.RecordBatch.from_arrays([batch[c].slice(at, 1024) for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
+                yield pa.RecordBatch.from_arrays([batch[c] for c in left] + [lists, pa.array(size, pa.int64()), pa.array(lossless)], names=[*left, *new])
 
     schema = docs.select(*left).schema.add("token_ids", T.ArrayType(T.IntegerType())).add("n_tokens", "long").add("lossless", "boolean")
     return docs.select(*dict.fromkeys([*left, "doc_id", "text"])).mapInArrow(tidied(run), schema)
