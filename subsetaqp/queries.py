@@ -381,14 +381,28 @@ add_cases("w5_sum_modes", [Case(m, (("ship_mode", m),)) for m in ("AIR", "RAIL",
 add_cases("w5_avg_modes", [Case(m, (("ship_mode", m),), agg="AVG_KNOWN") for m in ("MAIL", "SHIP")])
 add_cases("w5_reviews", [Case(x, (("source", x),), "R3", measure="n_chars", percent=20, scale=1.0) for x in ("src0", "src3", "src7", "src11", "src19")])
 add_curve("w7_even_skew", [Case(f"{n}-{p}", MAIL, n, percent=p) for n in ("L1", "L3") for p in (5, 20, 40)])
-add_curve("w8_segment_size", [Case(f"{z}-{p}", MAIL, size=z, percent=p) for z in (100, 1000) for p in (10, 20)])
+#: Shares of Fig. 9 and 10, and the three sampling quantities of Fig. 15 and 16, each twice the one before.
+SHARES, QUANTITIES = (5, 10, 20, 40), (10, 20, 40)
+_layouts = (("L3", MAIL, {}), ("R3", FR4, {"measure": "n_chars", "scale": 1.0}))
+W8 = [Case(f"{n}-{z}-{p}", w, n, size=z, percent=p, **more) for n, w, more in _layouts for z in (100, 1000) for p in SHARES]
+add_curve("w8_segment_size", W8)
 _units = [Case(f"{z}", MAIL, size=z) for z in (100, 2000)]
 add("w9_unit", lambda s, d: _union([*[W.estimated(s, d, [c]) for c in _units], W.epb(s, d, Case("epb", MAIL, size=2000))]), " union all ".join([f"select * from ({W.estimated_sql([c])})" for c in _units] + [f"select * from ({W.epb_sql(Case('epb', MAIL, size=2000))})"]))
 add("w10_full_epb", lambda s, d: _union([W.estimated(s, d, [EPB]), W.epb(s, d, EPB_ALL, fpc=False)]), f"select * from ({W.estimated_sql([EPB])}) union all select * from ({W.epb_sql(EPB_ALL, fpc=False)})")
 _off = [(Case(f"q{k}", w), kind, cap) for k, w in enumerate((MAIL, Q2, Q3), 1) for kind, cap in (("uniform", 5000), ("stratified", 1000))]
 add("w12_offline", lambda s, d: _union([W.offline(s, d, *x) for x in _off]), " union all ".join(f"select * from ({W.offline_sql(*x)})" for x in _off))
-add_curve("w12_method", [Case(f"q{k}-{p}", w, percent=p, mapped=m) for k, w in enumerate((MAIL, Q2, Q3), 1) for p in (10, 40) for m in ((), ("ship_mode",)) if m or k > 1 or True][:8])
-add_curve("w13_reviews", [Case(f"q{k}", w, "R3", measure="n_chars", percent=40, scale=1.0, mapped=("lang",)) for k, w in enumerate((FR4, FR5, FR6), 4)])
+
+
+def _quantities(first: int, wheres: tuple, **more) -> list[Case]:
+    """Every conjunction at every quantity, with a map of its first column and of all; the first conjunction has one column."""
+    maps = lambda w: (("one", (w[0][0],)), ("all", ())) if len(w) > 1 else (("one", ()),)
+    return [Case(f"q{k}-{p}-{m}", w, percent=p, mapped=cols, **more) for k, w in enumerate(wheres, first) for p in QUANTITIES for m, cols in maps(w)]
+
+
+W12 = _quantities(1, (MAIL, Q2, Q3))
+W13 = _quantities(4, (FR4, FR5, FR6), layout="R3", measure="n_chars", scale=1.0)
+add_curve("w12_method", W12)
+add_curve("w13_reviews", W13)
 
 
 

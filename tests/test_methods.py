@@ -199,3 +199,13 @@ def test_metrics(spark):
     df = spark.createDataFrame([(110.0, 100.0, 5.0)], "e double, x double, b double")
     r = df.select(metrics.actual_error(F.col("e"), F.col("x")).alias("a"), metrics.relative_bound(F.col("b"), F.col("x")).alias("r"), metrics.covered(F.lit(95.0), F.lit(99.0), F.col("x")).alias("c")).first()
     assert (round(r.a, 9), r.r, r.c) == (0.1, 0.05, False)
+
+
+def test_curves_run_every_conjunction_share_and_map():
+    from subsetaqp import queries as library
+
+    for cases, first, layout in ((library.W12, 1, "L3"), (library.W13, 4, "R3")):
+        wanted = {(k, p, m) for k in (1, 2, 3) for p in (10, 20, 40) for m in ((1,) if k == 1 else (1, k))}
+        assert {(len(c.where), c.percent, len(c.weighted)) for c in cases} == wanted and len(cases) == len(wanted) == len({c.label for c in cases})
+        assert {c.layout for c in cases} == {layout} and {c.label[:2] for c in cases} == {f"q{k}" for k in range(first, first + 3)}
+    assert {(c.layout, c.size, c.percent) for c in library.W8} == {(n, z, p) for n in ("L3", "R3") for z in (100, 1000) for p in (5, 10, 20, 40)}
