@@ -106,21 +106,25 @@ class approx:  # noqa: N801
         return self._to_error(incl)
 
     def _to_error(self, incl: DataFrame) -> DataFrame:
-        """Pilot, then top-ups with fresh draws until the bound holds; more draws than segments mean an exact run."""
+        """Pilot, then top-ups with fresh draws until the bound holds; an exact run where more draws than segments are needed or the last top-up misses."""
         g, n = self.segments.count(), PILOT
         z = self._z(D.draw_many(incl, n, self.start))
-        for _ in range(TOP_UPS):
-            need = E.draws_for_error(z, "y" if self.agg != "COUNT" else "m", self.target, self.confidence)
-            if need <= n:
+        for more in range(TOP_UPS, -1, -1):
+            out = self._estimate(z)
+            r = out.first()
+            if r and r.estimate and r.bound is not None and r.bound <= self.target * abs(r.estimate):
+                return out
+            if not (r and more):
                 break
+            need = max(n + 1, E.draws_for_error(z, "y" if self.agg != "COUNT" else "m", self.target, self.confidence))
             if need > g:
-                return self._exact(g)
+                break
             z = z.unionByName(self._z(D.draw_many(incl, need - n, self.start, n)))
             n = need
-        return self._estimate(z)
+        return self._exact(g)
 
     def _exact(self, g: int) -> DataFrame:
         condition = reduce(lambda a, b: a & b, self.literals, F.lit(True))
-        value = {"SUM": lambda: F.sum(F.expr(self.measure)), "COUNT": lambda: F.count("*"), "AVG": lambda: F.avg(F.expr(self.measure))}[self.agg]()
+        value = {"SUM": lambda: F.coalesce(F.sum(F.expr(self.measure)), F.lit(0)), "COUNT": lambda: F.count("*"), "AVG": lambda: F.avg(F.expr(self.measure))}[self.agg]()
         out = self.rows.where(condition).agg(value.cast("double").alias("estimate"))
         return out.select(F.lit("q").alias("subset_id"), F.lit(g).cast("long").alias("draws"), "estimate", F.lit(0.0).alias("std_err"), F.lit(0.0).alias("bound"), F.col("estimate").alias("lower"), F.col("estimate").alias("upper"))

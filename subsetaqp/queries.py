@@ -354,10 +354,10 @@ for name, statistic in (("boot_ratio", "ratio"), ("boot_regression", "slope"), (
 
 
 def error_bound_run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A bound of 2 % at 99 %: pilot of 30 draws, then the draws that its spread asks for."""
+    """A bound of 1 % at 99 %: pilot of 30 draws, then the draws that its spread asks for."""
     from .plans.api import approx
 
-    return approx(X.layout(spark, sf_dir, "L3"), X.occurrence(spark, sf_dir, "L3"), X.segments(spark, sf_dir, "L3")).where(ship_mode="MAIL").sum("price_c").error(0.02).seed("7").run()
+    return approx(X.layout(spark, sf_dir, "L3"), X.occurrence(spark, sf_dir, "L3"), X.segments(spark, sf_dir, "L3")).where(ship_mode="MAIL").sum("price_c").error(0.01).seed("7").run()
 
 
 add("error_bound_run", error_bound_run)

@@ -209,3 +209,15 @@ def test_curves_run_every_conjunction_share_and_map():
         assert {(len(c.where), c.percent, len(c.weighted)) for c in cases} == wanted and len(cases) == len(wanted) == len({c.label for c in cases})
         assert {c.layout for c in cases} == {layout} and {c.label[:2] for c in cases} == {f"q{k}" for k in range(first, first + 3)}
     assert {(c.layout, c.size, c.percent) for c in library.W8} == {(n, z, p) for n in ("L3", "R3") for z in (100, 1000) for p in (5, 10, 20, 40)}
+
+
+def test_error_bound_holds_where_top_ups_meet_heavy_segments(spark, monkeypatch):
+    """Every top-up asks for too few draws; the answer keeps the bound all the same."""
+    from subsetaqp.operators import estimators
+
+    sf = "/root/testdata/sf0.01"
+    rows, occ, segs = X.layout(spark, sf, "L3"), X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")
+    monkeypatch.setattr(estimators, "draws_for_error", lambda z, *_: z.count() + 2)
+    exact = rows.where("ship_mode = 'MAIL'").agg(F.sum("price_c").cast("double").alias("y")).first().y
+    r = approx(rows, occ, segs).where(ship_mode="MAIL").sum("price_c").error(0.01).run().first()
+    assert r.bound <= 0.01 * r.estimate and r.lower <= exact <= r.upper
