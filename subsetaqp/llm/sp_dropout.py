@@ -2,15 +2,16 @@
 
 A text is cut into units between which no piece of the vocabulary reaches, such as a blank after a character. Each unit
 is merged by an agenda of candidate pairs, best score first and leftmost among equals, as
-SentencePiece BPE does; with dropout, a candidate is skipped when a keyed hash of the seed, the variant, the unit, the
-place and the piece falls below the rate. A document's variant is a keyed hash of the seed and its id, so the same word
-is cut differently in different documents, every run of a seed gives the same cuts, and a task can remember the cuts of
-(variant, unit). With rate 0 the ids are those of the sentencepiece library.
+SentencePiece BPE does; with dropout, each candidate taken from the agenda is skipped with the probability of the rate.
+Which ones are skipped is drawn for every occurrence: gaps between skips follow from a keyed hash of the seed, the
+document and the occurrence's place in it. So a word is cut anew wherever it stands, and every run of a seed gives the
+same cuts. Units are remembered by their first skips: ids and the number of candidates that lead to them hold for every
+occurrence whose next skip comes later. With rate 0 the ids are those of the sentencepiece library.
 
 Characters without a piece, and a literal blank sign (U+2581), are spelled in byte pieces, so decoding gives the
 text back exactly, byte for byte.
 
-Defined cases: a null or empty text has no ids and decodes to itself (null to null); null doc_ids use variant 0;
+Defined cases: a null or empty text has no ids and decodes to itself (null to null); a null doc_id draws by its text;
 repeated rows agree; very long units are merged like others; columns that clash with the result's are replaced.
 """
 
@@ -18,8 +19,9 @@ from __future__ import annotations
 
 import heapq
 import re
+from collections.abc import Iterator
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, count
 
 import numpy as np
 import pyarrow as pa
@@ -29,11 +31,10 @@ from pyspark.sql import types as T
 
 from ._base import UnitTable, joined, slices, tidied
 
-#: Probability of skipping a candidate merge, and the number of different cuts of a word in a corpus.
-RATE, VARIANTS = 0.1, 4
-#: Units up to this length take the list agenda; no rank reaches _NONE.
-_SHORT, _NONE, _LATE = 48, 1 << 60, 1 << 30
-_A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xBF58476D1CE4E5B9)
+#: Probability of skipping a candidate merge.
+RATE = 0.1
+#: Units up to this length are merged in arrays and remembered by up to KNOWN skips. They take fewer than _FAR candidates, so longer gaps are drawn in parts.
+_SHORT, _LATE, KNOWN, _FAR = 48, 1 << 30, 2, 160
 BLANK = "▁"
 
 
@@ -45,6 +46,8 @@ class DropoutBPE:
 
         sp = sentencepiece.SentencePieceProcessor(model_file=model_file)
         self.seed, self.limit = seed, int(rate * 2**32)
+        #: Of 2**32 hashes, those from chance[k - 1] to chance[k] mean a gap of k.
+        self.chance = np.array([int(2**32 * (1 - (1 - self.limit / 2**32) ** (k + 1))) for k in range(_FAR)], np.uint64)
         self.score: dict[str, float] = {}
         self.ids: dict[str, int] = {}
         self.bytes: list[int] = [0] * 256
@@ -74,16 +77,15 @@ class DropoutBPE:
         self.piece_start = np.cumsum(self.piece_size) - self.piece_size
         self.piece_bytes = np.frombuffer(b"".join(lead), np.uint8)
 
-    def pieces(self, unit: str, variant: int) -> list[int]:
-        """ids of one unit. Short units keep their agenda in a list beside the symbols, long ones in a heap."""
-        if len(unit) <= _SHORT:
-            return self._short(unit, variant)
+    def pieces(self, unit: str, key: int) -> list[int]:
+        """ids of one unit under the skips of ``key``."""
         symbols = list(unit)
         n = len(symbols)
         nxt, prev, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
         agenda: list[tuple[float, int, int, str]] = []
-        score, limit = self.score, self.limit
-        base = xxhash.xxh3_64_intdigest(f"{self.seed}:{variant}:{unit}") if limit else 0
+        score = self.score
+        skips = self.skips(key)
+        skip, taken = next(skips), -1
 
         def propose(i: int, j: int) -> None:
             both = symbols[i] + symbols[j]
@@ -96,7 +98,9 @@ class DropoutBPE:
             _, i, j, both = heapq.heappop(agenda)
             if not (alive[i] and alive[j]) or nxt[i] != j or symbols[i] + symbols[j] != both:
                 continue
-            if limit and self._skipped(base, i, both):
+            taken += 1
+            if taken == skip:
+                skip = next(skips)
                 continue
             symbols[i], alive[j], nxt[i] = both, False, nxt[j]
             if nxt[i] < n:
@@ -106,24 +110,24 @@ class DropoutBPE:
                 propose(prev[i], i)
         return self._spell([s for s, here in zip(symbols, alive) if here])
 
-    def _short(self, unit: str, variant: int) -> list[int]:
-        symbols, starts = list(unit), list(range(len(unit)))
-        rank, limit = self.rank.get, self.limit
-        base = xxhash.xxh3_64_intdigest(f"{self.seed}:{variant}:{unit}") if limit else 0
-        agenda = [rank(a + b, _NONE) for a, b in zip(symbols, symbols[1:])]
-        while agenda and (best := min(agenda)) != _NONE:
-            k = agenda.index(best)
-            both = symbols[k] + symbols[k + 1]
-            if limit and self._skipped(base, starts[k], both):
-                agenda[k] = _NONE
-                continue
-            symbols[k : k + 2] = [both]
-            del starts[k + 1], agenda[k]
-            if k:
-                agenda[k - 1] = rank(symbols[k - 1] + both, _NONE)
-            if k < len(agenda):
-                agenda[k] = rank(both + symbols[k + 1], _NONE)
-        return self._spell(symbols)
+    def gaps(self, keys: np.ndarray, number: int) -> np.ndarray:
+        """Candidates kept before the skip of this number, for each key; _FAR stands for at least so many."""
+        x = keys + np.uint64((number + 1) * int(_K1) % 2**64)
+        x = (x ^ x >> np.uint64(30)) * _K2
+        x = (x ^ x >> np.uint64(27)) * _K3
+        return np.searchsorted(self.chance, (x ^ x >> np.uint64(31)) >> np.uint64(32), "right")
+
+    def skips(self, key: int) -> Iterator[int]:
+        """Places of the skips of a key among the candidates; -1 where nothing is ever skipped."""
+        if not self.limit:
+            yield -1
+        at, keys = 0, np.array([key], np.uint64)
+        for number in count():
+            gap = int(self.gaps(keys, number)[0])
+            at += gap
+            if gap < _FAR:
+                yield at
+                at += 1
 
     @staticmethod
     def _low(c: str) -> int:
@@ -166,21 +170,20 @@ class DropoutBPE:
         out[(a < 0) | (b < 0)] = len(self.spelled)
         return out
 
-    def many(self, units: list[str], variant: int) -> list[tuple[int, ...]]:
-        """ids of many units at once, the same as ``pieces`` of each: every round takes one candidate of each agenda."""
+    def many(self, units: list[str], skips: np.ndarray) -> tuple[list[tuple[int, ...]], np.ndarray]:
+        """ids of units of at most _SHORT characters, and how many candidates each took, skipping those at the rising places of its row of ``skips``."""
         out: list = [None] * len(units)
-        short = [i for i, u in enumerate(units) if len(u) <= _SHORT]
-        short.sort(key=lambda i: len(units[i]))
+        taken = np.zeros(len(units), np.int64)
+        short = sorted(range(len(units)), key=lambda i: len(units[i]))
         for k in range(0, len(short), 8_000):
             some = short[k : k + 8_000]
-            for i, x in zip(some, self._block([units[i] for i in some], variant)):
+            ids, taken[some] = self._block([units[i] for i in some], skips[some])
+            for i, x in zip(some, ids):
                 out[i] = x
-        for i, u in enumerate(units):
-            if out[i] is None:
-                out[i] = tuple(self.pieces(u, variant))
-        return out
+        return out, taken
 
-    def _block(self, units: list[str], variant: int) -> list[tuple[int, ...]]:
+    def _block(self, units: list[str], skips: np.ndarray) -> tuple[list[tuple[int, ...]], np.ndarray]:
+        """Every round takes one candidate of each agenda."""
         n, wide = len(units), max(map(len, units))
         size = np.fromiter(map(len, units), np.int64, n)
         chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32)
@@ -197,7 +200,8 @@ class DropoutBPE:
         both = np.full((n, wide), len(self.spelled), np.int32)
         both[:, : wide - 1] = self._merged(sym[:, : wide - 1].reshape(-1), sym[:, 1:wide].reshape(-1)).reshape(n, -1)
         rank = self.rank_of[both]
-        seeds = np.fromiter((xxhash.xxh3_64_intdigest(f"{self.seed}:{variant}:{u}") for u in units), np.uint64, n) if self.limit else None
+        skips = np.concatenate((skips, np.full((n, 1), _FAR, skips.dtype)), axis=1)
+        used, taken = np.zeros(n, np.int64), np.zeros(n, np.int64)
         todo = np.flatnonzero(rank.min(axis=1) < _LATE) if wide > 1 else np.empty(0, np.int64)
         while len(todo):
             own = rank[todo]
@@ -208,12 +212,10 @@ class DropoutBPE:
                 break
             piece = both[todo, at]
             rank[todo, at] = _LATE
-            if self.limit:
-                h = seeds[todo] ^ (at.astype(np.uint64) * _A + piece.astype(np.uint64) * _B)
-                keep = (h * _C >> np.uint64(31) & np.uint64(0xFFFFFFFF)) >= np.uint64(self.limit)
-                u, i, piece = todo[keep], at[keep], piece[keep]
-            else:
-                u, i = todo, at
+            skipped = skips[todo, used[todo]] == taken[todo]
+            taken[todo] += 1
+            used[todo[skipped]] += 1
+            u, i, piece = todo[~skipped], at[~skipped], piece[~skipped]
             j = nxt[u, i].astype(np.int64)
             after = nxt[u, j]
             sym[u, i], alive[u, j] = piece, False
@@ -235,11 +237,7 @@ class DropoutBPE:
         for k in np.flatnonzero(strange).tolist():
             at = np.flatnonzero(alive[k]).tolist()
             out[k] = tuple(chain.from_iterable((s,) if s >= 0 else [self.bytes[b] for b in units[k][i].encode()] for i, s in zip(at, sym[k, at].tolist())))
-        return out
-
-    def _skipped(self, base: int, place: int, piece: str) -> bool:
-        """Whether the keyed hash drops this candidate merge."""
-        return ((base ^ (place * 0x9E3779B97F4A7C15 + self.ids[piece] * 0xD6E8FEB86659FD93)) * 0xBF58476D1CE4E5B9 >> 31 & 0xFFFFFFFF) < self.limit
+        return out, taken
 
     def _spell(self, symbols: list[str]) -> list[int]:
         out: list[int] = []
@@ -256,26 +254,28 @@ class DropoutBPE:
         return (out[1:] if out[:1] == b" " else out).decode()
 
 
-_K1, _K2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
+_K1, _K2, _K3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 #: Characters of one array pass.
 PASS = 1 << 18
 
 
 class Encoder:
-    """ids of texts under the variants of a seed, by array passes. What a worker has learned serves its later tasks.
+    """ids of texts under a seed, by array passes. What a worker has learned serves its later tasks.
 
     A text is cut wherever no piece of the vocabulary has the two characters in a row (so before every blank after a
-    character, and mostly between letters and marks); each different unit is merged once. A literal blank sign is a
-    unit of its own, spelled in bytes. Units are known by a 64-bit hash, their length and the variant.
+    character, and mostly between letters and marks). A literal blank sign is a unit of its own, spelled in bytes. The
+    table knows units with up to KNOWN first skips by a 64-bit hash and their length, and holds the number of
+    candidates before the ids; an occurrence goes from one to the next while its own next skip is among those
+    candidates. Occurrences with more skips, and long units, are merged on their own.
     """
 
-    def __init__(self, model_file: str, seed: int, rate: float, variants: int):
-        self.bpe, self.seed, self.variants = DropoutBPE(model_file, seed, rate), seed, variants
+    def __init__(self, model_file: str, seed: int, rate: float):
+        self.bpe, self.seed = DropoutBPE(model_file, seed, rate), seed
         self._literal = [self.bpe.bytes[b] for b in BLANK.encode()]
         self.table = UnitTable(450_000)
 
-    def _pass(self, texts: list[str], variants: np.ndarray) -> list[np.ndarray]:
-        """ids of texts; a blank goes before each, as the library puts it."""
+    def _pass(self, texts: list[str], bases: np.ndarray) -> list[np.ndarray]:
+        """ids of texts; a blank goes before each, as the library puts it. ``bases`` are keyed hashes of the documents, moved on by a part's place."""
         c = np.frombuffer("".join([" " + t for t in texts]).encode("utf-32-le"), np.uint32)
         edge = np.cumsum([len(t) + 1 for t in texts])
         sign = c == ord(BLANK)
@@ -295,37 +295,97 @@ class Encoder:
         mixed = (c.astype(np.uint64) + np.uint64(1)) * _K1
         mixed = (mixed ^ mixed >> np.uint64(29)) * (place * _K2 | np.uint64(1))
         keys = np.add.reduceat(mixed ^ mixed >> np.uint64(31), start)
-        keys = (keys + size.astype(np.uint64) * _K1) ^ variants[owner].astype(np.uint64) * _K2
+        keys = keys + size.astype(np.uint64) * _K1
+        whole = c.tobytes()
+        unit = lambda k: whole[4 * start[k] : 4 * (start[k] + size[k])].decode("utf-32-le").replace(" ", BLANK)
+        own = bases[owner] + (start - (edge - np.diff(edge, prepend=0))[owner]).astype(np.uint64) * _K3
+        own = (own ^ own >> np.uint64(32)) * _K2
+        bpe, table = self.bpe, self.table
+        table.trim()
+        code = np.full(len(start), -1, np.int64)
+        going = np.arange(len(start)) if not bpe.limit else np.flatnonzero(size <= _SHORT)
+        alone = np.empty(0, np.int64)
+        skips = np.empty((len(start), 0), np.int16)
+        for depth in range(KNOWN + 1):
+            now, held = self._known(keys[going], going, skips, unit, sign[start])
+            code[going] = now
+            if not bpe.limit:
+                break
+            at = bpe.gaps(own[going], depth) + (skips[going, -1].astype(np.int64) + 1 if depth else 0)
+            more = at < held
+            going, at = going[more], at[more]
+            if depth == KNOWN:
+                alone = going
+                break
+            skips = np.concatenate((skips, np.full((len(start), 1), _FAR, np.int16)), axis=1)
+            skips[going, depth] = at
+            keys[going] = (keys[going] ^ (at.astype(np.uint64) + np.uint64(1)) * _K3) * _K1 + np.uint64(depth + 1)
+        long = np.flatnonzero(size > _SHORT) if bpe.limit else np.empty(0, np.int64)
+        code[alone] = -1
+        rest: list = self._own([unit(k) for k in alone.tolist()], own[alone])
+        rest += [bpe.pieces(unit(k), int(own[k])) for k in long.tolist()]
+        lone = np.concatenate((alone, long))
+        order = np.argsort(lone)
+        n = np.zeros(len(start), np.int64)
+        known = code >= 0
+        at = code[known]
+        table.seen += np.bincount(at, minlength=len(table.seen))
+        n[known] = table.sizes[at] - 1
+        n[lone] = np.fromiter(map(len, rest), np.int64, len(rest))
+        out = np.empty(int(n.sum()), np.int32)
+        mine = np.repeat(known, n)
+        out[mine] = joined(table.flat, table.starts[at] + 1, n[known])
+        out[~mine] = np.fromiter(chain.from_iterable(rest[k] for k in order.tolist()), np.int32)
+        upto = np.concatenate(([0], np.cumsum(n)))[np.searchsorted(start, edge)]
+        return np.split(out, upto[:-1])
+
+    def _known(self, keys: np.ndarray, which: np.ndarray, skips: np.ndarray, unit, sign: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Numbers in the table of units under their first skips, and how many candidates each takes; new ones are merged."""
         code = self.table.find(keys)
         new = np.flatnonzero(code < 0)
         if len(new):
-            if self.table.trim():
-                new = np.flatnonzero(self.table.find(keys) < 0)
             fresh, at = np.unique(keys[new], return_index=True)
-            at = new[at]
-            whole = c.tobytes()
-            units = [whole[4 * i : 4 * (i + n)].decode("utf-32-le") for i, n in zip(start[at].tolist(), size[at].tolist())]
-            ids: list = [None] * len(units)
-            by = variants[owner[at]]
-            for v in range(self.variants):
-                own = [k for k in np.flatnonzero(by == v).tolist() if units[k] != BLANK]
-                for k, x in zip(own, self.bpe.many([units[k].replace(" ", BLANK) for k in own], v)):
-                    ids[k] = x
-            self.table.add(fresh, [self._literal if x is None else x for x in ids])
+            at = which[new[at]]
+            ids: list = [None] * len(at)
+            plain = ~sign[at]
+            short = [k for k, i in enumerate(at.tolist()) if plain[k]]
+            units = [unit(i) for i in at[plain].tolist()]
+            size = np.fromiter(map(len, units), np.int64, len(units))
+            few = np.flatnonzero(size <= _SHORT).tolist()
+            made, taken = self.bpe.many([units[k] for k in few], skips[at[plain][few]])
+            for k, x, n in zip(few, made, taken.tolist()):
+                ids[short[k]] = (n, *x)
+            for k in np.flatnonzero(size > _SHORT).tolist():
+                ids[short[k]] = (0, *self.bpe.pieces(units[k], 0))
+            self.table.add(fresh, [(0, *self._literal) if x is None else x for x in ids])
             code = self.table.find(keys)
-        out, n = self.table.gather(code)
-        upto = np.concatenate(([0], np.cumsum(n)))[np.searchsorted(start, edge)]
-        return np.split(out, upto[:-1])
+        return code, self.table.flat[self.table.starts[code]]
+
+    def _own(self, units: list[str], keys: np.ndarray) -> list[tuple[int, ...]]:
+        """ids of short units, each under all skips of its key."""
+        if not units:
+            return []
+        most = 3 * max(map(len, units))
+        rows, at = [], np.zeros(len(units), np.int64)
+        while int(at.min()) < most:
+            at = at + self.bpe.gaps(keys, len(rows))
+            rows.append(np.minimum(at, _FAR).astype(np.int16))
+            at = at + 1
+        return self.bpe.many(units, np.stack(rows, axis=1))[0]
 
     def encode(self, ids: list[int | None], texts: list[str]) -> list[np.ndarray]:
         """ids of each text; an empty text has none."""
-        if any(len(t) > 2 * PASS for t in texts):
+        bases = [xxhash.xxh3_64_intdigest(f"{self.seed}:{i}" if i is not None else f"{self.seed}::{t}") for i, t in zip(ids, texts)]
+        return self._passes(np.array(bases, np.uint64), texts)
+
+    def _passes(self, own: np.ndarray, texts: list[str], parts: bool = False) -> list[np.ndarray]:
+        if not parts and any(len(t) > 2 * PASS for t in texts):
             cut = [_parts(t) for t in texts]
-            flat = self.encode([i for i, own in zip(ids, cut) for _ in own], [t for own in cut for t in own])
-            ends = np.cumsum([len(own) for own in cut])
-            return [np.concatenate(flat[e - len(own) : e]) for e, own in zip(ends.tolist(), cut)]
+            moved = [i + np.array([at for at, _ in x], np.uint64) * _K3 for i, x in zip(own, cut)]
+            flat = self._passes(np.concatenate(moved), [t for x in cut for _, t in x], True)
+            ends = np.cumsum(list(map(len, cut)))
+            return [np.concatenate(flat[e - len(x) : e]) for e, x in zip(ends.tolist(), cut)]
         out = [np.empty(0, np.int32)] * len(texts)
-        own = np.array([variant_of(self.seed, i, self.variants) for i in ids], np.int64)
         held: list[int] = []
         size = 0
         for k, t in enumerate(texts):
@@ -336,9 +396,6 @@ class Encoder:
                 for j, x in zip(held, self._pass([texts[j] for j in held], own[held])):
                     out[j] = x
                 held, size = [], 0
-        if held:
-            for j, x in zip(held, self._pass([texts[j] for j in held], own[held])):
-                out[j] = x
         return out
 
     def decode(self, ids: np.ndarray) -> bytes:
@@ -347,34 +404,30 @@ class Encoder:
         return joined(bpe.piece_bytes, bpe.piece_start[ids], bpe.piece_size[ids]).tobytes()[1:]
 
 
-def _parts(text: str) -> list[str]:
-    """A long text cut at blanks after a character, each left out as the one that goes before every part stands for it."""
+def _parts(text: str) -> list[tuple[int, str]]:
+    """(place, text) of a long text cut at blanks after a character, each left out as the one that goes before every part stands for it."""
     out, at = [], 0
     while len(text) - at > 2 * PASS and (m := _BLANK.search(text, at + PASS)):
-        out.append(text[at : m.start() + 1])
+        out.append((at, text[at : m.start() + 1]))
         at = m.end()
-    return [*out, text[at:]]
+    return [*out, (at, text[at:])]
 
 
 _BLANK = re.compile("[^ ] (?=.)", re.S)
 
 
 @lru_cache(maxsize=1)
-def shared_encoder(model_file: str, seed: int, rate: float, variants: int) -> Encoder:
-    return Encoder(model_file, seed, rate, variants)
-
-
-def variant_of(seed: int, doc_id: int | None, variants: int = VARIANTS) -> int:
-    return 0 if doc_id is None else xxhash.xxh3_64_intdigest(f"{seed}:{doc_id}") % variants
+def shared_encoder(model_file: str, seed: int, rate: float) -> Encoder:
+    return Encoder(model_file, seed, rate)
 
 
-def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rate: float = RATE, variants: int = VARIANTS) -> DataFrame:
+def encode(docs: DataFrame, model_file: str, keep: list[str], seed: int = 0, rate: float = RATE) -> DataFrame:
     """Columns ``keep`` of docs (doc_id, text) with token_ids, n_tokens and lossless (decoding gives the text back)."""
     new = {"token_ids": pa.list_(pa.int32()), "n_tokens": pa.int64(), "lossless": pa.bool_()}
     left = [c for c in keep if c not in new]
 
     def run(batches):
-        encoder = shared_encoder(model_file, seed, rate, variants)
+        encoder = shared_encoder(model_file, seed, rate)
         for whole in batches:
             for batch in slices(whole, 512):
                 some = batch["text"].to_pylist()
