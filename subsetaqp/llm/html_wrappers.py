@@ -3,15 +3,17 @@
 A page is a stream of tags and texts, read as a tree with the usual implied end tags. Its wrapper is that tree with
 neighbouring repeats folded into repeated groups. Two wrappers of a host are aligned child by child: what both have is
 merged, what one lacks becomes optional, differing texts become a slot, and one text on all pages stays a constant of
-the template. Tasks merge their pages' wrappers host by host before any shuffle; the partial wrappers of a host meet in
-two steps, so a host with a third of all pages has no large group. A wrapper's size follows the template, not the pages.
+the template where most of the host's different pages have it. Tasks merge their pages' wrappers host by host before any
+shuffle; the partial wrappers of a host meet in two steps, so a host with a third of all pages has no large group. A
+wrapper's size follows the template, not the pages.
 
-From a host's wrapper come the region that holds the article and the constant texts of the template; every whole page
-is then cut to its article, without navigation, headers, footers, asides, forms, adverts, notices, comments and code.
+From a host's wrapper come the region that holds the article and the constant texts of the template. Every whole page is then cut to its article, without constants and
+without navigation, headers, footers, asides, forms, adverts, notices, comments and code.
 
 Defined cases: a null or empty html gives an empty text; a null url belongs to a host of its own, the empty name; a
 cut-off page ends all open elements and loses a tag that was cut; a page without an article region gives its body
-without what is left out and without constants; repeated rows agree; extra columns do not matter.
+without what is left out and without constants; constants stay where a page has nothing else; copies count as one page;
+repeated rows agree; extra columns do not matter.
 """
 
 from __future__ import annotations
@@ -19,13 +21,16 @@ from __future__ import annotations
 import html as entities
 import json
 import re
+from operator import add
 
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Pages of a host that must share a text before it counts as the template's, and bytes of host decisions to broadcast.
+from ._base import written
+
+#: Different pages of a host that must share a text, besides being most of its pages, before it counts as the template's, and bytes of host decisions to broadcast.
 SUPPORT, BROADCAST_BYTES = 3, 32 << 20
 #: Element names by role in HTML. Fixed values.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -118,33 +123,35 @@ def clean(text: str) -> str:
 
 
 # ---------------------------------------------------------------- wrappers
-# A wrapper element is [signature, optional, repeated, pages, children]; a text is [None, optional, constant or 0, pages].
+# A wrapper element is [signature, optional, repeated, pages, children]; a text is [None, optional, constant or 0, pages,
+# marks of the texts that all these pages have here], more than one of them where elements of a page are folded.
 
 
 def _mark(text: str) -> int:
     return xxhash.xxh3_64_intdigest(text) >> 1 or 1
 
 
-def template(node: Node) -> list:
-    """The wrapper of one page below ``node``."""
+def template(node: Node, pages: float = 1) -> list:
+    """The wrapper of one page below ``node``; a page with copies counts as a part of a page."""
     children: list = []
     for x in node.children:
         if isinstance(x, Node):
             if x.tag not in ("script", "style", "br", "meta", "link"):
-                children.append(template(x))
+                children.append(template(x, pages))
         elif words := clean(x):
-            children.append([None, 0, _mark(words), 1])
-    return [node.sig, 0, 0, 1, fold(children)]
+            children.append([None, 0, _mark(words), pages, [_mark(words)]])
+    return [node.sig, 0, 0, pages, fold(children)]
 
 
 def fold(children: list) -> list:
-    """Neighbours with one signature become a repeated element, neighbouring equal sequences a repeated group."""
+    """Neighbours with one signature become a repeated element, neighbouring equal sequences a repeated group; all are of one page."""
     out: list = []
     for x in children:
         if out and x[0] is not None and out[-1][0] == x[0]:
-            out[-1] = merge(out[-1], x)
-            out[-1][2], out[-1][3] = 1, max(out[-1][3], x[3])
+            out[-1] = merge(out[-1], x, max)
+            out[-1][2] = 1
         elif out and x[0] is None and out[-1][0] is None:
+            out[-1] = merge(out[-1], x, max)
             out[-1][2] = 0
         else:
             out.append(x)
@@ -153,7 +160,7 @@ def fold(children: list) -> list:
         while i + 2 * width <= len(out):
             a, b = out[i : i + width], out[i + width : i + 2 * width]
             if all(x[0] == y[0] for x, y in zip(a, b)) and any(x[0] for x in a):
-                own = [merge(x, y) for x, y in zip(a, b)]
+                own = [merge(x, y, max) for x, y in zip(a, b)]
                 for x in own:
                     x[2] = 1 if x[0] is not None else 0
                 out[i : i + 2 * width] = own
@@ -162,17 +169,18 @@ def fold(children: list) -> list:
     return out
 
 
-def merge(a: list, b: list) -> list:
-    """The least general wrapper of both; they have one signature."""
-    pages = a[3] + b[3]
+def merge(a: list, b: list, count=add) -> list:
+    """The least general wrapper of both; they have one signature. Pages are added up, or are the same with ``max``."""
+    pages = count(a[3], b[3])
     if a[0] is None:
-        return [None, a[1] | b[1], a[2] if a[2] == b[2] else 0, pages]
-    return [a[0], a[1] | b[1], a[2] | b[2], pages, _aligned(a[4], b[4])]
+        both = set(a[4]).union(b[4]) if count is max else set(a[4]).intersection(b[4])
+        return [None, a[1] | b[1], a[2] if a[2] == b[2] else 0, pages, sorted(both)]
+    return [a[0], a[1] | b[1], a[2] | b[2], pages, _aligned(a[4], b[4], count)]
 
 
-def _aligned(a: list, b: list) -> list:
+def _aligned(a: list, b: list, count) -> list:
     if [x[0] for x in a] == [x[0] for x in b]:
-        return [merge(x, y) for x, y in zip(a, b)]
+        return [merge(x, y, count) for x, y in zip(a, b)]
     n, m = len(a), len(b)
     best = [[0] * (m + 1) for _ in range(n + 1)]
     for i in range(n - 1, -1, -1):
@@ -181,7 +189,7 @@ def _aligned(a: list, b: list) -> list:
     out, i, j = [], 0, 0
     while i < n or j < m:
         if i < n and j < m and a[i][0] == b[j][0]:
-            out.append(merge(a[i], b[j]))
+            out.append(merge(a[i], b[j], count))
             i, j = i + 1, j + 1
         elif j == m or i < n and best[i + 1][j] >= best[i][j + 1]:
             out.append([a[i][0], 1, *a[i][2:]])
@@ -201,24 +209,27 @@ def expression(wrapper: list) -> str:
     return f"({body})+" if wrapper[0] is not None and wrapper[2] else f"({body})?" if wrapper[1] else body
 
 
-def decisions(wrapper: list) -> tuple[bool, list[int]]:
-    """Whether the host's template has an article region, and the constant texts of the template outside it."""
-    constants: list[int] = []
+def decisions(wrapper: list) -> tuple[bool, list[int], list[int]]:
+    """Whether the host's template has an article region, and the constant texts of the template outside and inside it."""
+    constants: tuple[set, set] = set(), set()
     region = False
+    # copies count as parts of a page, so sums may be off by a little
+    enough = max(SUPPORT - 1e-6, wrapper[3] / 2 + 1e-6)
 
-    def walk(w: list) -> None:
+    def walk(w: list, inside: bool) -> None:
         nonlocal region
         if w[0] is None:
-            if w[2] and w[3] >= SUPPORT:
-                constants.append(w[2])
-        elif w[0].split(".")[0] in MAIN:
+            if w[3] >= enough:
+                constants[inside].update(w[4])
+            return
+        if w[0].split(".")[0] in MAIN:
             region = True
-        else:
-            for x in w[4]:
-                walk(x)
+            return
+        for x in w[4]:
+            walk(x, inside)
 
-    walk(wrapper)
-    return region, sorted(constants)
+    walk(wrapper, False)
+    return region, sorted(constants[0]), sorted(constants[1])
 
 
 # ---------------------------------------------------------------- extraction
@@ -232,7 +243,7 @@ def blocks(node: Node, constants: frozenset | set = frozenset(), headings_only:
     def flush() -> None:
         if now:
             words = clean("".join(now))
-            if words and not (constants and _mark(words) in constants):
+            if words and not (constants and all(_mark(t) in constants for t in map(clean, now) if t)):
                 out.append(words)
             now.clear()
 
@@ -282,15 +293,16 @@ def regions(node: Node) -> list[Node]:
     return out
 
 
-def extract(page: str, region: bool = True, constants: frozenset = frozenset()) -> str:
+def extract(page: str, region: bool = True, constants: frozenset = frozenset(), inside: frozenset = frozenset()) -> str:
+    """The article of a page without the host's constants; where nothing else is there, they stay."""
     if not page:
         return ""
     root = parse(page)
     if found := regions(root) if region else []:
-        texts = [t for r in found for t in blocks(r)]
+        texts = [t for r in found for t in blocks(r, inside)] or [t for r in found for t in blocks(r)]
         if texts:
             return "\n\n".join(texts)
-    return "\n\n".join(blocks(root, constants))
+    return "\n\n".join(blocks(root, constants) or blocks(root))
 
 
 def _host(url):
@@ -298,14 +310,19 @@ def _host(url):
 
 
 def wrappers(pages: DataFrame) -> DataFrame:
-    """(host, wrapper) with one wrapper (JSON) for every host of pages (url, html)."""
+    """(host, wrapper) with one wrapper (JSON) for every host of pages (url, html); copies on a host count as one page in all."""
+    pages = pages.select(_host(F.col("url")).alias("host"), "html").withColumn("content", F.xxhash64("host", F.regexp_replace("html", r"<[^>]*>", " ")))
+    copies = written(pages.where("html <> ''").groupBy("content").agg(F.count("*").alias("copies")).where("copies > 1"), "copies")
+    if copies.count() * 16 <= BROADCAST_BYTES:
+        copies = F.broadcast(copies)
+    pages = pages.join(copies, "content", "left").select("host", "html", F.coalesce("copies", F.lit(1)).alias("copies"))
 
     def partial(batches):
         held: dict[str, list] = {}
         for batch in batches:
-            for host, page in zip(batch["host"].to_pylist(), batch["html"].to_pylist()):
+            for host, page, same in zip(batch["host"].to_pylist(), batch["html"].to_pylist(), batch["copies"].to_pylist()):
                 if page:
-                    own = template(parse(page))
+                    own = template(parse(page), 1 / same if same > 1 else 1)
                     held[host] = merge(held[host], own) if host in held else own
             if len(held) > 20_000:
                 yield rows(held)
@@ -321,20 +338,18 @@ def wrappers(pages: DataFrame) -> DataFrame:
             total = merge(total, json.loads(w)) if total else json.loads(w)
         return pdf.iloc[:1].assign(wrapper=json.dumps(total))
 
-    some = pages.select(_host(F.col("url")).alias("host"), "html").mapInArrow(partial, "host string, wrapper string").withColumn("part", F.abs(F.hash("wrapper") % 61))
+    some = pages.mapInArrow(partial, "host string, wrapper string").withColumn("part", F.abs(F.hash("wrapper") % 61))
     schema = some.schema
     return some.groupBy("host", "part").applyInPandas(met, schema).groupBy("host").applyInPandas(met, schema).select("host", "wrapper")
 
 
 def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
     """Columns ``keep`` of pages (url, html) with text and n_chars."""
-    from ._base import written
-
     spark = pages.sparkSession
-    decide = F.udf(lambda w: (lambda d: (d[0], d[1]))(decisions(json.loads(w))), "region boolean, constants array<long>")
-    hosts = written(wrappers(pages).select("host", decide("wrapper").alias("d")).select("host", "d.region", "d.constants"), "wrappers")
+    decide = F.udf(lambda w: decisions(json.loads(w)), "region boolean, constants array<long>, inside array<long>")
+    hosts = written(wrappers(pages).select("host", decide("wrapper").alias("d")).select("host", "d.region", "d.constants", "d.inside"), "wrappers")
     left = [c for c in keep if c not in ("text", "n_chars")]
-    size = hosts.agg(F.sum(F.length("host") + 8 * F.size("constants") + 16)).first()[0] or 0
+    size = hosts.agg(F.sum(F.length("host") + 8 * F.size("constants") + 8 * F.size("inside") + 16)).first()[0] or 0
     schema = pages.select(*left).schema.add("text", "string").add("n_chars", "long")
     rows = pages.select(*[F.col(c).alias(f"_{i}") for i, c in enumerate(left)], _host(F.col("url")).alias("host"), "html")
 
@@ -343,18 +358,18 @@ def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
         return pa.RecordBatch.from_arrays([batch[f"_{i}"] for i in range(len(left))] + [pa.array(texts, pa.string()), pa.array(list(map(len, texts)), pa.int64())], names=[*left, "text", "n_chars"])
 
     if size <= BROADCAST_BYTES:
-        shared = spark.sparkContext.broadcast({r.host: (r.region, frozenset(r.constants)) for r in hosts.toLocalIterator()})
+        shared = spark.sparkContext.broadcast({r.host: (r.region, frozenset(r.constants), frozenset(r.inside)) for r in hosts.toLocalIterator()})
 
         def run(batches):
             for batch in batches:
-                yield cut(batch, lambda i, host: shared.value.get(host, (True, frozenset())))
+                yield cut(batch, lambda i, host: shared.value.get(host, (True,)))
 
         return rows.mapInArrow(run, schema)
 
     def run_joined(batches):
         for batch in batches:
-            region, constants = batch["region"].to_pylist(), batch["constants"].to_pylist()
-            yield cut(batch, lambda i, host: (region[i] is not False, frozenset(constants[i] or ())))  # noqa: B023
+            region, constants, inside = (batch[c].to_pylist() for c in ("region", "constants", "inside"))
+            yield cut(batch, lambda i, host: (region[i] is not False, frozenset(constants[i] or ()), frozenset(inside[i] or ())))  # noqa: B023
 
     salts = 64
     dealt = rows.withColumn("salt", F.pmod(F.xxhash64("html"), F.lit(salts)))

@@ -175,6 +175,25 @@ def test_wrapper_alignment():
     assert html_wrappers.expression(html_wrappers.merge(a, b)[4][0]).replace(" ", "") == "<div>(<p>#text</>)+(<em>'%x'</>)?<h2>#text</></>" % html_wrappers._mark("n")
 
 
+def test_html_constants_need_most_of_the_different_pages(spark):
+    """Copies are one page, a text of few pages stays, and no page is emptied."""
+    same = "<body><div><p>A whole page</p></div></body>"
+    page = "<body><div>Template</div><div><p>Body {0}</p>{1}</div></body>"
+    quote = "<blockquote>Quoted</blockquote>"
+    rows = [(i, "http://copies.example.com", same) for i in range(6)]
+    rows += [(10 + i, "http://large.example.com", page.format(i, quote if i < 4 else "")) for i in range(12)]
+    rows += [(30 + i, "http://large.example.com", page.format(0, quote)) for i in range(30)]
+    rows += [(70 + i, "http://attributes.example.com", f"<body><p id='{i}'>One text<!-- {i} > --></p></body>") for i in range(4)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for limit in (32 << 20, -1):
+        html_wrappers.BROADCAST_BYTES = limit
+        by = {r.page_id: r.text for r in html_wrappers.main_text(df, ["page_id"]).collect()}
+        html_wrappers.BROADCAST_BYTES = 32 << 20
+        assert {by[i] for i in range(6)} == {"A whole page"} and {by[70 + i] for i in range(4)} == {"One text"}
+        assert [by[10 + i] for i in range(12)] == [f"Body {i}" + "\n\nQuoted" * (i < 4) for i in range(12)]
+        assert by[30] == "Body 0\n\nQuoted"
+
+
 def test_warc(spark):
     big = "x" * 1200
     rows = [(1, "http://a/1", big), (2, "http://a/2", "é" * 600), (3, "http://a/3", big), (7, None, big), (4, "u", "small"), (5, "u", "small"), (6, "http://a/6", None), (8, "", ""), (None, "n", big), (7, None, big)]
