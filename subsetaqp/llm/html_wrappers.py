@@ -7,7 +7,8 @@ the template where most of the host's different pages have it. Tasks merge their
 shuffle; the partial wrappers of a host meet in two steps, so a host with a third of all pages has no large group. A
 wrapper's size follows the template, not the pages.
 
-From a host's wrapper come the region that holds the article and the constant texts of the template. Every whole page is then cut to its article, without constants and
+From a host's wrapper come the region that holds the article (article, main, role=main or itemprop=articleBody) and the
+constant texts of the template outside and inside it. Every whole page is then cut to its article, without constants and
 without navigation, headers, footers, asides, forms, adverts, notices, comments and code.
 
 Defined cases: a null or empty html gives an empty text; a null url belongs to a host of its own, the empty name; a
@@ -65,7 +66,7 @@ class Node:
                 elif name.lower() != "itemprop":
                     words += _WORD.findall(value)
         self.tag = tag
-        self.sig = tag + ("." + ".".join(words[:6]) if words else "")
+        self.sig = tag + "@" * (self.main and tag not in MAIN) + ("." + ".".join(words[:6]) if words else "")
         self.out = tag in LEFT_OUT or not _MARKS.isdisjoint(words) and tag not in ("html", "body", "article", "main")
         self.children: list = []
 
@@ -222,9 +223,8 @@ def decisions(wrapper: list) -> tuple[bool, list[int], list[int]]:
             if w[3] >= enough:
                 constants[inside].update(w[4])
             return
-        if w[0].split(".")[0] in MAIN:
-            region = True
-            return
+        if (tag := w[0].split(".")[0]) in MAIN or tag.endswith("@"):
+            region = inside = True
         for x in w[4]:
             walk(x, inside)
 

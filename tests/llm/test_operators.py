@@ -194,6 +194,15 @@ def test_html_constants_need_most_of_the_different_pages(spark):
         assert by[30] == "Body 0\n\nQuoted"
 
 
+@pytest.mark.parametrize("tag", ["article", "div role=main", "div itemprop=articleBody"])
+def test_html_wrapper_cuts_inside_the_region(spark, tag):
+    """Template lines of the article go, what differs stays, and a region may be marked by role or itemprop."""
+    page = "<body><div>Lead {0}</div><%s><p>Body {0}</p><p>Tell <b>your friends</b></p><ul><li>x {0}</li><li>y {0}</li></ul></%s></body>" % (tag, tag.split()[0])
+    df = spark.createDataFrame([(i, "http://a.example.com", page.format(i)) for i in range(5)], "page_id long, url string, html string")
+    by = {r.page_id: r.text for r in html_wrappers.main_text(df, ["page_id"]).collect()}
+    assert by[2] == "Body 2\n\nx 2\n\ny 2"
+
+
 def test_warc(spark):
     big = "x" * 1200
     rows = [(1, "http://a/1", big), (2, "http://a/2", "é" * 600), (3, "http://a/3", big), (7, None, big), (4, "u", "small"), (5, "u", "small"), (6, "http://a/6", None), (8, "", ""), (None, "n", big), (7, None, big)]
