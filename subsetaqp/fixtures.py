@@ -8,11 +8,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .operators.layout import global_rank, segment_by_key
-from .operators.occurrence_map import build_map
+from .operators.layout import Segmented, global_rank, segment_by_key, with_block, write_segmented
+from .operators.occurrence_map import build_map, read_map, save_map
 from .sources.workspace import fresh, table
 
 SIZE = 500
+#: Rows a segment of the review layouts and of the events, and segments a directory of the stored layouts.
+REVIEW_SIZE, EVENT_SIZE, BLOCK = 20, 100, 16
 #: Stand-ins for the ship modes, by l_linenumber from 1. Fixed values.
 SHIP_MODES = ("AIR", "FOB", "MAIL", "RAIL", "REG AIR", "SHIP", "TRUCK")
 TOTAL_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
@@ -21,20 +23,24 @@ MAP_COLUMNS = {"L": ["ship_mode", "disc", "tax", "returnflag", "linestatus"], "R
 _made: dict[tuple, tuple[str, object]] = {}
 
 
-def once(spark: SparkSession, key: tuple, make) -> DataFrame:
-    """The table of ``key`` from the work folder; made at its first use in a session."""
+def kept(spark: SparkSession, key: tuple, make, write) -> tuple[str, object]:
+    """(path, schema) of the table of ``key`` in the work folder; made at its first use in a session."""
     key = (spark.sparkContext.applicationId, *key)
     if key not in _made:
         path = fresh(spark, "layout")
         df = make()
-        df.write.parquet(path)
+        write(df, path)
         _made[key] = (path, df.schema)
-    path, schema = _made[key]
+    return _made[key]
+
+
+def once(spark: SparkSession, key: tuple, make) -> DataFrame:
+    path, schema = kept(spark, key, make, lambda df, at: df.write.parquet(at))
     return spark.read.schema(schema).parquet(path)
 
 
-def review_size(n: int) -> int:
-    return 20 if n <= 1000 else 50
+def segment_size(name: str) -> int:
+    return EVENT_SIZE if name == "E" else REVIEW_SIZE if name[0] == "R" else SIZE
 
 
 def _lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -77,17 +83,25 @@ def layout(spark: SparkSession, sf_dir: str, name: str, size: int | None = None)
         return events.withColumn("ord", F.col("event_id") + 1)
 
     base = once(spark, (sf_dir, name), ordered)
-    if size is None:
-        size = 100 if name == "E" else review_size(base.count()) if name[0] == "R" else SIZE
-    return segment_by_key(base.withColumn("_o", F.col("ord") - 1), "_o", size).drop("_o")
+    return segment_by_key(base.withColumn("_o", F.col("ord") - 1), "_o", size or segment_size(name)).drop("_o")
+
+
+def stored(spark: SparkSession, sf_dir: str, name: str, size: int | None = None) -> Segmented:
+    """The layout as stored segments: one row group a segment, a directory for every few."""
+    size = size or segment_size(name)
+    path, schema = kept(spark, (sf_dir, name, size, "stored"), lambda: with_block(layout(spark, sf_dir, name, size), BLOCK), lambda df, at: write_segmented(df.drop("seg_block"), at, BLOCK, size))
+    return Segmented(spark, path, BLOCK, schema)
 
 
 def occurrence(spark: SparkSession, sf_dir: str, name: str, size: int | None = None) -> DataFrame:
-    """The layout's occurrence map, saved once."""
-    return once(spark, (sf_dir, name, size, "map"), lambda: build_map(layout(spark, sf_dir, name, size), MAP_COLUMNS[name[0]]))
+    """The layout's occurrence map, saved once by column."""
+    size = size or segment_size(name)
+    path, _ = kept(spark, (sf_dir, name, size, "map"), lambda: build_map(layout(spark, sf_dir, name, size), MAP_COLUMNS[name[0]]), save_map)
+    return read_map(spark, path)
 
 
 def segments(spark: SparkSession, sf_dir: str, name: str, size: int | None = None) -> DataFrame:
+    size = size or segment_size(name)
     return once(spark, (sf_dir, name, size, "segments"), lambda: layout(spark, sf_dir, name, size).groupBy("seg_id").agg(F.count("*").alias("rows")))
 
 
@@ -122,5 +136,4 @@ def layout_sql(name: str, size: int | None = None) -> str:
         body, last = f"{_LINE}, dep0 as (select {_ORDER}, returnflag as c1, linestatus as c2, tax as c3, disc as c4, {five} as c5, price_c from lineitem0), {_power_sql('dep0', 'c4 = 5', _ORDER)}", "pl3"
     else:
         body, last = "lay as (select event_id, event_type, user_id, value, event_id + 1 as ord from events)", "lay"
-    s = str(size) if size else "100" if name == "E" else "(select case when count(*) <= 1000 then 20 else 50 end from documents)" if name[0] == "R" else str(SIZE)
-    return f"{body}, fx as (select *, (ord - 1) // {s} as seg_id from {last})"
+    return f"{body}, fx as (select *, (ord - 1) // {size or segment_size(name)} as seg_id from {last})"

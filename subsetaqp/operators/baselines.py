@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.workspace import written
 from .draws import uniform52
 from .estimators import _bounded, segment_totals
+from .layout import Segmented, drawn_rows
 
 
 def exact(rows: DataFrame, condition: Column, measure: Column) -> DataFrame:
@@ -18,7 +20,7 @@ def epb_segments(segments: DataFrame, n: int, seed: str = "0") -> DataFrame:
     return segments.select("seg_id", uniform52(seed, F.col("seg_id")).alias("u")).orderBy("u", "seg_id").limit(n).select("seg_id")
 
 
-def epb_estimate(rows: DataFrame, segments: DataFrame, condition: Column, measure: Column, percent: int, seed: str = "0", confidence: float = 0.99, fpc: bool = True, scaling: str = "expansion") -> DataFrame:
+def epb_estimate(rows: DataFrame | Segmented, segments: DataFrame, condition: Column, measure: Column, percent: int, seed: str = "0", confidence: float = 0.99, fpc: bool = True, scaling: str = "expansion") -> DataFrame:
     """SUM by equal-probability sampling of ``percent`` of the segments: G * mean, variance G (G - n) s^2 / n.
 
     ``fpc=False`` leaves the finite correction out (G^2 s^2 / n), so that a full read still has a bound;
@@ -26,8 +28,8 @@ def epb_estimate(rows: DataFrame, segments: DataFrame, condition: Column, measur
     """
     g = segments.count()
     n = max(2, -(-g * percent // 100))
-    chosen = epb_segments(segments, n, seed)
-    totals = segment_totals(rows.join(F.broadcast(chosen), "seg_id", "left_semi"), condition, {"y": measure})
+    chosen = written(epb_segments(segments, n, seed), "chosen")
+    totals = segment_totals(drawn_rows(rows, chosen), condition, {"y": measure})
     each = chosen.join(totals, "seg_id", "left").select(F.coalesce("y", F.lit(0)).cast("double").alias("y"), F.coalesce("m", F.lit(0)).alias("m"))
     spread = F.var_samp("y") * (g * (g - n) if fpc else g * g) / n
     estimate = F.avg("y") * g if scaling == "expansion" else F.sum("y") * 100 / percent
@@ -45,24 +47,27 @@ def uniform_sample(rows: DataFrame, key: Column, n: int, seed: str = "u") -> Dat
 def stratified_sample(rows: DataFrame, stratum: str, key: Column, cap: int, seed: str = "u") -> DataFrame:
     """Cached offline stratified sample in one pass: at most ``cap`` rows a stratum, with weight stratum rows / kept.
 
-    Rows beyond the cap are dropped by hash before the exact ranking, so a large stratum does not meet in one task whole:
-    a hash threshold at twice the cap's share keeps enough rows with certainty checked by the final count.
+    Rows far beyond the cap are dropped by hash before the exact ranking, so a large stratum does not meet in one task
+    whole. The threshold is at twice the cap's share; where a stratum is left with fewer rows than its sample takes, the
+    threshold is raised, to all rows in the end. NULL is a stratum of its own.
     """
-    sizes = rows.groupBy(stratum).agg(F.count("*").alias("stratum_rows"))
-    marked = rows.join(F.broadcast(sizes), stratum).withColumn("_u", uniform52(seed, key))
-    share = F.least(F.lit(1.0), F.lit(2.0 * cap + 200) / F.col("stratum_rows"))
-    near = marked.where(F.col("_u") < share * float(2**52))
+    sizes = written(rows.groupBy(F.col(stratum).alias("_s")).agg(F.count("*").alias("stratum_rows")).withColumn("kept", F.least(F.col("stratum_rows"), F.lit(cap))), "strata")
+    marked = rows.join(sizes, F.col(stratum).eqNullSafe(F.col("_s"))).drop("_s").withColumn("_u", uniform52(seed, key))
+    for room in (1, 8, None):
+        share = F.lit(1.0) if room is None else F.least(F.lit(1.0), room * F.lit(2.0 * cap + 200) / F.col("stratum_rows"))
+        near = marked.where(F.col("_u") < share * float(2**52))
+        if room is None or near.groupBy(stratum).agg(F.count("*").alias("n"), F.first("kept").alias("kept")).agg(F.sum((F.col("n") >= F.col("kept")).cast("int")).alias("full")).first().full == sizes.count():
+            break
     w = Window.partitionBy(stratum).orderBy("_u", key)
     out = near.withColumn("_k", F.row_number().over(w)).where(F.col("_k") <= cap).drop("_k", "_u")
-    return out.withColumn("kept", F.least(F.col("stratum_rows"), F.lit(cap))).withColumn("weight", F.col("stratum_rows") / F.col("kept"))
+    return out.withColumn("weight", F.col("stratum_rows") / F.col("kept"))
 
 
 def stratified_sample_by_scans(rows: DataFrame, stratum: str, key: Column, cap: int, seed: str = "u") -> DataFrame:
-    """The same sample by one scan a stratum, as the compared system builds it."""
-    values = sorted(r[0] for r in rows.select(stratum).distinct().collect() if r[0] is not None)
+    """The same sample by one scan a stratum, as the compared system builds it; the strata are listed on the driver."""
     out = None
-    for v in values:
-        own = uniform_sample(rows.where(F.col(stratum) == v), key, cap, seed)
+    for v in sorted((r[0] for r in rows.select(stratum).distinct().collect()), key=lambda v: (v is None, v)):
+        own = uniform_sample(rows.where(F.col(stratum).eqNullSafe(F.lit(v))), key, cap, seed)
         out = own if out is None else out.unionByName(own)
     return out
 
@@ -72,8 +77,8 @@ def offline_estimate(sample: DataFrame, condition: Column, measure: Column, stra
     keys = [stratum] if stratum else []
     value = F.when(condition, measure).otherwise(F.lit(0)).cast("double")
     n, k = F.first("stratum_rows").cast("double"), F.first("kept").cast("double")
-    per = sample.groupBy(*keys).agg((F.avg(value) * n).alias("part"), (n * n * (1 - k / n) * F.var_samp(value) / k).alias("v"), F.count("*").alias("rows"))
-    stats = per.agg(F.sum("part").alias("estimate"), F.sum("v").alias("variance"), F.sum("rows").alias("draws")).withColumn("subset_id", F.lit(0))
+    per = sample.groupBy(*keys).agg((F.avg(value) * n).alias("part"), (n * n * (1 - k / n) * F.var_samp(value) / k).alias("v"), F.count("*").alias("rows"), F.count(F.when(condition, 1)).alias("hits"))
+    stats = per.agg(F.sum("part").alias("estimate"), F.sum("v").alias("variance"), F.sum("rows").alias("draws"), F.sum("hits").alias("subset_rows")).withColumn("subset_id", F.lit(0))
     return _bounded(stats, confidence)
 
 

@@ -7,9 +7,10 @@ the sum of integer weights it falls into one segment's cumulative range. All ste
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
+from ..sources.workspace import written
 from .layout import BLOCK_OF
 
 
@@ -18,49 +19,69 @@ def uniform52(seed: Column | str, k: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("bigint")
 
 
-def prefix_ranges(incl: DataFrame) -> DataFrame:
-    """incl (subset_id, seg_id, weight) with low and high: the cumulative range [low, high) of each segment.
+#: Draws in one block of the stop rule's running sums, and in one row of numbers to make.
+DRAW_BLOCK, CHUNK = 4096, 65_536
+#: Segments and draws that one task may handle, and ranges that ``draw_window`` may broadcast.
+FEW = 100_000
+#: Shares are exact in millionths.
+PPM = 1_000_000
+
+
+def cumulative(rows: DataFrame, keys: list[str], order: str, value: str, block_of: int) -> DataFrame:
+    """rows with high, the running sum of ``value`` by the dense number ``order`` within the keys, and w_total, its sum.
 
-    Sums of blocks of segments first, then places inside a block: no window spans all segments of a subset.
+    Sums of blocks first, then places inside a block: no window spans all rows of a key.
     """
-    rows = incl.where("weight > 0").withColumn("block", F.expr(f"seg_id div {BLOCK_OF}"))
-    blocks = rows.groupBy("subset_id", "block").agg(F.sum("weight").alias("w"))
-    upto = Window.partitionBy("subset_id").orderBy("block")
-    blocks = blocks.select("subset_id", "block", (F.sum("w").over(upto) - F.col("w")).alias("before"))
-    inside = Window.partitionBy("subset_id", "block").orderBy("seg_id")
-    high = F.col("before") + F.sum("weight").over(inside)
-    out = rows.join(blocks, ["subset_id", "block"]).withColumn("high", high)
-    return out.withColumn("low", F.col("high") - F.col("weight")).drop("block", "before")
+    rows = rows.withColumn("_block", F.expr(f"{order} div {block_of}"))
+    blocks = rows.groupBy(*keys, "_block").agg(F.sum(value).alias("_w"))
+    by = Window.partitionBy(*keys)
+    blocks = blocks.select(*keys, "_block", (F.sum("_w").over(by.orderBy("_block")) - F.col("_w")).alias("_before"), F.sum("_w").over(by).alias("w_total"))
+    inside = Window.partitionBy(*keys, "_block").orderBy(order)
+    high = F.col("_before") + F.sum(value).over(inside)
+    return rows.join(blocks, [*keys, "_block"]).withColumn("high", high).drop("_block", "_before")
+
+
+def prefix_ranges(incl: DataFrame) -> DataFrame:
+    """incl (subset_id, seg_id, weight) with low and high: the cumulative range [low, high) of each segment."""
+    out = cumulative(incl.where("weight > 0"), ["subset_id"], "seg_id", "weight", BLOCK_OF)
+    return out.withColumn("low", F.col("high") - F.col("weight"))
 
 
 def totals(incl: DataFrame) -> DataFrame:
     return incl.groupBy("subset_id").agg(F.sum("weight").alias("w_total"), F.sum(F.col("weight").cast("double") * F.col("weight")).alias("w_square"), F.count("*").alias("g"))
 
 
-def draw_many(incl: DataFrame, n: int, seed: str = "0", first: int = 0, buckets: int = 4096) -> DataFrame:
+def draw_many(incl: DataFrame, n: int | DataFrame, seed: str = "0", first: int = 0, buckets: int = 4096, spread: bool = True) -> DataFrame:
     """(subset_id, draw_no, seg_id, weight, w_total): draws first .. first + n - 1 of every subset of ``incl``.
 
-    A range join by buckets of the cumulative scale: a segment is listed in each bucket that its range touches.
+    A range join by buckets of the cumulative scale: a segment is listed in each bucket that its range touches. ``n`` is
+    a number for all subsets, or a table (subset_id, first, n). Without ``spread`` numbers are made where the totals are.
     """
-    total = totals(incl).select("subset_id", F.col("w_total").cast("decimal(38,0)").alias("w_total"))
-    ranges = prefix_ranges(incl).select("subset_id", "seg_id", *[F.col(c).cast("decimal(38,0)").alias(c) for c in ("weight", "low", "high")]).join(F.broadcast(total), "subset_id")
+    ranges = prefix_ranges(incl).select("subset_id", "seg_id", *[F.col(c).cast("decimal(38,0)").alias(c) for c in ("weight", "low", "high", "w_total")])
     width = F.greatest(F.expr(f"w_total div {buckets}"), F.lit(1))
     listed = ranges.withColumn("width", width).withColumn("bucket", F.explode(F.sequence(F.expr("low div width"), F.expr("(high - 1) div width"))))
-    ids = incl.sparkSession.range(first, first + n).select(F.col("id").alias("draw_no"), uniform52(seed, F.col("id")).alias("u"))
-    points = ids.crossJoin(F.broadcast(total)).withColumn("r", (F.col("u").cast("decimal(38,0)") % F.col("w_total")).cast("decimal(38,0)"))
-    points = points.withColumn("bucket", F.expr(f"r div greatest(w_total div {buckets}, 1)")).drop("w_total", "u")
+    total = totals(incl.where("weight > 0")).select("subset_id", F.col("w_total").cast("decimal(38,0)").alias("_total"))
+    if isinstance(n, DataFrame):
+        total = total.join(n.select("subset_id", "first", "n"), "subset_id").where("n > 0")
+    else:
+        total = total.select("*", F.lit(first).cast("long").alias("first"), F.lit(n).cast("long").alias("n")).where("n > 0")
+    chunks = total.withColumn("_c", F.explode(F.sequence(F.expr(f"first div {CHUNK}"), F.expr(f"(first + n - 1) div {CHUNK}"))))
+    numbers = F.sequence(F.expr(f"greatest(first, _c * {CHUNK})"), F.expr(f"least(first + n, (_c + 1) * {CHUNK}) - 1"))
+    points = (chunks.repartition("subset_id", "_c") if spread else chunks).select("subset_id", "_total", F.explode(numbers).alias("draw_no"))
+    points = points.withColumn("r", (uniform52(seed, F.col("draw_no")).cast("decimal(38,0)") % F.col("_total")).cast("decimal(38,0)"))
+    points = points.withColumn("bucket", F.expr(f"r div greatest(_total div {buckets}, 1)")).drop("_total")
     at = (F.col("r") >= F.col("low")) & (F.col("r") < F.col("high"))
-    out = points.join(listed, ["subset_id", "bucket"]).where(at)
-    return out.select("subset_id", "draw_no", "seg_id", "weight", "w_total")
+    return points.join(listed, ["subset_id", "bucket"]).where(at).select("subset_id", "draw_no", "seg_id", "weight", "w_total")
 
 
 def draw_window(incl: DataFrame, n: int, seed: str = "0") -> DataFrame:
-    """The same draws for few segments: one window and a broadcast range join."""
+    """The same draws for few segments: one window and a broadcast range join; more than ``FEW`` go by buckets."""
+    if incl.limit(FEW + 1).count() > FEW:
+        return draw_many(incl, n, seed)
     w = Window.partitionBy("subset_id").orderBy("seg_id").rowsBetween(Window.unboundedPreceding, 0)
     ranges = incl.where("weight > 0").withColumn("high", F.sum("weight").over(w)).withColumn("low", F.col("high") - F.col("weight"))
-    total = totals(incl).select("subset_id", "w_total")
-    ids = incl.sparkSession.range(n).select(F.col("id").alias("draw_no"), uniform52(seed, F.col("id")).alias("u"))
-    points = ids.crossJoin(F.broadcast(total)).withColumn("r", F.col("u") % F.col("w_total"))
+    points = totals(incl).select("subset_id", "w_total", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("draw_no"))
+    points = points.withColumn("r", uniform52(seed, F.col("draw_no")) % F.col("w_total"))
     a, b = points.alias("a"), F.broadcast(ranges).alias("b")
     out = a.join(b, F.expr("a.subset_id = b.subset_id and a.r >= b.low and a.r < b.high"))
     return out.select("a.subset_id", "a.draw_no", "b.seg_id", "b.weight", "a.w_total")
@@ -87,31 +108,64 @@ def draw_multinomial(incl: DataFrame, n: int, seed: int = 0) -> DataFrame:
     return rows.join(F.broadcast(share), "block").groupBy("block").applyInArrow(local, "seg_id long, multiplicity long")
 
 
-def stop_at_ratio(draws: DataFrame, percent: int, least: int = 2) -> DataFrame:
-    """Keeps draws while the rows drawn before stay below ``percent`` of the subset, in units of the weights."""
-    w = Window.partitionBy("subset_id").orderBy("draw_no").rowsBetween(Window.unboundedPreceding, -1)
-    before = F.coalesce(F.sum(F.col("weight").cast("decimal(38,0)")).over(w), F.lit(0))
-    keep = (before * 100 < F.col("w_total") * percent) | (F.col("draw_no") < least)
-    return draws.withColumn("_keep", keep).where("_keep").drop("_keep")
+def stop_at_shares(draws: DataFrame, shares: DataFrame, least: int = 2) -> DataFrame:
+    """Keeps draws while the rows drawn before stay below the share of the subset, in units of the weights.
 
+    draws (set_id, ...) and shares (subset_id, set_id, ppm): subsets of one set are prefixes of the same draws.
+    """
+    run = cumulative(draws.withColumn("_w", F.col("weight").cast("decimal(38,0)")).withColumnRenamed("w_total", "_total"), ["set_id"], "draw_no", "_w", DRAW_BLOCK)
+    before = F.col("high") - F.col("_w")
+    kept = run.join(shares, "set_id").where((before * PPM < F.col("_total") * F.col("ppm")) | (F.col("draw_no") < least))
+    return kept.select("subset_id", "draw_no", "seg_id", "weight", F.col("_total").alias("w_total"))
 
-def needed(incl: DataFrame, percent: int) -> int:
-    """Draws that hold ``percent`` of every subset on average, with room: the mean weight of a draw is sum(w^2) / sum(w)."""
-    row = totals(incl).agg(F.max(F.col("w_total").cast("double") * F.col("w_total") / F.col("w_square")).alias("d")).first()
-    return max(2, int(-(-(row.d or 0) * percent // 100)))
 
+def stop_at_ratio(draws: DataFrame, percent: float, least: int = 2) -> DataFrame:
+    shares = draws.select("subset_id", F.col("subset_id").alias("set_id"), F.lit(round(percent * PPM / 100)).alias("ppm")).distinct()
+    return stop_at_shares(draws.withColumnRenamed("subset_id", "set_id"), shares, least)
 
-def draw_segments(incl: DataFrame, percent: int, seed: str = "0", sizing: str = "sequential") -> DataFrame:
-    """Draws for a share of the subset. ``sequential`` stops at the share; ``fixed`` takes the expected number, unbiased."""
-    n = needed(incl, percent)
-    if sizing == "fixed":
-        return draw_many(incl, n, seed)
-    for room in (2, 8, 64):
-        drawn = draw_many(incl, room * n + 16, seed)
-        short = drawn.groupBy("subset_id").agg(F.sum("weight").alias("w"), F.first("w_total").alias("t")).where(F.col("w") * 100 < F.col("t") * percent)
+
+def expected_draws(incl: DataFrame, shares: DataFrame) -> DataFrame:
+    """(subset_id, set_id, ppm, n): draws that hold the share on average; the mean weight of a draw is sum(w^2) / sum(w)."""
+    w = F.col("w_total").cast("double")
+    n = F.greatest(F.lit(2), F.ceil(w * w / F.col("w_square") * F.col("ppm") / PPM)).cast("long")
+    return shares.join(totals(incl.where("weight > 0")).withColumnRenamed("subset_id", "set_id"), "set_id").select("subset_id", "set_id", "ppm", n.alias("n"))
+
+
+def draw_shares(incl: DataFrame, shares: DataFrame, seed: str = "0", sizing: str = "sequential") -> DataFrame:
+    """Written draws (subset_id, draw_no, seg_id, weight, w_total) for shares (subset_id, set_id, ppm) of incl (subset_id as set_id).
+
+    ``sequential`` stops at the share; where the draws do not reach it, they are made anew with twice as many until every
+    subset does. ``fixed`` takes the expected number, unbiased. The weights are read once. Few weights and draws stay in
+    one task, without a shuffle; the draws are the same.
+    """
+    seen = Observation()
+    incl = written(incl.where("weight > 0").observe(seen, F.count(F.lit(1)).alias("n")), "weights")
+    small = seen.get["n"] <= FEW
+    incl = incl.coalesce(1) if small else incl
+    expected = expected_draws(incl, shares)
+    need = expected.groupBy("set_id").agg(F.max("n").alias("n"), F.max("ppm").alias("ppm"))
+    ask = need.select(F.col("set_id").alias("subset_id"), F.lit(0).cast("long").alias("first"), F.col("n") if sizing == "fixed" else (2 * F.col("n") + 16).alias("n"))
+    while True:
+        if small:  # no more sets than weights
+            numbers = ask.collect()
+            ask = incl.sparkSession.createDataFrame(numbers, ask.schema)
+        few = small and sum(r.n for r in numbers) <= FEW
+        drawn = draw_many(incl, ask if few else written(ask, "numbers"), seed, spread=not few).withColumnRenamed("subset_id", "set_id")
+        if sizing == "fixed":
+            return written(drawn.join(expected, "set_id").where("draw_no < n").select("subset_id", "draw_no", "seg_id", "weight", "w_total"), "draws")
+        out = written(stop_at_shares(drawn, shares), "draws")
+        got = (out.coalesce(1) if few else out).groupBy("subset_id").agg(F.sum("weight").alias("w"), F.max("w_total").alias("t")).join(shares, "subset_id")
+        short = got.where(F.col("w") * PPM < F.col("t") * F.col("ppm")).select(F.col("set_id").alias("subset_id")).distinct()
         if short.isEmpty():
-            break
-    return stop_at_ratio(drawn, percent)
+            return out
+        more = short.withColumn("twice", F.lit(2))
+        ask = ask.join(more, "subset_id", "left").select("subset_id", "first", (F.col("n") * F.coalesce("twice", F.lit(1))).alias("n"))
+
+
+def draw_segments(incl: DataFrame, percent: float, seed: str = "0", sizing: str = "sequential") -> DataFrame:
+    """Draws for one share of every subset of incl (subset_id, seg_id, weight)."""
+    shares = incl.select("subset_id", F.col("subset_id").alias("set_id")).distinct().withColumn("ppm", F.lit(max(1, round(percent * PPM / 100))).cast("long"))
+    return draw_shares(incl, shares, seed, sizing)
 
 
 def multiplicities(draws: DataFrame) -> DataFrame:
@@ -119,11 +173,14 @@ def multiplicities(draws: DataFrame) -> DataFrame:
 
 
 def plan_splits(segments: DataFrame, locations: DataFrame, size: int) -> DataFrame:
-    """(split_id, place, seg_ids): groups of ``size`` segments of one node, then of one rack, then of any place."""
+    """(split_id, place, seg_ids): groups of ``size`` drawn segments of one node, then of one rack, then of any place.
+
+    What a rack or the whole cluster still has to group is below ``size`` for each node or rack, whatever was drawn.
+    """
     left = segments.select("seg_id").distinct().join(locations, "seg_id")
     out = None
     for level, keys in (("node", ["rack", "node"]), ("rack", ["rack"]), ("any", [])):
-        w = Window.partitionBy(*keys) if keys else Window.partitionBy(F.lit(0))
+        w = Window.partitionBy(*(keys or [F.lit(0)]))
         numbered = left.withColumn("k", F.expr(f"(row_number() over (partition by {', '.join(keys) or '0'} order by seg_id) - 1) div {size}")).withColumn("n", F.count("*").over(w))
         full = F.col("k") < F.expr(f"n div {size}") if level != "any" else F.lit(True)
         place = F.concat_ws("/", F.lit(level), *[F.col(k).cast("string") for k in keys], F.col("k").cast("string"))

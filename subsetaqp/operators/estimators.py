@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.quantiles import t_table
+from ..functions.quantiles import t_quantile, t_table
 
 #: Degrees of freedom in the broadcast t table; larger numbers of draws use the last.
 T_ROWS = 1000
@@ -21,7 +21,7 @@ def expanded(draws: DataFrame, totals: DataFrame, measures: list[str]) -> DataFr
     rows = draws.join(totals, ["subset_id", "seg_id"] if "subset_id" in totals.columns else "seg_id", "left")
     scale = F.col("w_total").cast("double")
     z = [(F.coalesce(F.col(c), F.lit(0)).cast("double") * scale / F.col("weight").cast("double")).alias(f"z_{c}") for c in ("m", *measures)]
-    return rows.select("subset_id", "draw_no", "seg_id", *z)
+    return rows.select("subset_id", "draw_no", "seg_id", F.coalesce("m", F.lit(0)).alias("m"), *z)
 
 
 def _bounded(stats: DataFrame, confidence: float) -> DataFrame:
@@ -44,7 +44,7 @@ def estimate_count(z: DataFrame, confidence: float = 0.99) -> DataFrame:
 
 def estimate_avg_known(z: DataFrame, measure: str, sizes: DataFrame, confidence: float = 0.99) -> DataFrame:
     """SUM over a known subset size: sizes (subset_id, size), exact for one predicate."""
-    out = estimate_sum(z, measure, confidence).join(F.broadcast(sizes), "subset_id")
+    out = estimate_sum(z, measure, confidence).join(sizes, "subset_id")
     return out.select("subset_id", "draws", *[(F.col(c) / F.col("size")).alias(c) for c in ("estimate", "std_err", "bound", "lower", "upper")])
 
 
@@ -52,17 +52,38 @@ def estimate_ratio(z: DataFrame, measure: str, over: str = "m", confidence: floa
     """SUM over SUM (AVG if over the count), its variance by linearised residuals."""
     a, b = f"z_{measure}", f"z_{over}"
     means = z.groupBy("subset_id").agg(F.avg(a).alias("mean_a"), F.avg(b).alias("mean_b"), F.count("*").alias("draws"))
-    each = z.join(F.broadcast(means), "subset_id").withColumn("e", F.col(a) - F.col("mean_a") / F.col("mean_b") * F.col(b))
+    each = z.join(means, "subset_id").withColumn("e", F.col(a) - F.try_divide("mean_a", "mean_b") * F.col(b))
     spread = F.sum(F.col("e") * F.col("e")) / (F.first("draws") * (F.first("draws") - 1) * F.first("mean_b") * F.first("mean_b"))
-    return _bounded(each.groupBy("subset_id").agg(F.first("draws").alias("draws"), (F.first("mean_a") / F.first("mean_b")).alias("estimate"), F.try_divide(spread, F.lit(1.0)).alias("variance")), confidence)
+    return _bounded(each.groupBy("subset_id").agg(F.first("draws").alias("draws"), F.try_divide(F.first("mean_a"), F.first("mean_b")).alias("estimate"), F.try_divide(spread, F.lit(1.0)).alias("variance")), confidence)
 
 
-def estimate_grouped(draws: DataFrame, totals: DataFrame, keys: list[str], measure: str, confidence: float = 0.99) -> DataFrame:
-    """SUM for every key from the same draws; a key absent from a drawn segment counts as zero there."""
-    seen = totals.select(*keys).distinct()
+def estimate_grouped(draws: DataFrame, totals: DataFrame, keys: list[str], measure: str, confidence: float = 0.99, over: str | None = None) -> DataFrame:
+    """(subset_id, keys, draws, estimate, ...) for every key seen in a drawn segment, from the same draws.
+
+    SUM (COUNT with measure ``m``), or SUM over SUM with ``over`` (AVG and PROPORTION over ``m``). A key absent from a
+    drawn segment counts as zero there; such draws enter by their number, not as rows, so nothing is expanded.
+    """
     scale = F.col("w_total").cast("double") / F.col("weight").cast("double")
-    rows = draws.crossJoin(F.broadcast(seen)).join(totals, [*keys, "seg_id"], "left").withColumn("z", F.coalesce(F.col(measure), F.lit(0)).cast("double") * scale)
-    return _bounded(rows.groupBy("subset_id", *keys).agg(F.count("*").alias("draws"), F.avg("z").alias("estimate"), (F.var_samp("z") / F.count("*")).alias("variance")), confidence)
+    n = draws.groupBy("subset_id").agg(F.count("*").alias("draws"))
+    z = lambda c: F.coalesce(F.col(c), F.lit(0)).cast("double") * scale
+    rows = draws.join(totals, "seg_id").select("subset_id", *keys, z(measure).alias("a"), z(over).alias("b") if over else F.lit(0.0).alias("b"))
+    sums = rows.groupBy("subset_id", *keys).agg(F.sum("a").alias("sum_a"), F.sum("b").alias("sum_b"), F.count("*").alias("present")).join(n, "subset_id")
+    named = sums.select(F.col("subset_id").alias("_s"), *[F.col(k).alias(f"_k{i}") for i, k in enumerate(keys)], "sum_a", "sum_b", "present", "draws")
+    same = F.col("subset_id") == F.col("_s")
+    for i, k in enumerate(keys):
+        same = same & F.col(k).eqNullSafe(F.col(f"_k{i}"))
+    both = rows.join(named, same)
+    d = F.col("draws")
+    if over:
+        e = F.col("a") - F.try_divide("sum_a", "sum_b") * F.col("b")
+        estimate, rest = F.try_divide(F.first("sum_a"), F.first("sum_b")), F.lit(0.0)
+        by = F.first(d) * (F.first(d) - 1) * F.pow(F.first("sum_b") / F.first(d), F.lit(2.0))
+    else:
+        e = F.col("a") - F.col("sum_a") / d
+        estimate, rest = F.first(F.col("sum_a") / d), F.first((d - F.col("present")) * F.pow(F.col("sum_a") / d, F.lit(2.0)))
+        by = F.first(d) * (F.first(d) - 1)
+    stats = both.groupBy("subset_id", *keys).agg(F.first(d).alias("draws"), estimate.alias("estimate"), F.try_divide(F.sum(e * e) + rest, by).alias("variance"))
+    return _bounded(stats, confidence)
 
 
 class ApproxJob:
@@ -128,14 +149,12 @@ def bootstrap(table: DataFrame, statistic: str, replicates: int = 500, seed: str
     """
     names = {"z_m": "n", "z_sx": "sx", "z_sy": "sy", "z_sxx": "sxx", "z_sxy": "sxy", "z_syy": "syy"}
     point = table.groupBy("subset_id").agg(*[F.sum(k).alias(v) for k, v in names.items()]).select("subset_id", STATISTICS[statistic]().alias("estimate"))
-    reps = table.crossJoin(F.broadcast(table.sparkSession.range(replicates).withColumnRenamed("id", "replicate")))
+    reps = table.withColumn("replicate", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(replicates - 1).cast("long"))))
     reps = reps.withColumn("u", replicate_weight(seed, F.col("replicate"), F.col("draw_no"))).where("u > 0")
     each = reps.groupBy("subset_id", "replicate").agg(*[F.sum(F.col(k) * F.col("u")).alias(v) for k, v in names.items()]).select("subset_id", STATISTICS[statistic]().alias("theta"))
     a = (1 - confidence) / 2
     out = each.groupBy("subset_id").agg(F.stddev_samp("theta").alias("std_err"), F.percentile("theta", F.lit(a)).alias("lower"), F.percentile("theta", F.lit(1 - a)).alias("upper")).join(point, "subset_id")
     if interval == "normal":
-        from ..functions.quantiles import t_quantile
-
         q = t_quantile(100_000, confidence)
         out = out.withColumn("lower", F.col("estimate") - q * F.col("std_err")).withColumn("upper", F.col("estimate") + q * F.col("std_err"))
     return out.select("subset_id", "estimate", "std_err", "lower", "upper")
@@ -144,17 +163,17 @@ def bootstrap(table: DataFrame, statistic: str, replicates: int = 500, seed: str
 # ---------------------------------------------------------------- error bounds
 
 
-def draws_for_error(z: DataFrame, measure: str, error: float, confidence: float = 0.99, relative: bool = True) -> int:
-    """Draws in all that a bound of ``error`` (of the estimate, or absolute) takes, from a pilot's z of one subset."""
-    from ..functions.quantiles import t_quantile
-
-    row = z.agg(F.count("*").alias("n"), F.avg(f"z_{measure}").alias("mean"), F.stddev_samp(f"z_{measure}").alias("s")).first()
-    limit = error * abs(row["mean"]) if relative else error
-    if not row["s"] or not limit:
-        return row["n"]
-    need = row["n"]
+def draws_for_error(estimates: DataFrame, error: float, confidence: float = 0.99, relative: bool = True) -> int | None:
+    """Draws in all that bounds of ``error`` (of the estimates, or absolute) take, from a pilot's estimates (draws, estimate,
+    std_err); the most of all rows. None if a bound cannot be reached by draws, as an estimate is zero or unknown."""
+    limit = F.lit(error) * (F.abs("estimate") if relative else F.lit(1.0))
+    spread = F.col("std_err") * F.sqrt(F.col("draws"))
+    row = estimates.agg(F.max(F.when(limit > 0, spread / limit)).alias("r"), F.max("draws").alias("n"), F.max(F.coalesce(~((limit > 0) | (spread == 0)) | spread.isNull(), F.lit(True))).alias("lost")).first()
+    if row.n is None or row.lost:
+        return None
+    need = row.n
     for _ in range(20):
-        now = max(2, -int(-((t_quantile(max(1, need - 1), confidence) * row["s"] / limit) ** 2) // 1))
+        now = max(2, -int(-((t_quantile(max(1, need - 1), confidence) * (row.r or 0.0)) ** 2) // 1))
         if now == need:
             break
         need = now

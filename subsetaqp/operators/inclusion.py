@@ -98,9 +98,12 @@ def either(occ: DataFrame, segments: DataFrame, predicates: list[tuple[str, str]
     return with_q(misses.select("seg_id", weight.alias("weight")))
 
 
-def population(occ: DataFrame, predicates: list[tuple[str, str]], segments: DataFrame) -> DataFrame:
-    """Expected size of the subset: the sum of rows times the product of fractions."""
-    return independent(occ, predicates, segments).agg(F.sum("weight").alias("expected_rows"))
+def population(occ: DataFrame, predicates: list[tuple[str, str]], segments: DataFrame, selectivity: float = 1.0) -> DataFrame:
+    """Expected size of the subset: the sum of rows times the product of fractions, times a stated selectivity of what is not mapped.
+
+    Without one, a COUNT over a few draws gives the size of a subset with unmapped columns.
+    """
+    return independent(occ, predicates, segments).agg((F.sum("weight") * selectivity).alias("expected_rows"))
 
 
 def dependence_score(df: DataFrame, a: str, b: str, segments: list[int] | None = None) -> DataFrame:

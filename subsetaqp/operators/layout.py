@@ -64,15 +64,59 @@ def with_block(df: DataFrame, block_of: int = BLOCK_OF) -> DataFrame:
 
 def write_segmented(df: DataFrame, path: str, block_of: int = BLOCK_OF, rows_per_group: int | None = None) -> None:
     """One directory a block of segments, rows sorted by segment, so that drawn segments prune directories and row groups."""
-    out = with_block(df, block_of).repartitionByRange("seg_id").sortWithinPartitions("seg_id").write.partitionBy("seg_block")
+    out = with_block(df, block_of).repartitionByRange("seg_id").sortWithinPartitions("seg_block", "seg_id").write.partitionBy("seg_block")
     if rows_per_group:
         out = out.option("parquet.block.row.count.limit", rows_per_group)
     out.parquet(path)
 
 
-def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF, broadcast_rows: int = 1_000_000) -> DataFrame:
-    """All rows of the drawn segments, each once. Drawn segments are broadcast while they are few: their blocks prune directories."""
+#: Drawn segments that may be listed in the plan itself, and that may be broadcast.
+LISTED, BROADCAST_ROWS = 256, 1_000_000
+
+
+def _ranges(ids: list[int]) -> list[tuple[int, int]]:
+    """Sorted numbers as [first, last] runs."""
+    out: list[tuple[int, int]] = []
+    for i in ids:
+        if out and i == out[-1][1] + 1:
+            out[-1] = (out[-1][0], i)
+        else:
+            out.append((i, i))
+    return out
+
+
+def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF, broadcast_rows: int = BROADCAST_ROWS, listed: int = LISTED, schema=None) -> DataFrame:
+    """All rows of the drawn segments, each once; nothing else is read.
+
+    Few segments are listed: their directories are partition filters and their ranges reach the row groups. More are a
+    broadcast whose blocks prune directories at run time. Beyond ``broadcast_rows`` only the blocks are, far fewer, and
+    the segments are matched by a shuffle. ``draws`` should be a written table: it is looked at first.
+    """
     wanted = with_block(draws.select("seg_id").distinct(), block_of).where("seg_id >= 0")  # a filter, so that Spark prunes by it
+    rows = spark.read.schema(schema).parquet(path) if schema else spark.read.parquet(path)
+    few = wanted.limit(listed + 1).collect()
+    if len(few) <= listed:
+        ids = sorted(r.seg_id for r in few)
+        among = " or ".join(f"seg_id between {a} and {b}" if b > a else f"seg_id = {a}" for a, b in _ranges(ids)) or "false"
+        return rows.where(F.col("seg_block").isin(sorted({i // block_of for i in ids}))).where(among)
     if wanted.limit(broadcast_rows + 1).count() <= broadcast_rows:
-        wanted = F.broadcast(wanted)
-    return spark.read.parquet(path).join(wanted, ["seg_block", "seg_id"], "left_semi")
+        return rows.join(F.broadcast(wanted), ["seg_block", "seg_id"], "left_semi")
+    return rows.join(F.broadcast(wanted.select("seg_block").distinct()), "seg_block", "left_semi").join(wanted, ["seg_block", "seg_id"], "left_semi")
+
+
+class Segmented:
+    """A table in the physical layout that ``write_segmented`` makes."""
+
+    def __init__(self, spark, path: str, block_of: int = BLOCK_OF, schema=None):
+        self.spark, self.path, self.block_of = spark, path, block_of
+        self.rows = spark.read.schema(schema).parquet(path) if schema else spark.read.parquet(path)
+
+    def read(self, draws: DataFrame, **limits) -> DataFrame:
+        return read_segments(self.spark, self.path, draws, self.block_of, schema=self.rows.schema, **limits)
+
+
+def drawn_rows(rows: DataFrame | Segmented, draws: DataFrame) -> DataFrame:
+    """The rows of the drawn segments: pruned from a segmented table, by a semi-join with a scan from any other."""
+    if isinstance(rows, Segmented):
+        return rows.read(draws)
+    return rows.join(draws.select("seg_id").distinct(), "seg_id", "left_semi")

@@ -29,11 +29,17 @@ def input_ratio(draws: DataFrame, segments: DataFrame) -> DataFrame:
     return read.crossJoin(F.broadcast(total)).select("subset_id", "segments_read", "rows_read", (F.col("rows_read") / F.col("all_rows")).alias("input_ratio"))
 
 
-def quantity_deviation(draws: DataFrame, counts: DataFrame, percent: int) -> DataFrame:
-    """(subset_id, deviation) of the subset rows drawn, repeats included, from the share asked for. counts: seg_id, m."""
+def deviation(got: Column, size: Column, ppm: Column) -> Column:
+    """Sampled subset rows, repeats included, against the share asked for, relative to it."""
+    want = size.cast("double") * ppm
+    return F.try_divide(got.cast("double") * 1_000_000 - want, want)
+
+
+def quantity_deviation(draws: DataFrame, counts: DataFrame, percent: float) -> DataFrame:
+    """(subset_id, deviation) of the subset rows drawn from the share asked for. counts: seg_id, m."""
     size = counts.agg(F.sum("m").alias("size"))
     got = draws.join(counts, "seg_id", "left").groupBy("subset_id").agg(F.sum(F.coalesce("m", F.lit(0))).alias("got"))
-    return got.crossJoin(F.broadcast(size)).select("subset_id", ((F.col("got") * 100 - F.col("size") * percent) / (F.col("size") * percent)).alias("deviation"))
+    return got.crossJoin(F.broadcast(size)).select("subset_id", deviation(F.col("got"), F.col("size"), F.lit(round(percent * 10_000))).alias("deviation"))
 
 
 def inclusion_error(estimated: DataFrame, true: DataFrame) -> DataFrame:
@@ -44,11 +50,18 @@ def inclusion_error(estimated: DataFrame, true: DataFrame) -> DataFrame:
 
 
 def half_mass_share(occ: DataFrame, n_segments: int) -> DataFrame:
-    """(column, value, segments, share): the fewest segments that hold half of a value's rows, over all segments."""
+    """(column, value, segments, share): the fewest segments that hold half of a value's rows, over all segments.
+
+    Segments of equal counts are counted first, so the running sums of a value have at most one row a distinct count,
+    never more than a segment has rows.
+    """
+    levels = occ.groupBy("column", "value", "occ").agg(F.count("*").alias("k"))
     by = Window.partitionBy("column", "value")
-    run = F.sum("occ").over(by.orderBy(F.desc("occ"), "seg_id").rowsBetween(Window.unboundedPreceding, 0))
-    rows = occ.withColumn("before", run - F.col("occ")).withColumn("total", F.sum("occ").over(by))
-    return rows.where("2 * before < total").groupBy("column", "value").agg(F.count("*").alias("segments")).withColumn("share", F.col("segments") / n_segments)
+    mass = F.col("occ") * F.col("k")
+    levels = levels.withColumn("before", F.sum(mass).over(by.orderBy(F.desc("occ"))) - mass).withColumn("total", F.sum(mass).over(by))
+    # of a level's segments those count whose preceding sum is below half
+    taken = F.least(F.col("k"), F.expr("(total - 2 * before + 2 * occ - 1) div (2 * occ)"))
+    return levels.where("2 * before < total").groupBy("column", "value").agg(F.sum(taken).alias("segments")).withColumn("share", F.col("segments") / n_segments)
 
 
 def width_ratio(a: Column, b: Column) -> Column:
@@ -68,3 +81,26 @@ def footprint(spark, path: str) -> int:
     jvm = spark._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)
     return at.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(at).getLength()
+
+
+def _nodes(plan) -> list:
+    """All operators of an executed plan, through adaptive stages."""
+    kind = plan.getClass().getSimpleName()
+    if kind == "AdaptiveSparkPlanExec":
+        return _nodes(plan.executedPlan())
+    if kind.endswith("QueryStageExec"):
+        return _nodes(plan.plan())
+    below = plan.children()
+    return [plan, *(n for i in range(below.size()) for n in _nodes(below.apply(i)))]
+
+
+def scan_metrics(df: DataFrame) -> list[tuple[int, int, int, int]]:
+    """Runs ``df``; (rows, files, bytes of those files, directories) that each of its file scans read."""
+    df._jdf.queryExecution().executedPlan()
+    df.collect()
+    out = []
+    for node in _nodes(df._jdf.queryExecution().executedPlan()):
+        if node.getClass().getSimpleName() == "FileSourceScanExec":
+            of = node.metrics()
+            out.append(tuple(int(of.apply(k).value()) if of.contains(k) else 0 for k in ("numOutputRows", "numFiles", "filesSize", "numPartitions")))
+    return out

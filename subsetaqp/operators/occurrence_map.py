@@ -5,7 +5,9 @@ Long form ``(column, value, seg_id, occ)``; values are strings in one canonical
 
 from __future__ import annotations
 
+import re
 from functools import reduce
+from urllib.parse import unquote
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -30,6 +32,17 @@ def save_map(occ: DataFrame, path: str) -> None:
     occ.repartition("column", F.expr(f"seg_id div {BLOCK_OF}")).sortWithinPartitions("column", "value", "seg_id").write.partitionBy("column").parquet(path)
 
 
+def read_map(spark, path: str) -> DataFrame:
+    """The saved map; a lookup's column becomes a partition filter, its value reaches the row groups."""
+    return spark.read.schema("value string, seg_id long, occ long, column string").parquet(path).select("column", "value", "seg_id", "occ")
+
+
+def mapped_columns(occ: DataFrame) -> set[str]:
+    """The columns that the map covers: names of directories of a saved map, without reading it."""
+    named = {unquote(m[1]) for f in occ.inputFiles() if (m := re.search(r"/column=([^/]+)/", f))}
+    return named or {r[0] for r in occ.select("column").distinct().collect()}
+
+
 def map_index(occ: DataFrame) -> DataFrame:
     return occ.groupBy("column", "value").agg(F.sum("occ").alias("total"), F.count("*").alias("n_segments"), F.max("occ").alias("max_occ"))
 

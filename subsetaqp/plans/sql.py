@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ..operators.layout import Segmented
 from .api import approx
 
 
@@ -30,7 +31,7 @@ def _conjuncts(node) -> list:
     return [(".".join(_seq(node.left().nameParts())), _literal(node.right()))]
 
 
-def approx_sql(spark: SparkSession, text: str, tables: dict[str, tuple[DataFrame, DataFrame, DataFrame]], ratio: float | None = None, error: float | None = None, confidence: float = 0.99, dependent: tuple[str, ...] = (), seed: str = "0") -> DataFrame:
+def approx_sql(spark: SparkSession, text: str, tables: dict[str, tuple[DataFrame | Segmented, DataFrame, DataFrame]], ratio: float | None = None, error: float | None = None, confidence: float = 0.99, dependent: tuple[str, ...] = (), seed: str = "0") -> DataFrame:
     """``tables`` maps a name in the text to (rows, occurrence map, segments)."""
     plan = spark._jsparkSession.sessionState().sqlParser().parsePlan(text)
     if plan.getClass().getSimpleName() not in ("Aggregate", "Project"):

@@ -44,15 +44,16 @@ add("op_cast", lambda t: t("lineitem").select("l_orderkey", _c("l_quantity").cas
 add("op_struct", lambda t: t("lineitem").select(F.struct("l_orderkey", "l_partkey").alias("k")).select("k.l_partkey"), "select l_partkey from lineitem")
 for _name, _cond in {"eq": "l_returnflag = 'R'", "conj2": "l_returnflag = 'R' and l_linestatus = 'O'", "conj3": "l_returnflag = 'R' and l_linestatus = 'O' and l_linenumber = 3", "in": "l_linenumber in (1, 3)", "range": "l_quantity between 10 and 20", "not": "not (l_returnflag = 'R')", "or": "l_returnflag = 'R' or l_linenumber = 7"}.items():
     add(f"op_filter_{_name}", lambda t, c=_cond: t("lineitem").where(c).agg(F.count("*").alias("n"), F.sum("l_partkey").alias("k")), f"select count(*) as n, sum(l_partkey)::bigint as k from lineitem where {_cond}")
-add("op_filter_like", lambda t: t("part").where(_c("p_name").like("%1%") & _c("p_name").rlike("[0-9]")).select("p_partkey"), "select p_partkey from part where p_name like '%1%' and regexp_matches(p_name, '[0-9]')")
+add("op_filter_like", lambda t: t("part").where(_c("p_name").like("%red%") & _c("p_name").rlike("[a-z]+ (ring|bolt)")).select("p_partkey"), "select p_partkey from part where p_name like '%red%' and regexp_matches(p_name, '[a-z]+ (ring|bolt)')")
 add("op_filter_null", lambda t: t("documents", "doc_id").join(t("labels"), "doc_id", "left").where(_c("toxic").eqNullSafe(F.lit(None).cast("int"))).agg(F.count("*").alias("n")), "select count(*) as n from documents d left join labels l on d.doc_id = l.doc_id where toxic is null")
 
 # joins
 _lo = "select o_orderpriority, count(*) as n from lineitem join orders on l_orderkey = o_orderkey group by 1"
 for _name, _hint in {"broadcast_hash": "broadcast", "shuffle_hash": "shuffle_hash", "sort_merge": "merge"}.items():
     add(f"join_{_name}", lambda t, h=_hint: agg_n(t("lineitem", "l_orderkey").join(t("orders", "o_orderkey", "o_orderpriority").hint(h), _c("l_orderkey") == _c("o_orderkey")), "o_orderpriority"), _lo)
-for _how in ("left", "right", "full"):
-    add(f"join_{_how}", lambda t, h=_how: t("documents", "doc_id").where("doc_id % 3 <> 1").join(t("labels").where("doc_id % 2 = 0"), "doc_id", h).select("doc_id", "toxic"), f"select coalesce(d.doc_id, l.doc_id) as doc_id, toxic from (select doc_id from documents where doc_id % 3 <> 1) d {_how} join (select * from labels where doc_id % 2 = 0) l on d.doc_id = l.doc_id")
+for _how in ("left", "right", "full"):  # shifted keys, so that both sides have rows without a partner
+    add(f"join_{_how}", lambda t, h=_how: t("customer", "c_custkey").join(t("supplier").select((_c("s_suppkey") * 2 - 20).alias("c_custkey"), "s_nationkey"), "c_custkey", h), f"select coalesce(c.c_custkey, s.c_custkey) as c_custkey, s_nationkey from customer c {_how} join (select s_suppkey * 2 - 20 as c_custkey, s_nationkey from supplier) s on c.c_custkey = s.c_custkey")
+add("join_theta", lambda t: t("nation", "n_nationkey", "n_regionkey").join(F.broadcast(t("region", "r_regionkey")), _c("n_regionkey") > _c("r_regionkey")).groupBy("n_nationkey").agg(F.count("*").alias("n")), "select n_nationkey, count(*) as n from nation join region on n_regionkey > r_regionkey group by 1")
 add("join_semi", lambda t: t("documents", "doc_id").join(t("labels"), "doc_id", "left_semi"), "select doc_id from documents where doc_id in (select doc_id from labels)")
 add("join_anti", lambda t: t("documents", "doc_id").join(t("labels"), "doc_id", "left_anti"), "select doc_id from documents where doc_id not in (select doc_id from labels)")
 add("join_nested_loop", lambda t: t("nation", "n_nationkey").join(F.broadcast(t("region", "r_regionkey")), _c("n_nationkey") % 7 < _c("r_regionkey")), "select n_nationkey, r_regionkey from nation join region on n_nationkey % 7 < r_regionkey")
@@ -80,7 +81,7 @@ add("agg_corr", lambda t: t("lineitem").agg(F.round(F.corr("l_quantity", "l_exte
 add("agg_regr", lambda t: t("lineitem").agg(F.round(F.regr_slope("l_extendedprice", "l_quantity"), 4).alias("b")), "select round(regr_slope(l_extendedprice, l_quantity), 4) as b from lineitem")
 add("agg_approx_distinct", lambda t: t("events").agg((F.abs(F.approx_count_distinct("user_id") - F.countDistinct("user_id")) < 0.15 * F.countDistinct("user_id")).alias("near")), "select true as near")
 add("agg_percentile_approx", lambda t: t("lineitem").agg(F.percentile_approx("l_quantity", 0.5, 100_000).alias("q")), "select quantile_disc(l_quantity, 0.5) as q from lineitem")
-add("agg_sketch", lambda t: t("events").agg(F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("n")))
+add("agg_sketch", lambda t: t("events").agg((F.abs(F.hll_sketch_estimate(F.hll_sketch_agg("user_id")) - F.countDistinct("user_id")) < 0.1 * F.countDistinct("user_id")).alias("near")), "select true as near")
 add("agg_percentile_exact", lambda t: t("orders").agg(F.round(F.percentile("o_totalprice", F.lit(0.9)), 4).alias("q")), "select round(quantile_cont(o_totalprice, 0.9), 4) as q from orders")
 add("agg_having", lambda t: agg_n(t("orders"), "o_custkey").where("n > 15"), "select o_custkey, count(*) as n from orders group by 1 having count(*) > 15")
 add("agg_mode", lambda t: agg_n(t("events"), "event_type").orderBy(F.desc("n"), "event_type").limit(1), "select event_type, count(*) as n from events group by 1 order by n desc, event_type limit 1")
@@ -94,6 +95,7 @@ add("win_percent_rank", lambda t: t("events").select("event_id", F.round(F.perce
 add("win_lag_lead", lambda t: t("events").select("event_id", F.lag("event_id").over(_by()).alias("a"), F.lead("event_id").over(_by()).alias("b")), f"select event_id, lag(event_id) {_WIN} as a, lead(event_id) {_WIN} as b from events")
 add("win_first_last", lambda t: t("events").select("event_id", F.first("event_id").over(_by()).alias("a"), F.last("event_id").over(_by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("b")), f"select event_id, first_value(event_id) {_WIN} as a, last_value(event_id) over (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following) as b from events")
 add("win_running_sum", lambda t: t("events").select("event_id", F.sum("event_id").over(_by().rowsBetween(Window.unboundedPreceding, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows unbounded preceding)::bigint as w from events")
+add("win_prefix_interval", lambda t: t("events").select("user_id", "event_id", F.lit(1).alias("w")).withColumn("high", F.sum("w").over(Window.partitionBy("user_id").orderBy("event_id"))).select("event_id", (_c("high") - _c("w")).alias("low"), "high"), "select event_id, high - 1 as low, high from (select event_id, count(*) over (partition by user_id order by event_id rows unbounded preceding) as high from events)")
 add("win_moving_rows", lambda t: t("events").select("event_id", F.sum("event_id").over(_by().rowsBetween(-2, 0)).alias("w")), "select event_id, sum(event_id) over (partition by user_id order by ts, event_id rows between 2 preceding and current row)::bigint as w from events")
 add("win_moving_range", lambda t: t("orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rangeBetween(-1000, 0)).alias("w")), "select o_orderkey, count(*) over (partition by o_custkey order by o_orderkey range between 1000 preceding and current row) as w from orders")
 
@@ -122,7 +124,7 @@ add("fn_json", lambda t: t("events").select("event_id", F.get_json_object("props
 add("fn_conditional", lambda t: t("documents", "doc_id").join(t("labels"), "doc_id", "left").select("doc_id", F.coalesce("toxic", F.lit(-1)).alias("t"), F.nullif(_c("quality"), F.lit(0)).alias("q")), "select d.doc_id, coalesce(toxic, -1) as t, nullif(quality, 0) as q from documents d left join labels l on d.doc_id = l.doc_id")
 
 # user functions
-add("udf_scalar", lambda t: t("region", "r_regionkey").select("r_regionkey", udfs.t_quantile_udf(_c("r_regionkey") + 2).alias("q")))
+add("udf_scalar", lambda t: t("region", "r_regionkey").select("r_regionkey", F.round(udfs.t_quantile_udf(_c("r_regionkey") + 2), 3).alias("q")), "select r_regionkey, [9.925, 5.841, 4.604, 4.032, 3.707][r_regionkey + 1]::double as q from region")  # the published table of t quantiles
 add("udaf_grouped", lambda t: t("lineitem").groupBy("l_returnflag").agg(F.round(udfs.range_udaf("l_quantity"), 6).alias("r")), "select l_returnflag, round(max(l_quantity) - min(l_quantity), 6) as r from lineitem group by 1")
 add("udf_map_arrow", lambda t: t("orders", "o_orderkey").mapInArrow(udfs.doubled, "o_orderkey long"), "select o_orderkey * 2 as o_orderkey from orders")
 add("udf_apply_arrow", lambda t: t("orders", "o_orderstatus", "o_orderkey").groupBy("o_orderstatus").applyInArrow(udfs.span, "o_orderstatus string, span long"), "select o_orderstatus, max(o_orderkey) - min(o_orderkey) as span from orders group by 1")

@@ -28,13 +28,15 @@ def table(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; one of our own only where nothing is set."""
+    """The folder in spark.checkpoint.dir; one of our own only where nothing is set and all tasks run on this machine."""
     sc = spark.sparkContext
     at = sc.getConf().get("spark.checkpoint.dir")
     if not at:
         current = sc._jsc.sc().getCheckpointDir()
         at = current.get() if current.isDefined() else None
     if not at:
+        if not sc.master.startswith("local"):
+            raise ValueError("a cluster needs spark.checkpoint.dir, a folder that all executors share")
         at = "file://" + tempfile.mkdtemp(prefix="subsetaqp-")
         sc.setCheckpointDir(at)
     return at.rstrip("/")

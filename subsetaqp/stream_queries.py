@@ -73,21 +73,32 @@ SQL["stream_static_join"] = "select c_mktsegment, count(*) as n from events join
 
 
 def stream_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Purchases within a day after a view of the same user."""
+    """Purchases within ten minutes after a view of the same user."""
     e = events(spark, sf_dir)
     v = e.where("event_type = 'view'").select(F.col("user_id").alias("u"), F.col("ts").alias("seen"), F.col("event_id").alias("view_id")).withWatermark("seen", "1 day")
     p = e.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("bought"), "event_id").withWatermark("bought", "1 day")
-    out = v.join(p, F.expr("u = user_id and bought >= seen and bought <= seen + interval 1 day")).select("view_id", "event_id")
+    out = v.join(p, F.expr("u = user_id and bought >= seen and bought <= seen + interval 10 minutes")).select("view_id", "event_id")
     return S.to_table(out)
 
 
-SQL["stream_interval_join"] = "select v.event_id as view_id, p.event_id from events v join events p on v.user_id = p.user_id and v.event_type = 'view' and p.event_type = 'purchase' and p.ts >= v.ts and p.ts <= v.ts + interval 1 day"
+SQL["stream_interval_join"] = "select v.event_id as view_id, p.event_id from events v join events p on v.user_id = p.user_id and v.event_type = 'view' and p.event_type = 'purchase' and p.ts >= v.ts and p.ts <= v.ts + interval 10 minutes"
 
 
 def stream_watermark(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Windows that are closed by the watermark; rows only, as what is late depends on the batches."""
-    out = events(spark, sf_dir).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
-    return S.to_table(out).select(F.col("window.start").alias("start"), "n")
+    """Hours closed by a watermark of one hour. The last file repeats the events of all but the last day: all too late, so none counts.
+
+    Rows are late by the watermark of the batch before, so the last event comes in a batch of its own in between.
+    """
+    rows = table(spark, sf_dir, "events")
+    last = rows.agg(F.max("ts"), F.max("event_id")).first()
+    late = rows.where(F.col("ts") < F.lit(last[0]) - F.expr("interval 1 day"))
+    parts = rows.withColumn("_part", (F.col("event_id") == last[1]).cast("int")).unionByName(late.withColumn("_part", F.lit(2)))
+    path = S.copies(parts, 3, "event_id")
+    out = S.with_event_time(S.read_stream(spark, path, rows.schema)).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
+    return S.to_table(out).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+SQL["stream_watermark"] = "select date_trunc('hour', ts) as start, count(*) as n from events group by 1 having date_trunc('hour', ts) + interval 2 hour <= (select max(ts) from events)"
 
 
 def stream_state(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -114,7 +114,7 @@ def test_draws_follow_the_weights(spark):
 def test_orderings_of_the_comparison(spark):
     """Wider bounds for equal-probability blocks, smaller input for skewed storage, dependence wins only where it holds."""
     sf = "/root/testdata/sf0.01"
-    ours = W.estimated(spark, sf, [Case("m", MAIL, percent=20)]).first()
+    ours = W.measured(spark, sf, [Case("m", MAIL, percent=20)]).first()
     coarse = W.estimated(spark, sf, [Case("m", MAIL, percent=20, size=2000)]).first()
     epb = W.epb(spark, sf, Case("m", MAIL, percent=20, size=2000)).first()
     even = W.estimated(spark, sf, [Case("m", MAIL, "L1", percent=20)]).first()
@@ -165,10 +165,95 @@ def test_map_maintenance(spark):
 def test_plan_prunes_drawn_segments(spark):
     path = fresh(spark, "pruned")
     layout.write_segmented(X.layout(spark, SF, "L1", 50).select("seg_id", "price_c"), path, 8)
-    read = layout.read_segments(spark, path, spark.createDataFrame([(9,), (70,)], "seg_id long"), 8)
-    plan = read._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
-    assert "dynamicpruning" in plan.lower() and "CartesianProduct" not in plan
-    assert {r.seg_id for r in read.select("seg_id").distinct().collect()} == {9, 70}
+    drawn = spark.createDataFrame([(9,), (70,), (71,)], "seg_id long")
+    for limits in ({}, {"listed": 0}, {"listed": 0, "broadcast_rows": 1}):
+        read = layout.read_segments(spark, path, drawn, 8, **limits)
+        text = plan(spark, read)
+        assert ("dynamicpruning" in text.lower()) == bool(limits) and "CartesianProduct" not in text and "PartitionFilters: []" not in text
+        assert {r.seg_id for r in read.select("seg_id").distinct().collect()} == {9, 70, 71}
+
+
+def plan(spark, df):
+    return df._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+
+
+def test_estimates_read_drawn_segments_only(spark):
+    """Rows that Spark's scans read are the rows of the drawn segments, and the map is read by column."""
+    sf = "/root/testdata/sf0.01"
+    rows, occ, segs = X.stored(spark, sf, "L3"), X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")
+    assert occurrence_map.mapped_columns(occ) == set(X.MAP_COLUMNS["L"])
+    assert "PartitionFilters: [isnotnull(column" in plan(spark, occurrence_map.lookup(occ, [("ship_mode", "MAIL")]))
+    job = approx(rows, occ, segs).where(ship_mode="MAIL").sum("price_c").ratio(0.1).run()
+    assert "PartitionFilters: [seg_block" in plan(spark, job) and "EqualTo(seg_id" in plan(spark, job)
+    drawn = draws.draw_segments(approx(rows, occ, segs).where(ship_mode="MAIL").inclusion(), 10, "0")
+    own = drawn.select("seg_id").distinct().join(segs, "seg_id").agg(F.sum("rows")).first()[0]
+    scanned = [n for n, *_ in metrics.scan_metrics(job)]
+    assert own in scanned and max(scanned) == own < 0.1 * rows.rows.count()
+
+
+def test_grouped_estimates_cover_the_exact_values(spark):
+    sf = "/root/testdata/sf0.01"
+    table = X.stored(spark, sf, "L3")
+    job = lambda: approx(table, X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")).where(ship_mode="MAIL").group_by("returnflag")
+    mail = table.rows.where("ship_mode = 'MAIL'").groupBy("returnflag").agg(F.avg("qty").alias("avg"), F.sum("qty").alias("sum"), F.count("*").alias("count"), F.avg((F.col("qty") > 25).cast("int")).alias("share"))
+    exact = {r.returnflag: r for r in mail.collect()}
+    for own, name in ((job().avg("qty"), "avg"), (job().sum("qty"), "sum"), (job().count(), "count"), (job().proportion("qty > 25"), "share")):
+        got = own.ratio(0.6).run().collect()
+        assert {r.returnflag for r in got} == set(exact)
+        assert all(abs(r.estimate - exact[r.returnflag][name]) <= 1.3 * r.bound + 1e-9 for r in got)
+    kept = job().avg("qty").error(0.02).run().collect()
+    assert {r.returnflag for r in kept} == set(exact) and all(r.bound <= 0.02 * r.estimate for r in kept)
+    with pytest.raises(ValueError):
+        job().group_by("estimate")
+
+
+def test_null_predicates_and_fractional_ratios(spark):
+    rows = spark.createDataFrame([(i // 10, None if i % 3 == 0 else "a", i) for i in range(200)], "seg_id long, c string, v long")
+    occ, segs = occurrence_map.build_map(rows, ["c"]), layout.segment_reference(rows)
+    assert approx(rows, occ, segs).where(c=None).count().ratio(1.0).run().first().estimate == 67
+    few, more = (draws.draw_segments(approx(rows, occ, segs).where(c="a").inclusion(), p, "1").count() for p in (0.5, 40.0))
+    assert few == 2 < more
+
+
+def test_draws_reach_their_share_however_skewed(spark):
+    """One heavy and many light segments: the expected number of draws is far too low for a seed that misses the heavy one."""
+    incl = spark.createDataFrame([("a", 0, 100)] + [("a", i, 1) for i in range(1, 400)], "subset_id string, seg_id long, weight long")
+    for seed in map(str, range(6)):
+        got = draws.draw_segments(incl, 30, seed).agg(F.sum("weight"), F.max("w_total")).first()
+        assert got[0] * 100 >= got[1] * 30
+    big = draws.draw_many(incl, 70_000, "s", 10)
+    assert big.count() == 70_000 and big.agg(F.min("draw_no"), F.max("draw_no")).first() == (10, 70_009)
+    assert sorted(map(tuple, draws.draw_many(incl, 50, "s", spread=False).collect())) == sorted(map(tuple, draws.draw_many(incl, 50, "s").collect()))
+
+
+def test_stratified_sample_keeps_what_it_says(spark):
+    from subsetaqp.operators import baselines
+
+    rows = spark.createDataFrame([(i, None if i % 4 == 0 else "big" if i % 7 else "small") for i in range(3000)], "id long, s string")
+    out = baselines.stratified_sample(rows, "s", F.col("id"), 400)
+    sizes = {r.s: r.n for r in rows.groupBy("s").agg(F.count("*").alias("n")).collect()}
+    got = {r.s: (r.n, r.kept, r.w) for r in out.groupBy("s").agg(F.count("*").alias("n"), F.first("kept").alias("kept"), F.first("weight").alias("w")).collect()}
+    assert got == {s: (min(n, 400), min(n, 400), n / min(n, 400)) for s, n in sizes.items()}
+    scans = baselines.stratified_sample_by_scans(rows, "s", F.col("id"), 400)
+    assert sorted(r.id for r in scans.collect()) == sorted(r.id for r in out.collect())
+
+
+def test_multinomial_follows_the_weights(spark):
+    incl = spark.createDataFrame([("a", i, 1 + i % 5) for i in range(40)], "subset_id string, seg_id long, weight long")
+    n, total = 20_000, sum(1 + i % 5 for i in range(40))
+    got = {r.seg_id: r.multiplicity for r in draws.draw_multinomial(incl, n).collect()}
+    chi2 = sum((got.get(i, 0) - n * (1 + i % 5) / total) ** 2 / (n * (1 + i % 5) / total) for i in range(40))
+    assert sum(got.values()) == n and chi2 < chi2_quantile(39, 0.9999)
+
+
+def test_half_mass_share_by_brute_force(spark):
+    occ = [("c", "v", i, n) for i, n in enumerate([9, 1, 5, 5, 5, 2, 1, 1, 1])] + [("c", None, i, 3) for i in range(4)]
+    got = {r.value: r.segments for r in metrics.half_mass_share(spark.createDataFrame(occ, "column string, value string, seg_id long, occ long"), 9).collect()}
+    for value in ("v", None):
+        counts, run, k = sorted((n for _, v, _, n in occ if v == value), reverse=True), 0, 0
+        while 2 * run < sum(counts):
+            run, k = run + counts[k], k + 1
+        assert got[value] == k
 
 
 def test_builder_and_sql(spark):
@@ -190,9 +275,9 @@ def test_builder_and_sql(spark):
 
 def test_error_bound_mode_meets_its_bound(spark):
     sf = "/root/testdata/sf0.01"
-    rows, occ, segs = X.layout(spark, sf, "L3"), X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")
+    rows, occ, segs = X.stored(spark, sf, "L3"), X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")
     r = approx(rows, occ, segs).where(ship_mode="MAIL").sum("price_c").error(0.05).run().first()
-    assert r.bound <= 0.06 * r.estimate
+    assert r.bound <= 0.05 * r.estimate
 
 
 def test_metrics(spark):
@@ -205,8 +290,8 @@ def test_curves_run_every_conjunction_share_and_map():
     from subsetaqp import queries as library
 
     for cases, first, layout in ((library.W12, 1, "L3"), (library.W13, 4, "R3")):
-        wanted = {(k, p, m) for k in (1, 2, 3) for p in (10, 20, 40) for m in ((1,) if k == 1 else (1, k))}
-        assert {(len(c.where), c.percent, len(c.weighted)) for c in cases} == wanted and len(cases) == len(wanted) == len({c.label for c in cases})
+        wanted = {(k, p, m, v) for k in (1, 2, 3) for p in (10, 20, 40) for m in ((1,) if k == 1 else (1, k)) for v in {c.where[0][1] for c in cases}}
+        assert {(len(c.where), c.percent, len(c.weighted), c.where[0][1]) for c in cases} == wanted and len(cases) == len(wanted) == len({c.label for c in cases}) == 45
         assert {c.layout for c in cases} == {layout} and {c.label[:2] for c in cases} == {f"q{k}" for k in range(first, first + 3)}
     assert {(c.layout, c.size, c.percent) for c in library.W8} == {(n, z, p) for n in ("L3", "R3") for z in (100, 1000) for p in (5, 10, 20, 40)}
 
@@ -217,7 +302,7 @@ def test_error_bound_holds_where_top_ups_meet_heavy_segments(spark, monkeypatch)
 
     sf = "/root/testdata/sf0.01"
     rows, occ, segs = X.layout(spark, sf, "L3"), X.occurrence(spark, sf, "L3"), X.segments(spark, sf, "L3")
-    monkeypatch.setattr(estimators, "draws_for_error", lambda z, *_: z.count() + 2)
+    monkeypatch.setattr(estimators, "draws_for_error", lambda out, *_: out.first().draws + 2)
     exact = rows.where("ship_mode = 'MAIL'").agg(F.sum("price_c").cast("double").alias("y")).first().y
     r = approx(rows, occ, segs).where(ship_mode="MAIL").sum("price_c").error(0.01).run().first()
     assert r.bound <= 0.01 * r.estimate and r.lower <= exact <= r.upper
