@@ -20,7 +20,7 @@ SHIP_MODES = ("AIR", "FOB", "MAIL", "RAIL", "REG AIR", "SHIP", "TRUCK")
 TOTAL_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
 MAP_COLUMNS = {"L": ["ship_mode", "disc", "tax", "returnflag", "linestatus"], "R": ["source", "lang", "quality", "toxic"], "D": ["c1", "c2", "c3", "c4", "c5"], "E": ["event_type"]}
 
-_made: dict[tuple, tuple[str, object]] = {}
+_made: dict[tuple, object] = {}
 
 
 def kept(spark: SparkSession, key: tuple, make, write) -> tuple[str, object]:
@@ -90,7 +90,10 @@ def stored(spark: SparkSession, sf_dir: str, name: str, size: int | None = None)
     """The layout as stored segments: one row group a segment, a directory for every few."""
     size = size or segment_size(name)
     path, schema = kept(spark, (sf_dir, name, size, "stored"), lambda: with_block(layout(spark, sf_dir, name, size), BLOCK), lambda df, at: write_segmented(df.drop("seg_block"), at, BLOCK, size))
-    return Segmented(spark, path, BLOCK, schema)
+    key = (spark.sparkContext.applicationId, path)
+    if key not in _made:
+        _made[key] = Segmented(spark, path, BLOCK, schema)
+    return _made[key]
 
 
 def occurrence(spark: SparkSession, sf_dir: str, name: str, size: int | None = None) -> DataFrame:

@@ -27,11 +27,15 @@ FEW = 100_000
 PPM = 1_000_000
 
 
-def cumulative(rows: DataFrame, keys: list[str], order: str, value: str, block_of: int) -> DataFrame:
+def cumulative(rows: DataFrame, keys: list[str], order: str, value: str, block_of: int | None) -> DataFrame:
     """rows with high, the running sum of ``value`` by the dense number ``order`` within the keys, and w_total, its sum.
 
-    Sums of blocks first, then places inside a block: no window spans all rows of a key.
+    Sums of blocks first, then places inside a block: no window spans all rows of a key. Few rows that are in one task
+    anyway need no blocks (None).
     """
+    if block_of is None:
+        by = Window.partitionBy(*keys)
+        return rows.withColumn("high", F.sum(value).over(by.orderBy(order))).withColumn("w_total", F.sum(value).over(by))
     rows = rows.withColumn("_block", F.expr(f"{order} div {block_of}"))
     blocks = rows.groupBy(*keys, "_block").agg(F.sum(value).alias("_w"))
     by = Window.partitionBy(*keys)
@@ -41,9 +45,9 @@ def cumulative(rows: DataFrame, keys: list[str], order: str, value: str, block_o
     return rows.join(blocks, [*keys, "_block"]).withColumn("high", high).drop("_block", "_before")
 
 
-def prefix_ranges(incl: DataFrame) -> DataFrame:
+def prefix_ranges(incl: DataFrame, block_of: int | None = BLOCK_OF) -> DataFrame:
     """incl (subset_id, seg_id, weight) with low and high: the cumulative range [low, high) of each segment."""
-    out = cumulative(incl.where("weight > 0"), ["subset_id"], "seg_id", "weight", BLOCK_OF)
+    out = cumulative(incl.where("weight > 0"), ["subset_id"], "seg_id", "weight", block_of)
     return out.withColumn("low", F.col("high") - F.col("weight"))
 
 
@@ -55,9 +59,9 @@ def draw_many(incl: DataFrame, n: int | DataFrame, seed: str = "0", first: int =
     """(subset_id, draw_no, seg_id, weight, w_total): draws first .. first + n - 1 of every subset of ``incl``.
 
     A range join by buckets of the cumulative scale: a segment is listed in each bucket that its range touches. ``n`` is
-    a number for all subsets, or a table (subset_id, first, n). Without ``spread`` numbers are made where the totals are.
+    a number for all subsets, or a table (subset_id, first, n). Without ``spread`` all is done where the weights are, one task.
     """
-    ranges = prefix_ranges(incl).select("subset_id", "seg_id", *[F.col(c).cast("decimal(38,0)").alias(c) for c in ("weight", "low", "high", "w_total")])
+    ranges = prefix_ranges(incl, BLOCK_OF if spread else None).select("subset_id", "seg_id", *[F.col(c).cast("decimal(38,0)").alias(c) for c in ("weight", "low", "high", "w_total")])
     width = F.greatest(F.expr(f"w_total div {buckets}"), F.lit(1))
     listed = ranges.withColumn("width", width).withColumn("bucket", F.explode(F.sequence(F.expr("low div width"), F.expr("(high - 1) div width"))))
     total = totals(incl.where("weight > 0")).select("subset_id", F.col("w_total").cast("decimal(38,0)").alias("_total"))
@@ -108,20 +112,23 @@ def draw_multinomial(incl: DataFrame, n: int, seed: int = 0) -> DataFrame:
     return rows.join(F.broadcast(share), "block").groupBy("block").applyInArrow(local, "seg_id long, multiplicity long")
 
 
-def stop_at_shares(draws: DataFrame, shares: DataFrame, least: int = 2) -> DataFrame:
+def stop_at_shares(draws: DataFrame, shares: DataFrame, least: int = 2, block_of: int | None = DRAW_BLOCK) -> DataFrame:
     """Keeps draws while the rows drawn before stay below the share of the subset, in units of the weights.
 
-    draws (set_id, ...) and shares (subset_id, set_id, ppm): subsets of one set are prefixes of the same draws.
+    draws (set_id, ...) and shares (subset_id, set_id, ppm): subsets of one set are prefixes of the same draws. ``crosses``
+    marks the draw that reaches the share.
     """
-    run = cumulative(draws.withColumn("_w", F.col("weight").cast("decimal(38,0)")).withColumnRenamed("w_total", "_total"), ["set_id"], "draw_no", "_w", DRAW_BLOCK)
+    run = cumulative(draws.withColumn("_w", F.col("weight").cast("decimal(38,0)")).withColumnRenamed("w_total", "_total"), ["set_id"], "draw_no", "_w", block_of)
     before = F.col("high") - F.col("_w")
-    kept = run.join(shares, "set_id").where((before * PPM < F.col("_total") * F.col("ppm")) | (F.col("draw_no") < least))
-    return kept.select("subset_id", "draw_no", "seg_id", "weight", F.col("_total").alias("w_total"))
+    below = before * PPM < F.col("_total") * F.col("ppm")
+    kept = run.join(shares, "set_id").where(below | (F.col("draw_no") < least))
+    crosses = below & (F.col("high") * PPM >= F.col("_total") * F.col("ppm"))
+    return kept.select("subset_id", "draw_no", "seg_id", "weight", F.col("_total").alias("w_total"), crosses.alias("crosses"))
 
 
 def stop_at_ratio(draws: DataFrame, percent: float, least: int = 2) -> DataFrame:
     shares = draws.select("subset_id", F.col("subset_id").alias("set_id"), F.lit(round(percent * PPM / 100)).alias("ppm")).distinct()
-    return stop_at_shares(draws.withColumnRenamed("subset_id", "set_id"), shares, least)
+    return stop_at_shares(draws.withColumnRenamed("subset_id", "set_id"), shares, least).drop("crosses")
 
 
 def expected_draws(incl: DataFrame, shares: DataFrame) -> DataFrame:
@@ -138,23 +145,28 @@ def draw_shares(incl: DataFrame, shares: DataFrame, seed: str = "0", sizing: str
     subset does. ``fixed`` takes the expected number, unbiased. The weights are read once. Few weights and draws stay in
     one task, without a shuffle; the draws are the same.
     """
-    seen = Observation()
+    spark, seen = incl.sparkSession, Observation()
     incl = written(incl.where("weight > 0").observe(seen, F.count(F.lit(1)).alias("n")), "weights")
     small = seen.get["n"] <= FEW
     incl = incl.coalesce(1) if small else incl
     expected = expected_draws(incl, shares)
+    if small:  # no more sets than weights; listed, so that nothing is joined or counted again
+        listed = expected.collect()
+        expected = spark.createDataFrame(listed, expected.schema)
     need = expected.groupBy("set_id").agg(F.max("n").alias("n"), F.max("ppm").alias("ppm"))
     ask = need.select(F.col("set_id").alias("subset_id"), F.lit(0).cast("long").alias("first"), F.col("n") if sizing == "fixed" else (2 * F.col("n") + 16).alias("n"))
+    few = small and 2 * sum(r.n for r in listed) <= FEW
     while True:
-        if small:  # no more sets than weights
-            numbers = ask.collect()
-            ask = incl.sparkSession.createDataFrame(numbers, ask.schema)
-        few = small and sum(r.n for r in numbers) <= FEW
         drawn = draw_many(incl, ask if few else written(ask, "numbers"), seed, spread=not few).withColumnRenamed("subset_id", "set_id")
         if sizing == "fixed":
             return written(drawn.join(expected, "set_id").where("draw_no < n").select("subset_id", "draw_no", "seg_id", "weight", "w_total"), "draws")
-        out = written(stop_at_shares(drawn, shares), "draws")
-        got = (out.coalesce(1) if few else out).groupBy("subset_id").agg(F.sum("weight").alias("w"), F.max("w_total").alias("t")).join(shares, "subset_id")
+        # the draw that crosses the share is the only one of its subset that does
+        crossed = Observation()
+        out = stop_at_shares(drawn if few else written(drawn, "drawn"), shares, block_of=None if few else DRAW_BLOCK)
+        out = written(out.observe(crossed, F.sum(F.col("crosses").cast("int")).alias("n")).drop("crosses"), "draws")
+        if few and (crossed.get["n"] or 0) == len(listed):
+            return out
+        got = out.groupBy("subset_id").agg(F.sum("weight").alias("w"), F.max("w_total").alias("t")).join(shares, "subset_id")
         short = got.where(F.col("w") * PPM < F.col("t") * F.col("ppm")).select(F.col("set_id").alias("subset_id")).distinct()
         if short.isEmpty():
             return out

@@ -85,15 +85,16 @@ def _ranges(ids: list[int]) -> list[tuple[int, int]]:
     return out
 
 
-def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF, broadcast_rows: int = BROADCAST_ROWS, listed: int = LISTED, schema=None) -> DataFrame:
+def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF, broadcast_rows: int = BROADCAST_ROWS, listed: int = LISTED, rows: DataFrame | None = None) -> DataFrame:
     """All rows of the drawn segments, each once; nothing else is read.
 
     Few segments are listed: their directories are partition filters and their ranges reach the row groups. More are a
     broadcast whose blocks prune directories at run time. Beyond ``broadcast_rows`` only the blocks are, far fewer, and
-    the segments are matched by a shuffle. ``draws`` should be a written table: it is looked at first.
+    the segments are matched by a shuffle. ``draws`` should be a written table: it is looked at first. ``rows`` is the
+    table at ``path`` if it has been listed already.
     """
     wanted = with_block(draws.select("seg_id").distinct(), block_of).where("seg_id >= 0")  # a filter, so that Spark prunes by it
-    rows = spark.read.schema(schema).parquet(path) if schema else spark.read.parquet(path)
+    rows = rows or spark.read.parquet(path)
     few = wanted.limit(listed + 1).collect()
     if len(few) <= listed:
         ids = sorted(r.seg_id for r in few)
@@ -105,14 +106,14 @@ def read_segments(spark, path: str, draws: DataFrame, block_of: int = BLOCK_OF,
 
 
 class Segmented:
-    """A table in the physical layout that ``write_segmented`` makes."""
+    """A table in the physical layout that ``write_segmented`` makes; its files are listed once."""
 
     def __init__(self, spark, path: str, block_of: int = BLOCK_OF, schema=None):
         self.spark, self.path, self.block_of = spark, path, block_of
         self.rows = spark.read.schema(schema).parquet(path) if schema else spark.read.parquet(path)
 
     def read(self, draws: DataFrame, **limits) -> DataFrame:
-        return read_segments(self.spark, self.path, draws, self.block_of, schema=self.rows.schema, **limits)
+        return read_segments(self.spark, self.path, draws, self.block_of, rows=self.rows, **limits)
 
 
 def drawn_rows(rows: DataFrame | Segmented, draws: DataFrame) -> DataFrame:
