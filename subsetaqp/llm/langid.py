@@ -4,7 +4,8 @@ Each language has a probability for every piece of the vocabulary. The probabili
 segmentations into pieces (forward algorithm); a text's score is the sum of its words' log probabilities and the
 language's log share. Piece probabilities are fitted by expectation-maximisation (forward-backward expected counts) on
 word counts of a bounded sample of labelled documents, about ``PER_LANG`` a language chosen by hash. Words are runs of
-letters, lower-cased; pieces never cross words, so each distinct word is summed once per task and remembered.
+letters, lower-cased, of any length, summed whole; pieces never cross words, so each distinct word is summed once per
+task and remembered.
 
 Defined cases: a null text or one without letters is ``und`` with score 0; without any learned language every text is
 ``und``; null languages teach nothing; repeated rows agree; only the text enters a prediction.
@@ -24,9 +25,9 @@ from ._base import tidied
 
 #: Documents of one language that the fit sees, about.
 PER_LANG = 1000
-#: Words longer than this are scored in parts.
-PART = 24
-MAX_PIECE, ROUNDS, SMOOTH = 12, 4, 0.01
+#: Words longer than this are summed in logarithms, as products of that many probabilities could vanish.
+LONG_WORD = 24
+ROUNDS, SMOOTH = 4, 0.01
 LETTERS = re.compile(r"[^\W\d_]+")
 
 
@@ -40,20 +41,20 @@ def load_pieces(model_file: str) -> dict[str, int]:
 
     sp = sentencepiece.SentencePieceProcessor(model_file=model_file)
     every = (sp.id_to_piece(i) for i in range(sp.get_piece_size()) if not sp.is_control(i) and not sp.is_byte(i) and not sp.is_unknown(i))
-    fit = [p for p in every if len(p) <= MAX_PIECE and p == p.lower() and (LETTERS.fullmatch(p.lstrip("▁")) or p == "▁")]
+    fit = [p for p in every if p == p.lower() and (LETTERS.fullmatch(p.lstrip("▁")) or p == "▁")]
     return {p: i for i, p in enumerate(dict.fromkeys(fit))}
 
 
-def parts(word: str) -> list[str]:
-    return ["▁" + word] if len(word) <= PART else ["▁" + word[:PART], *(word[i : i + PART] for i in range(PART, len(word), PART))]
+def longest(pieces: dict[str, int]) -> int:
+    return max(map(len, pieces), default=1)
 
 
 class Lattice:
-    """Piece numbers of all substrings of words of one length: ids[j, i, l] for piece length l + 1 ending before i + 1."""
+    """Piece numbers of all substrings of words of one length: ids[i, l, word] for piece length l + 1 ending before i + 1."""
 
-    def __init__(self, words: list[str], pieces: dict[str, int]):
+    def __init__(self, words: list[str], pieces: dict[str, int], wide: int):
         n, none, unknown = len(words[0]), len(pieces), len(pieces) + 1
-        wide = min(MAX_PIECE, n)
+        wide = min(wide, n)
         self.n, self.wide = n, wide
         ids = np.full((n, wide, len(words)), none, np.int32)
         get = pieces.get
@@ -76,8 +77,31 @@ class Lattice:
             alpha.append(a)
         return alpha
 
+    def forward_log(self, p: np.ndarray) -> list[np.ndarray]:
+        """The logarithms of ``forward``."""
+        with np.errstate(divide="ignore"):
+            lp = np.log(p)
+        alpha = [np.zeros((self.ids.shape[2], p.shape[1]))]
+        for i in range(self.n):
+            a = alpha[i] + lp[self.ids[i, 0]]
+            for k in range(1, min(self.wide, i + 1)):
+                own = self.ids[i, k]
+                some = np.flatnonzero(own < p.shape[0] - 2)
+                if len(some):
+                    a[some] = np.logaddexp(a[some], alpha[i - k][some] + lp[own[some]])
+            alpha.append(a)
+        return alpha
+
+    def log_total(self, p: np.ndarray) -> np.ndarray:
+        """Words x languages: the log of the summed probability of all segmentations."""
+        if self.n <= LONG_WORD + 1:
+            return np.log(np.maximum(self.forward(p)[-1], 1e-300))
+        return self.forward_log(p)[-1]
+
     def expected(self, p: np.ndarray, count: np.ndarray, total: np.ndarray) -> None:
         """Adds the expected piece counts under ``p`` of words that occur ``count`` (words x languages) times."""
+        if self.n > LONG_WORD + 1:
+            return self._expected_log(p, count, total)
         alpha = self.forward(p)
         z = np.maximum(alpha[-1], 1e-300)
         beta = [np.zeros_like(z) for _ in range(self.n)] + [count / z]
@@ -92,20 +116,38 @@ class Lattice:
                         total[:, c] += np.bincount(own[some], weights=flow[:, c] * alpha[i - k][some, c], minlength=len(total))
 
 
+    def _expected_log(self, p: np.ndarray, count: np.ndarray, total: np.ndarray) -> None:
+        alpha = self.forward_log(p)
+        with np.errstate(divide="ignore"):
+            lp = np.log(p)
+        beta = [np.full_like(alpha[0], -np.inf) for _ in range(self.n)] + [np.zeros_like(alpha[0])]
+        for i in range(self.n - 1, -1, -1):
+            for k in range(min(self.wide, i + 1)):
+                own = self.ids[i, k]
+                some = np.flatnonzero(own != p.shape[0] - 2)
+                if len(some):
+                    flow = lp[own[some]] + beta[i + 1][some]
+                    beta[i - k][some] = np.logaddexp(beta[i - k][some], flow)
+                    share = np.exp(flow + alpha[i - k][some] - alpha[-1][some]) * count[some]
+                    for c in range(p.shape[1]):
+                        total[:, c] += np.bincount(own[some], weights=share[:, c], minlength=len(total))
+
+
 class Model:
     def __init__(self, langs: list[str], prior: np.ndarray, p: np.ndarray, pieces: dict[str, int]):
         self.langs, self.prior, self.p, self.pieces = langs, prior, p, pieces
+        self.wide = longest(pieces)
 
     def words(self, words: list[str]) -> np.ndarray:
         """Log probabilities, words x languages."""
         out = np.zeros((len(words), len(self.langs)))
         by: dict[int, list[tuple[int, str]]] = {}
         for i, w in enumerate(words):
-            for part in parts(w):
-                by.setdefault(len(part), []).append((i, part))
+            by.setdefault(len(w), []).append((i, "▁" + w))
         for own in by.values():
-            z = Lattice([x for _, x in own], self.pieces).forward(self.p)[-1]
-            np.add.at(out, [i for i, _ in own], np.log(np.maximum(z, 1e-300)))
+            for at in range(0, len(own), step := max(1, 400_000 // len(own[0][1]))):
+                some = own[at : at + step]
+                out[[i for i, _ in some]] = Lattice([x for _, x in some], self.pieces, self.wide).log_total(self.p)
         return out
 
 
@@ -114,11 +156,10 @@ def fit(counts: dict[str, Counter], shares: dict[str, float], pieces: dict[str,
     langs = sorted(counts)
     words = sorted({w for c in counts.values() for w in c})
     by: dict[int, list[tuple[str, list[int]]]] = {}
+    wide = longest(pieces)
     for w in words:
-        row = [counts[x][w] for x in langs]
-        for part in parts(w):
-            by.setdefault(len(part), []).append((part, row))
-    groups = [(Lattice([x for x, _ in own[k : k + 50_000]], pieces), np.array([r for _, r in own[k : k + 50_000]], float)) for own in by.values() for k in range(0, len(own), 50_000)]
+        by.setdefault(len(w), []).append(("▁" + w, [counts[x][w] for x in langs]))
+    groups = [(Lattice([x for x, _ in own[k : k + 50_000]], pieces, wide), np.array([r for _, r in own[k : k + 50_000]], float)) for own in by.values() for k in range(0, len(own), 50_000)]
     p = np.full((len(pieces) + 2, len(langs)), 1 / (len(pieces) + 2))
     p[-2] = 0
     for _ in range(ROUNDS):

@@ -438,10 +438,66 @@ def test_language_id(spark):
 def test_language_forward_sums_all_segmentations():
     pieces = {"▁": 0, "a": 1, "b": 2, "ab": 3, "▁a": 4}
     p = np.array([[0.1], [0.2], [0.3], [0.05], [0.25], [0.0], [0.01]])
-    z = langid.Lattice(["▁ab"], pieces).forward(p)[-1][0, 0]
+    z = langid.Lattice(["▁ab"], pieces, 2).forward(p)[-1][0, 0]
     assert abs(z - (0.1 * 0.2 * 0.3 + 0.1 * 0.05 + 0.25 * 0.3)) < 1e-12
 
 
+def all_segmentations(word, model, lang):
+    """The sum over every way to cut the word into pieces, written out one by one."""
+    total = 0.0
+    for cuts in range(1 << (len(word) - 1)):
+        at, product = 0, 1.0
+        for end in [i + 1 for i in range(len(word) - 1) if cuts >> i & 1] + [len(word)]:
+            piece = word[at:end]
+            number = model.pieces.get(piece, len(model.pieces) + 1 if end - at == 1 else None)
+            product *= 0.0 if number is None else model.p[number, lang]
+            at = end
+        total += product
+    return total
+
+
+def test_language_identify_against_brute_force(spark):
+    texts = ["der hund und die katze", "the dog and the cat", "Der Hund", "the the THE", "qzx ünd", "el perro y"]
+    rows = [(i, t, x) for i, (t, x) in enumerate(zip(texts * 5, ["de", "en", "de", "en", "de", "es"] * 5))]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = langid.train(df, PIECES)
+    odd = [(1, "the katze", "x"), (1, "the katze", "x"), (2, "perro der", None), (3, "1 2", None), (4, "and y und", "en")]
+    got = langid.identify(spark.createDataFrame(odd, "doc_id long, text string, lang string"), model, ["doc_id"]).collect()
+    assert len(got) == len(odd)
+    for r in got:
+        text = next(t for i, t, _ in odd if i == r.doc_id)
+        words = re.findall(r"[a-z]+", text)
+        if not words:
+            assert (r.lang_pred, r.score) == ("und", 0.0)
+            continue
+        logs = np.array([model.prior[k] + sum(np.log(all_segmentations("▁" + w, model, k)) for w in words) for k in range(len(model.langs))])
+        share = np.exp(logs - logs.max())
+        assert r.lang_pred == model.langs[int(np.argmax(logs))] and abs(r.score - share.max() / share.sum()) < 1e-5
+
+
+def test_language_long_words_are_whole():
+    """Words of any length are summed whole: in logarithms beyond LONG_WORD letters, with the same numbers and fit."""
+    rng = np.random.default_rng(3)
+    pieces = {x: i for i, x in enumerate(["▁", "a", "b", "ab", "ba", "aba", "abababababababab"])}
+    p = rng.random((len(pieces) + 2, 2))
+    p[-2] = 0
+    p /= p.sum(axis=0)
+    words = ["▁" + "".join(rng.choice(list("abc"), 20)) for _ in range(5)]
+    lattice = langid.Lattice(words, pieces, langid.longest(pieces))
+    assert np.allclose(np.exp(lattice.forward_log(p)[-1]), lattice.forward(p)[-1])
+    plain, logs = np.zeros_like(p), np.zeros_like(p)
+    count = rng.integers(0, 4, (5, 2)).astype(float)
+    lattice.expected(p, count, plain)
+    lattice._expected_log(p, count, logs)
+    assert np.allclose(plain, logs)
+    model = langid.Model(["x", "y"], np.zeros(2), p, pieces)
+    for n in (25, 60, 3000):
+        whole = model.words(["ab" * (n // 2)])
+        assert np.isfinite(whole).all() and (whole > n * np.log(p[p > 0].min())).all()
+    one = "ab" * 13
+    assert np.allclose(model.words([one])[0], np.log(langid.Lattice(["▁" + one], pieces, 16).forward(p)[-1][0]))
+
+
 def test_pipeline_against_brute_force(spark):
     import corpus_pipeline as C
 
