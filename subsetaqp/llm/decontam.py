@@ -1,35 +1,46 @@
 """Benchmark decontamination with a generalised suffix automaton over the words of the test items.
 
-The automaton of all normalised items is built once on the driver in shards of bounded size, and broadcast. Tasks
-stream each document's words through it, track the longest match that ends at every word, and mark the words that lie
-in an occurrence of an item window. A vectorised filter on word bigrams first finds the runs that could hold a window,
-so only those runs walk the automaton; a window of ten words has nine consecutive bigrams of the items, so none is lost.
-
-Defined cases: a null or empty text has no words and no hits; an item without words is no window; repeated rows are
-each judged alone; extra columns stay untouched (result columns that clash are replaced).
+Tasks stream each document's words through the automaton, track the longest match that ends at every word, and mark the
+words that lie in an occurrence of an item window. A vectorised filter on word bigrams first finds the runs that could
+hold a window, so only those runs walk the automaton; a window of ten words has nine consecutive bigrams of the items,
+so none is lost.
+
+Items of up to ``SHARD_CHARS`` characters in all make one automaton, which is broadcast. More items are dealt to shards
+of about that size, each built by a task and kept as a file. Then only a filter of fixed size is broadcast: flags of the
+items' bigrams. Runs that pass it go to the shards that share an anchor with them (the least bigram hash of a window),
+and tasks walk them shard by shard, one automaton in memory at a time. What a text's runs hit returns to every row with
+that text by its 128-bit digest. Both ways give the same rows.
+
+Defined cases: a null or empty text has no words and no hits; an item without words is no window; an item without an id
+has windows that hit but no id to list; rows that repeat an item are one; repeated documents are each judged alone;
+extra columns stay untouched (result columns that clash are replaced).
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+import pickle
+import zlib
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._base import ALNUM, alnum_words, binaries, slices, texts_of, tidied
+from ._base import ALNUM, Memo, alnum_words, binaries, filesystem, slices, texts_of, tidied, work_dir, written
 
 WINDOW = 10
-#: Words of test items in one broadcast automaton (about 400 bytes a word); more items make more shards.
-SHARD_WORDS = 200_000
+#: Characters of test items in one automaton (about 60 bytes a character); more items make more shards.
+SHARD_CHARS = 1_000_000
+#: Flags of the filter over item bigrams (a bit each when broadcast), the rows they travel in, and tasks that a shard's runs are dealt to.
+FLAG_BITS, CHUNKS, SALTS = 26, 64, 32
 
 
 class SuffixAutomaton:
     """Generalised suffix automaton of word-id sequences with the windows that end in each state."""
 
-    def __init__(self, items: list[tuple[str, list[bytes]]], window: int = WINDOW):
+    def __init__(self, items: list[tuple[str | None, list[bytes]]], window: int = WINDOW):
         self.window = window
         self.vocab: dict[bytes, int] = {}
         self.items = [name for name, _ in items]
@@ -151,22 +162,6 @@ class _Minus:
 _MINUS = _Minus()
 
 
-def automata(benchmark: DataFrame, window: int = WINDOW, shard_words: int = SHARD_WORDS) -> Iterator[SuffixAutomaton]:
-    """Automata of all items, each over about ``shard_words`` words, read as a stream; one item is never cut."""
-    items, size = [], 0
-    rows = benchmark.select(F.col("item_id").cast("string").alias("i"), F.col("text").cast("string").alias("t")).where("t is not null")
-    for r in rows.toLocalIterator():
-        words = alnum_words(r.t.encode())
-        if words and r.i is not None:
-            items.append((r.i, words))
-            size += len(words)
-        if size >= shard_words:
-            yield SuffixAutomaton(items, window)
-            items, size = [], 0
-    if items:
-        yield SuffixAutomaton(items, window)
-
-
 def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     out: list[tuple[int, int]] = []
     for a, b in sorted(spans):
@@ -194,42 +189,191 @@ def cut(text: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join([*out, text[at:]])
 
 
-def scan(docs: DataFrame, benchmark: DataFrame, keep: list[str], with_text: bool = False, window: int = WINDOW, shard_words: int = SHARD_WORDS) -> DataFrame:
-    """Columns ``keep`` of docs with n_words, n_hit, n_items, items_sha256, contaminated and, if asked, ``clean_text``."""
-    sc = docs.sparkSession.sparkContext
-    shards = [sc.broadcast(a) for a in automata(benchmark, window, shard_words)]
+_NEW = {"n_words": (pa.int64(), "long"), "n_hit": (pa.int64(), "long"), "n_items": (pa.int64(), "long"), "items_sha256": (pa.string(), "string"), "contaminated": (pa.bool_(), "boolean"), "clean_text": (pa.string(), "string")}
+
+
+def _judged(docs: DataFrame, keep: list[str], with_text: bool, find, more: tuple[str, ...] = ()) -> DataFrame:
+    """Columns ``keep`` with the result columns; ``find(words, row)`` gives a text's hit spans and item ids, row holding the columns ``more``."""
     kept = keep if "_all" in keep else list(dict.fromkeys([*keep, "text"]))
-    new = {"n_words": pa.int64(), "n_hit": pa.int64(), "n_items": pa.int64(), "items_sha256": pa.string(), "contaminated": pa.bool_()}
-    new |= {"clean_text": pa.string()} if with_text else {}
+    new = {k: t for k, (t, _) in _NEW.items() if with_text or k != "clean_text"}
     left = [c for c in keep if c not in new]
 
     def run(batches):
         for batch in (part for whole in batches for part in slices(whole)):
             rows = {k: [] for k in new}
-            for text in binaries(texts_of(batch)):
+            others = zip(*(batch[c].to_pylist() for c in more)) if more else iter(lambda: (), None)
+            for text, row in zip(binaries(texts_of(batch)), others):
                 words = alnum_words(text or b"")
-                spans, names = [], set()
-                for shard in shards:
-                    s, found = shard.value.hits(words)
-                    spans += s
-                    names.update(shard.value.items[k] for k in found)
+                spans, names = find(words, row)
+                names = sorted(x for x in names if x is not None)
                 spans = merged(spans)
                 n = sum(b - a for a, b in spans)
                 rows["n_words"].append(len(words))
                 rows["n_hit"].append(n)
                 rows["n_items"].append(len(names))
-                rows["items_sha256"].append(hashlib.sha256(",".join(sorted(names)).encode()).hexdigest())
+                rows["items_sha256"].append(hashlib.sha256(",".join(names).encode()).hexdigest())
                 rows["contaminated"].append(n > 0)
                 if with_text:
                     rows["clean_text"].append(None if text is None else cut(text, spans).decode() if spans else text.decode())
             arrays = [batch[c] for c in left] + [pa.array(rows[k], t) for k, t in new.items()]
             yield pa.RecordBatch.from_arrays(arrays, names=[*left, *new])
 
-    types = {"n_words": "long", "n_hit": "long", "n_items": "long", "items_sha256": "string", "contaminated": "boolean", "clean_text": "string"}
     schema = docs.select(*left).schema
     for k in new:
-        schema = schema.add(k, types[k])
-    return docs.select(*kept).mapInArrow(tidied(run), schema)
+        schema = schema.add(k, _NEW[k][1])
+    return docs.select(*kept, *more).mapInArrow(tidied(run), schema)
+
+
+def scan(docs: DataFrame, benchmark: DataFrame, keep: list[str], with_text: bool = False, window: int = WINDOW, shard_chars: int = SHARD_CHARS) -> DataFrame:
+    """Columns ``keep`` of docs with n_words, n_hit, n_items, items_sha256, contaminated and, if asked, ``clean_text``."""
+    items = benchmark.select(F.col("item_id").cast("string").alias("i"), F.col("text").cast("string").alias("t")).where("t <> ''").distinct()
+    size = items.agg(F.sum(F.length("t"))).first()[0] or 0
+    if size > shard_chars:
+        return _sharded(docs, items, keep, with_text, window, -(-size // shard_chars))
+    rows = sorted(((r.i, alnum_words(r.t.encode())) for r in items.collect()), key=lambda x: (x[0] is None, x))
+    shared = docs.sparkSession.sparkContext.broadcast(SuffixAutomaton([x for x in rows if x[1]], window))
+
+    def find(words, _):
+        spans, found = shared.value.hits(words)
+        return spans, {shared.value.items[k] for k in found}
+
+    return _judged(docs, keep, with_text, find)
+
+
+# ---------------------------------------------------------------- items beyond one automaton
+
+
+def _hashes(words: list[bytes], known: Memo) -> np.ndarray:
+    return np.fromiter(map(known.__getitem__, words), np.uint64, len(words))
+
+
+def _bigrams(h: np.ndarray) -> np.ndarray:
+    x = (h[:-1] ^ (h[:-1] >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15) + h[1:]
+    return (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+
+
+def _flag(x: np.ndarray) -> np.ndarray:
+    return (x >> np.uint64(64 - FLAG_BITS)).astype(np.int64)
+
+
+def _anchors(h: np.ndarray, m: int) -> np.ndarray:
+    """Of every window of m words its least bigram hash (of one word: its own); windows of equal words have equal anchors."""
+    if len(h) < m:
+        return h[:0]
+    return np.unique(h if m == 1 else np.lib.stride_tricks.sliding_window_view(_bigrams(h), m - 1).min(axis=1))
+
+
+def _word_hash() -> Memo:
+    return Memo(xxhash.xxh3_64_intdigest, 1_000_000)
+
+
+def _flags(items: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Flags of the items' bigrams and of their one-word windows, put together in two steps; their size is fixed."""
+
+    def run(batches):
+        known, out = _word_hash(), [np.zeros(1 << FLAG_BITS, bool) for _ in range(2)]
+        for batch in batches:
+            for text in batch["t"].to_pylist():
+                h = _hashes(alnum_words(text.encode()), known)
+                out[0][_flag(_bigrams(h) if len(h) > 1 else h[:0])] = True
+                out[1][_flag(h if len(h) == 1 else h[:0])] = True
+        for kind, flags in enumerate(out):
+            for k, part in enumerate(np.split(flags, CHUNKS)):
+                if part.any():
+                    yield pa.RecordBatch.from_arrays([pa.array([kind]), pa.array([k]), pa.array([zlib.compress(np.packbits(part).tobytes(), 1)], pa.binary())], names=["kind", "chunk", "bits"])
+
+    def either(pdf):
+        total = np.zeros((1 << FLAG_BITS) // CHUNKS // 8, np.uint8)
+        for x in pdf["bits"]:
+            total |= np.frombuffer(zlib.decompress(x), np.uint8)
+        return pdf.iloc[:1].assign(bits=zlib.compress(total.tobytes(), 1))
+
+    parts = items.mapInArrow(run, "kind long, chunk long, bits binary").withColumn("part", F.abs(F.hash("bits") % 61))
+    met = parts.groupBy("kind", "chunk", "part").applyInPandas(either, parts.schema).groupBy("kind", "chunk").applyInPandas(either, parts.schema)
+    out = np.zeros((2, CHUNKS, (1 << FLAG_BITS) // CHUNKS // 8), np.uint8)
+    for r in met.toLocalIterator():
+        out[r.kind, r.chunk] = np.frombuffer(zlib.decompress(r.bits), np.uint8)
+    return out[0].reshape(-1), out[1].reshape(-1)
+
+
+def _is_set(flags: np.ndarray, x: np.ndarray) -> np.ndarray:
+    at = _flag(x)
+    return (flags[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)
+
+
+def _sharded(docs: DataFrame, items: DataFrame, keep: list[str], with_text: bool, window: int, shards: int) -> DataFrame:
+    sc = docs.sparkSession.sparkContext
+    items = written(items.withColumn("shard", F.pmod(F.xxhash64("i", "t"), F.lit(shards)).cast("int")), "items")
+    path = work_dir(docs.sparkSession, "automata")
+
+    def build(table: pa.Table) -> pa.Table:
+        rows = sorted(((i, alnum_words(t.encode())) for i, t in zip(table["i"].to_pylist(), table["t"].to_pylist())), key=lambda x: (x[0] is None, x))
+        return pa.table({"shard": table["shard"][:1], "automaton": pa.array([zlib.compress(pickle.dumps(SuffixAutomaton([x for x in rows if x[1]], window)), 1)], pa.binary())})
+
+    items.groupBy("shard").applyInArrow(build, "shard int, automaton binary").write.partitionBy("shard").parquet(path)
+
+    def item_anchors(batches):
+        known = _word_hash()
+        for batch in batches:
+            out = []
+            for text, shard in zip(batch["t"].to_pylist(), batch["shard"].to_pylist()):
+                h = _hashes(alnum_words(text.encode()), known)
+                m = min(window, len(h))
+                out += [(m, int(x), shard) for x in _anchors(h, m).view(np.int64)] if m else []
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate((pa.int32(), pa.int64(), pa.int32()))], names=["m", "anchor", "shard"])
+
+    anchors = written(items.mapInArrow(item_anchors, "m int, anchor long, shard int").distinct(), "anchors")
+    lengths = sorted(r.m for r in anchors.select("m").distinct().collect())
+    flags = sc.broadcast(_flags(items))
+    body = F.col("_all.text") if "_all" in keep else F.col("text")
+    keyed = docs.select(*dict.fromkeys([*keep, *([] if "_all" in keep else ["text"])]), F.md5(body.cast("binary")).alias("_key"))
+
+    def runs(batches):
+        known = _word_hash()
+        pairs, single = flags.value
+        for batch in (part for whole in batches for part in slices(whole)):
+            out = []
+            for text, key in zip(binaries(texts_of(batch)), batch["_key"].to_pylist()):
+                words = alnum_words(text or b"")
+                if not words:
+                    continue
+                h = _hashes(words, known)
+                good = _is_set(pairs, _bigrams(h)) if len(h) > 1 else np.zeros(0, bool)
+                edge = np.flatnonzero(np.diff(np.concatenate(([0], good.view(np.int8), [0]))))
+                spans = [(int(a), int(b) + 1) for a, b in zip(edge[::2], edge[1::2])]
+                if 1 in lengths:
+                    spans += [(int(i), int(i) + 1) for i in np.flatnonzero(_is_set(single, h))]
+                for a, b in spans:
+                    own = [(m, x) for m in lengths if m <= b - a and (m > 1 or b - a == 1) for x in _anchors(h[a:b], m).view(np.int64).tolist()]
+                    if own:
+                        out.append((key, a, b" ".join(words[a:b]), own))
+            kind = pa.list_(pa.struct([("m", pa.int32()), ("anchor", pa.int64())]))
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.string()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.binary()), pa.array([[{"m": m, "anchor": v} for m, v in x[3]] for x in out], kind)], names=["key", "start", "words", "anchors"])
+
+    found = written(keyed.mapInArrow(tidied(runs), "key string, start long, words binary, anchors array<struct<m int, anchor long>>").dropDuplicates(["key", "start"]), "runs")
+    to = found.select("key", "start", F.explode("anchors").alias("a")).select("key", "start", "a.m", "a.anchor").join(anchors, ["m", "anchor"]).select("key", "start", "shard").distinct()
+    dealt = to.join(found.select("key", "start", "words"), ["key", "start"]).withColumn("salt", F.pmod(F.xxhash64("key", "start"), F.lit(SALTS)))
+    dealt = dealt.repartition("shard", "salt").sortWithinPartitions("shard").select("key", "start", "words", "shard")
+
+    def walk(batches):
+        import pyarrow.parquet as pq
+
+        now, automaton = None, None
+        for batch in batches:
+            out = []
+            for key, start, words, shard in zip(*(batch[c].to_pylist() for c in ("key", "start", "words", "shard"))):
+                if shard != now:
+                    store, inner = filesystem(f"{path}/shard={shard}")
+                    now, automaton = shard, None  # one at a time
+                    automaton = pickle.loads(zlib.decompress(pq.read_table(inner, filesystem=store, columns=["automaton"])["automaton"][0].as_py()))
+                spans, which = automaton.hits(words.split(b" "))
+                if spans:
+                    out.append((key, [[a + start, b + start] for a, b in spans], sorted({automaton.items[k] for k in which} - {None})))
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate((pa.string(), pa.list_(pa.list_(pa.int64())), pa.list_(pa.string())))], names=["key", "spans", "names"])
+
+    hits = dealt.mapInArrow(tidied(walk), "key string, spans array<array<long>>, names array<string>")
+    hits = written(hits.groupBy(F.col("key").alias("_key")).agg(F.flatten(F.collect_list("spans")).alias("_spans"), F.array_distinct(F.flatten(F.collect_list("names"))).alias("_names")), "hits")
+    return _judged(keyed.join(hits, "_key", "left"), keep, with_text, lambda _, row: ([tuple(x) for x in row[0] or ()], row[1] or ()), ("_spans", "_names"))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, max_coverage: float = 0.5, window: int = WINDOW) -> DataFrame:

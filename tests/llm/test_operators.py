@@ -101,16 +101,17 @@ def test_prefix_signatures_meet_under_any_ranks():
 
 def test_decontamination(spark):
     item = words(25)
-    bench = spark.createDataFrame([(1, " ".join(item)), (2, "short item, of five words"), (3, None), (4, "!!"), (5, " ".join(item[5:20]))], "item_id long, text string")
-    df = edge_docs(spark, [" ".join(words(20) + item[3:18] + words(20)), "Short ITEM of; five words here", " ".join(item[:9])])
+    bench = spark.createDataFrame([(1, " ".join(item)), (2, "short item, of five words"), (3, None), (4, "!!"), (5, " ".join(item[5:20])), (5, " ".join(item[5:20])), (None, "windows without any id"), (None, " ".join(item[2:14])), (7, "lonely"), (8, " ".join(words(40)))], "item_id long, text string")
+    df = edge_docs(spark, [" ".join(words(20) + item[3:18] + words(20)), "Short ITEM of; five words here", " ".join(item[:9]), "x Windows, without any ID y", "a lonely word", "Lonely!", " ".join(["lonely", *item, "lonely"])])
     windows = {}
     for i, t in [(r.item_id, r.text) for r in bench.collect()]:
         w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(t or ""))
         m = min(10, len(w))
         for k in range(len(w) - m + 1 if m else 0):
-            windows.setdefault(tuple(w[k : k + m]), set()).add(str(i))
-    for shard in (decontam.SHARD_WORDS, 1):
-        got = decontam.scan(df, bench, ["doc_id", "text", "n_words"], shard_words=shard).collect()
+            windows.setdefault(tuple(w[k : k + m]), set()).update([] if i is None else [str(i)])
+    for shard in (decontam.SHARD_CHARS, 150, 20):
+        got = decontam.scan(df, bench, ["doc_id", "text", "n_words"], shard_chars=shard).collect()
+        assert len(got) == df.count()
         for r in got:
             w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(r.text or ""))
             hit, names = set(), set()
@@ -121,6 +122,8 @@ def test_decontamination(spark):
                         names |= found
             assert (r.n_words, r.n_hit, r.n_items, r.contaminated) == (len(w), len(hit), len(names), bool(hit))
             assert r.items_sha256 == hashlib.sha256(",".join(sorted(names)).encode()).hexdigest()
+    whole, cut = (decontam.scan(df.select(F.struct(*df.columns).alias("_all")), bench, ["_all"], True, shard_chars=n).select("_all.doc_id", "clean_text", "n_hit") for n in (decontam.SHARD_CHARS, 100))
+    assert sorted(map(str, whole.collect())) == sorted(map(str, cut.collect()))
     clean = decontam.decontaminate(df, bench)
     assert clean.columns == df.columns
     assert decontam.scan(clean, bench, ["doc_id"]).where("contaminated").count() == 0
