@@ -108,7 +108,7 @@ with e as (
   where vec_id is not null and len(embedding) > 0 and len([x for x in embedding if x is null or not isfinite(x)]) = 0),
 s as (
   select q.vec_id as query_id, e.vec_id, list_inner_product(q.v, e.v)::bigint as score
-  from e q join e on q.vec_id % 50 = 0 and q.vec_id <> e.vec_id and len(q.v) = len(e.v)),
+  from (select vec_id, min(v) as v from e where vec_id % 50 = 0 group by vec_id) q join e on q.vec_id <> e.vec_id and len(q.v) = len(e.v)),
 r as (select query_id, vec_id, score, row_number() over (partition by query_id order by score desc, vec_id) as k from s)
 select query_id, k::integer as rank, vec_id, score from r where k <= 5
 """

@@ -138,16 +138,54 @@ def test_topk_against_brute_force(spark):
     rows += [(300, None, 1), (301, [1.0, None] * 4, 1), (302, [float("nan")] * 8, 1), (303, [float("inf")] * 8, 1), (304, [], 1), (None, [0.1] * 8, 1), (350, [0.5, 0.5], 2), (351, [0.1, 0.2], 2)]
     rows += [(400 + i, rows[7][1], 0) for i in range(8)] + [rows[50]]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, rank int")
-    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk_va.search(df, df.where("vec_id % 50 = 0").distinct()).collect())
+    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk_va.search(df, df.where("vec_id % 50 = 0")).collect())
     ok = [(i, np.floor(np.array(v, float) * 256).astype(int)) for i, v, _ in rows if i is not None and v and None not in v and np.isfinite(v).all()]
     want = []
     for q, v in {i: v for i, v in ok if i % 50 == 0}.items():
         best = sorted((-int(v @ x), i) for i, x in ok if i != q and len(x) == len(v))[:5]
         want += [(q, k, i, -s) for k, (s, i) in enumerate(best, 1)]
     assert got == sorted(want)
+    df = df.where("vec_id <> 50 or vec_id is null").union(df.where("vec_id = 50").distinct())
+    assert sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk_va.search(df, df.where("vec_id % 50 = 0").union(df.where("vec_id = 50"))).collect()) == sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk_va.search(df, df.where("vec_id % 50 = 0")).collect())
     assert topk_va.search(empty(spark, "vec_id long, embedding array<float>"), empty(spark, "vec_id long, embedding array<float>")).count() == 0
 
 
+def exact_topk(rows, k=5, every=50):
+    v = {i: np.floor(np.array(x, np.float64) * 256).astype(np.int64) for i, x in rows}
+    out = []
+    for q in (i for i in v if i % every == 0):
+        best = sorted((-sum(int(a) * int(b) for a, b in zip(v[q], x)), i) for i, x in v.items() if i != q and len(x) == len(v[q]))[:k]
+        out += [(q, n, i, -s) for n, (s, i) in enumerate(best, 1)]
+    return sorted(out)
+
+
+@pytest.mark.parametrize("limits", [{}, {"BLOCK": 40, "QUERIES": 3, "BROADCAST_BLOCKS": 2, "GRID": 3, "SAMPLE": 30, "FIRST": 1}])
+def test_topk_with_outliers_ties_and_large_components(spark, monkeypatch, limits):
+    for name, value in limits.items():
+        monkeypatch.setattr(topk_va, name, value)
+    rng = np.random.default_rng(2)
+    rows = [(i, [round(float(x), 3) for x in rng.normal(0, 0.4, 6)]) for i in range(400)]
+    rows += [(1000 + i, [1e5 * (-1) ** i, 0.0, 3e4, -1.5, 0.25, 1e-9]) for i in range(6)] + [(1150, [float(2**20)] * 6)] + [(1200 + i, [0.5] * 6) for i in range(7)]
+    rows += [(1300 + i, rng.normal(0, 1, 3).tolist()) for i in range(4)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk_va.search(df, df.where("vec_id % 50 = 0")).collect())
+    assert got == exact_topk(rows)
+    for huge in (1e30, 4e9):
+        with pytest.raises(ValueError):
+            topk_va.search(spark.createDataFrame([(1, [huge] * 2), (2, [1.0] * 2)], "vec_id long, embedding array<double>"), df)
+
+
+def test_topk_reads_few_exact_vectors(spark):
+    df = queries.table(spark, "/root/testdata/sf0.1", "embeddings").select("vec_id", "embedding")
+    exact = topk_va.written(topk_va.scaled(df).withColumn("row", F.monotonically_increasing_id()), "v")
+    edges = topk_va.fitted(exact)
+    index = topk_va.written(topk_va.approximate(exact, edges), "index")
+    blocks = topk_va.written(topk_va.query_blocks(exact.where("vec_id % 50 = 0").select("vec_id", "v")), "blocks")
+    stayed = topk_va.filtered(index, blocks, 5, edges).count()
+    asked = exact.where("vec_id % 50 = 0").count()
+    assert stayed < 0.25 * asked * exact.count()
+
+
 PAGE = """<!doctype html><html><head><title>T</title><style>p{}</style></head><body class="page"><nav><a href=x>Menu</a></nav>
 <div class="cookie-notice">We use cookies</div><article><header><h1>Title &amp; more</h1><p>by me</p></header><p>One <b>two</b>three&nbsp;<!-- no --><br>four
 <p>Five<script>var x="</p><p>no";</script> <aside>side</aside><form><input><button>Go</button></form><ul><li>a<li>b</ul>
