@@ -7,12 +7,15 @@ the template where most of the host's different pages have it. Tasks merge their
 shuffle; the partial wrappers of a host meet in two steps, so a host with a third of all pages has no large group. A
 wrapper's size follows the template, not the pages.
 
-From a host's wrapper come the region that holds the article (article, main, role=main or itemprop=articleBody) and the
-constant texts of the template outside and inside it. Every whole page is then cut to its article, without constants and
-without navigation, headers, footers, asides, forms, adverts, notices, comments and code.
+From a host's wrapper come the region that holds the article and the constant texts of the template outside and inside
+it. The region is marked as such (article, main, role=main or itemprop=articleBody) or, where the template has no mark,
+the smallest element that holds nearly all of the host's varying text: slots and repeated groups against constants.
+Every whole page is then cut to its article, without constants and without navigation, headers, footers, asides, forms,
+adverts, notices, comments and code.
 
 Defined cases: a null or empty html gives an empty text; a null url belongs to a host of its own, the empty name; a
-cut-off page ends all open elements and loses a tag that was cut; a page without an article region gives its body
+cut-off page ends all open elements and loses a tag that was cut; elements nested beyond a hundred levels are told apart
+no further by the wrapper, which changes no text of theirs; a page without an article region gives its body
 without what is left out and without constants; constants stay where a page has nothing else; copies count as one page;
 repeated rows agree; extra columns do not matter.
 """
@@ -22,6 +25,8 @@ from __future__ import annotations
 import html as entities
 import json
 import re
+from bisect import bisect_left
+from collections import Counter
 from operator import add
 
 import pyarrow as pa
@@ -43,7 +48,11 @@ HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 #: Words in class, id and role that mark what is not the article. Fixed values.
 MARKS = "ad ads advert adverts advertisement advertising sponsor sponsored sponsors promo promos promotion banner banners nav navbar navigation menu menus breadcrumb breadcrumbs sidebar sidebars aside footer header masthead topbar toolbar cookie cookies consent gdpr notice notices notification notifications alert popup modal overlay newsletter subscribe subscription signup login share sharing social related recommended comment comments disqus reply replies respond widget widgets pagination pager search complementary contentinfo skip copyright hidden"
 _MARKS = frozenset(MARKS.split())
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|[^<]+|<(?![a-zA-Z/!?])|<[^<]*\Z|<", re.S)
+#: One token from its start. Repetitions never give back what they took, so a token takes time in its length.
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|[^<]++|<(?![a-zA-Z/!?])|<[^<]*+\Z|<", re.S)
+#: The same with tags that end at the first >, for pages on which quotes were left open more than BROKEN times.
+_PLAIN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/<>]*+)([^<>]*+)>|[^<]++|<(?![a-zA-Z/!?])|<[^<]*+\Z|<", re.S)
+BROKEN = 16
 _ATTR = re.compile(r"\b(class|id|role|itemprop|hidden|aria-hidden)\b(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
 _WORD = re.compile(r"[a-z]+")
 #: Closed by the start of a block, or of one of these. Fixed values.
@@ -75,12 +84,22 @@ def parse(page: str) -> Node:
     """The page as a tree; children are Nodes and raw texts."""
     root = Node("#root")
     stack = [root]
-    at, end = 0, len(page)
+    opened = Counter()  # names of open elements
+    at, end, broken = 0, len(page), 0
     scan = _TOKEN.match
+
+    def close(k: int) -> None:
+        opened.subtract(x.tag for x in stack[k:])
+        del stack[k:]
+
     while at < end and (m := scan(page, at)):
         at = m.end()
         text = m[0]
         if text[0] != "<" or text == "<":
+            if text == "<" and at < end and page[at].isalpha():  # a tag that did not close
+                broken += 1
+                if broken > BROKEN:
+                    scan = _PLAIN.match
             stack[-1].children.append(text)
             continue
         name = m[2]
@@ -88,34 +107,36 @@ def parse(page: str) -> Node:
             continue
         name = name.lower()
         if m[1]:
-            for k in range(len(stack) - 1, 0, -1):
-                if stack[k].tag == name:
-                    del stack[k:]
-                    break
+            if opened[name] > 0:
+                for k in range(len(stack) - 1, 0, -1):
+                    if stack[k].tag == name:
+                        close(k)
+                        break
             continue
-        if name in BLOCKS and stack[-1].tag != "#root":
+        if name in BLOCKS and opened["p"] > 0:
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag == "p":
-                    del stack[k:]
+                    close(k)
                     break
                 if stack[k].tag in BLOCKS or stack[k].tag == "button":
                     break
-        if (closes := _ENDS.get(name)) is not None:
+        if (closes := _ENDS.get(name)) is not None and any(opened[x] > 0 for x in closes):
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag in closes:
-                    del stack[k:]
+                    close(k)
                     break
                 if stack[k].tag in ("ul", "ol", "dl", "table", "select"):
                     break
         node = Node(name, m[3])
         stack[-1].children.append(node)
         if name in RAW:
-            close = re.compile(rf"</{re.escape(name)}(?=[\s/>]|\Z)[^>]*(?:>|\Z)", re.I).search(page, at)
+            ended = re.compile(rf"</{re.escape(name)}(?=[\s/>]|\Z)[^>]*(?:>|\Z)", re.I).search(page, at)
             if name not in ("script", "style"):
-                node.children.append(page[at : close.start() if close else end])
-            at = close.end() if close else end
+                node.children.append(page[at : ended.start() if ended else end])
+            at = ended.end() if ended else end
         elif name not in VOID and not m[3].rstrip().endswith("/"):
             stack.append(node)
+            opened[name] += 1
     return root
 
 
@@ -125,22 +146,31 @@ def clean(text: str) -> str:
 
 # ---------------------------------------------------------------- wrappers
 # A wrapper element is [signature, optional, repeated, pages, children]; a text is [None, optional, constant or 0, pages,
-# marks of the texts that all these pages have here], more than one of them where elements of a page are folded.
+# marks of the texts that all these pages have here, characters], more than one text where elements of a page are folded.
 
 
 def _mark(text: str) -> int:
     return xxhash.xxh3_64_intdigest(text) >> 1 or 1
 
 
-def template(node: Node, pages: float = 1) -> list:
+#: Levels of a wrapper; what is nested deeper stands side by side in the last one.
+LEVELS = 100
+
+
+def template(node: Node, pages: float = 1, level: int = LEVELS) -> list:
     """The wrapper of one page below ``node``; a page with copies counts as a part of a page."""
     children: list = []
-    for x in node.children:
-        if isinstance(x, Node):
-            if x.tag not in ("script", "style", "br", "meta", "link"):
-                children.append(template(x, pages))
-        elif words := clean(x):
-            children.append([None, 0, _mark(words), pages, [_mark(words)]])
+    left = node.children[::-1]
+    while left:
+        x = left.pop()
+        if not isinstance(x, Node):
+            if words := clean(x):
+                children.append([None, 0, _mark(words), pages, [_mark(words)], len(words) * pages])
+        elif x.tag not in ("script", "style", "br", "meta", "link"):
+            if level:
+                children.append(template(x, pages, level - 1))
+            else:
+                left += x.children[::-1]
     return [node.sig, 0, 0, pages, fold(children)]
 
 
@@ -157,16 +187,16 @@ def fold(children: list) -> list:
         else:
             out.append(x)
     for width in (2, 3, 4):
-        i = 0
-        while i + 2 * width <= len(out):
-            a, b = out[i : i + width], out[i + width : i + 2 * width]
-            if all(x[0] == y[0] for x, y in zip(a, b)) and any(x[0] for x in a):
+        done: list = []
+        for x in out:
+            done.append(x)
+            a, b = done[-2 * width : -width], done[-width:]
+            if len(a) == width and all(x[0] == y[0] for x, y in zip(a, b)) and any(x[0] for x in a):
                 own = [merge(x, y, max) for x, y in zip(a, b)]
                 for x in own:
                     x[2] = 1 if x[0] is not None else 0
-                out[i : i + 2 * width] = own
-            else:
-                i += 1
+                done[-2 * width :] = own
+        out = done
     return out
 
 
@@ -175,29 +205,95 @@ def merge(a: list, b: list, count=add) -> list:
     pages = count(a[3], b[3])
     if a[0] is None:
         both = set(a[4]).union(b[4]) if count is max else set(a[4]).intersection(b[4])
-        return [None, a[1] | b[1], a[2] if a[2] == b[2] else 0, pages, sorted(both)]
+        return [None, a[1] | b[1], a[2] if a[2] == b[2] else 0, pages, sorted(both), a[5] + b[5]]
     return [a[0], a[1] | b[1], a[2] | b[2], pages, _aligned(a[4], b[4], count)]
 
 
+#: Places of two sequences that are aligned by a full table; longer ones are cut at anchors first.
+TABLE = 10_000
+
+
+def matches(a: list, b: list) -> list[tuple[int, int]]:
+    """Increasing pairs of places with equal entries: a longest common subsequence of short sequences.
+
+    Equal ends are matched at once. Longer sequences are cut at entries that occur once in both, as many as keep their
+    order, and each part is matched on its own; without such entries every entry takes its next partner, in one pass.
+    """
+    out: list[tuple[int, int]] = []
+    left = [(0, len(a), 0, len(b))]
+    while left:
+        i, n, j, m = left.pop()
+        while i < n and j < m and a[i] == b[j]:
+            out.append((i, j))
+            i, j = i + 1, j + 1
+        while i < n and j < m and a[n - 1] == b[m - 1]:
+            n, m = n - 1, m - 1
+            out.append((n, m))
+        if i == n or j == m:
+            continue
+        if (n - i) * (m - j) <= TABLE:
+            best = [[0] * (m - j + 1) for _ in range(n - i + 1)]
+            for x in range(n - i - 1, -1, -1):
+                for y in range(m - j - 1, -1, -1):
+                    best[x][y] = best[x + 1][y + 1] + 1 if a[i + x] == b[j + y] else max(best[x + 1][y], best[x][y + 1])
+            x = y = 0
+            while x < n - i and y < m - j:
+                if a[i + x] == b[j + y]:
+                    out.append((i + x, j + y))
+                    x, y = x + 1, y + 1
+                elif best[x + 1][y] >= best[x][y + 1]:
+                    x += 1
+                else:
+                    y += 1
+            continue
+        in_a, in_b = Counter(a[i:n]), Counter(b[j:m])
+        at = {v: y for y, v in enumerate(b[j:m], j) if in_b[v] == 1}
+        rising = _rising([(x, at[a[x]]) for x in range(i, n) if in_a[a[x]] == 1 and a[x] in at])
+        if rising:
+            for (x0, y0), (x1, y1) in zip([(i - 1, j - 1), *rising], [*rising, (n, m)]):
+                left.append((x0 + 1, x1, y0 + 1, y1))
+            out += rising
+            continue
+        places: dict = {}
+        for y in range(m - 1, j - 1, -1):
+            places.setdefault(b[y], []).append(y)
+        y = j
+        for x in range(i, n):
+            own = places.get(a[x], [])
+            while own and own[-1] < y:
+                own.pop()
+            # a partner far ahead would leave too much of b behind
+            if own and own[-1] - y <= x - i + 64:
+                out.append((x, own[-1]))
+                y = own.pop() + 1
+    return sorted(out)
+
+
+def _rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The longest run of pairs, in order, whose second places rise."""
+    ends: list[int] = []
+    tails: list[int] = []
+    before = [-1] * len(pairs)
+    for k, (_, y) in enumerate(pairs):
+        at = bisect_left(ends, y)
+        before[k] = tails[at - 1] if at else -1
+        ends[at : at + 1], tails[at : at + 1] = [y], [k]
+    out, k = [], tails[-1] if tails else -1
+    while k >= 0:
+        out.append(pairs[k])
+        k = before[k]
+    return out[::-1]
+
+
 def _aligned(a: list, b: list, count) -> list:
     if [x[0] for x in a] == [x[0] for x in b]:
         return [merge(x, y, count) for x, y in zip(a, b)]
-    n, m = len(a), len(b)
-    best = [[0] * (m + 1) for _ in range(n + 1)]
-    for i in range(n - 1, -1, -1):
-        for j in range(m - 1, -1, -1):
-            best[i][j] = best[i + 1][j + 1] + 1 if a[i][0] == b[j][0] else max(best[i + 1][j], best[i][j + 1])
     out, i, j = [], 0, 0
-    while i < n or j < m:
-        if i < n and j < m and a[i][0] == b[j][0]:
-            out.append(merge(a[i], b[j], count))
-            i, j = i + 1, j + 1
-        elif j == m or i < n and best[i + 1][j] >= best[i][j + 1]:
-            out.append([a[i][0], 1, *a[i][2:]])
-            i += 1
-        else:
-            out.append([b[j][0], 1, *b[j][2:]])
-            j += 1
+    for x, y in [*matches([v[0] for v in a], [v[0] for v in b]), (len(a), len(b))]:
+        out += [[v[0], 1, *v[2:]] for v in a[i:x]] + [[v[0], 1, *v[2:]] for v in b[j:y]]
+        if x < len(a):
+            out.append(merge(a[x], b[y], count))
+        i, j = x + 1, y + 1
     return out
 
 
@@ -210,32 +306,55 @@ def expression(wrapper: list) -> str:
     return f"({body})+" if wrapper[0] is not None and wrapper[2] else f"({body})?" if wrapper[1] else body
 
 
-def decisions(wrapper: list) -> tuple[bool, list[int], list[int]]:
-    """Whether the host's template has an article region, and the constant texts of the template outside and inside it."""
+#: Share of a host's varying text that an unmarked region holds.
+MOST = 0.85
+
+
+def decisions(wrapper: list) -> tuple[bool, list[int], list[int], list[str]]:
+    """Whether the host's template marks an article region, the constant texts outside and inside it, and else the path of the unmarked region."""
     constants: tuple[set, set] = set(), set()
     region = False
     # copies count as parts of a page, so sums may be off by a little
     enough = max(SUPPORT - 1e-6, wrapper[3] / 2 + 1e-6)
-
-    def walk(w: list, inside: bool) -> None:
-        nonlocal region
+    left = [(wrapper, False)]
+    while left:
+        w, inside = left.pop()
         if w[0] is None:
             if w[3] >= enough:
                 constants[inside].update(w[4])
-            return
+            continue
         if (tag := w[0].split(".")[0]) in MAIN or tag.endswith("@"):
             region = inside = True
-        for x in w[4]:
-            walk(x, inside)
+        left += [(x, inside) for x in w[4]]
+    return region, sorted(constants[0]), sorted(constants[1]), [] if region else _path(wrapper, enough)
+
+
+def _varying(w: list, enough: float) -> float:
+    """Characters of the texts below an element that are not constants of the template."""
+    if w[0] is None:
+        return 0.0 if w[3] >= enough and w[4] else w[5]
+    if w[0].split(".")[0] in LEFT_OUT:
+        return 0.0
+    return sum(_varying(x, enough) for x in w[4])
 
-    walk(wrapper, False)
-    return region, sorted(constants[0]), sorted(constants[1])
+
+def _path(wrapper: list, enough: float) -> list[str]:
+    """Signatures from the root down to the smallest element, on most pages and not repeated, with most of the varying text."""
+    out: list[str] = []
+    whole = _varying(wrapper, enough)
+    while whole:
+        here = [x for x in wrapper[4] if x[0] is not None and not x[2] and x[3] >= enough and _varying(x, enough) >= MOST * whole]
+        if not here or sum(x[0] == here[0][0] for x in wrapper[4]) > 1:
+            break
+        wrapper = here[0]
+        out.append(wrapper[0])
+    return out
 
 
 # ---------------------------------------------------------------- extraction
 
 
-def blocks(node: Node, constants: frozenset | set = frozenset(), headings_only: bool = False) -> list[str]:
+def blocks(node: Node, constants: frozenset | set = frozenset()) -> list[str]:
     """Texts of the blocks below a node, in page order, without what is left out."""
     out: list[str] = []
     now: list[str] = []
@@ -247,31 +366,31 @@ def blocks(node: Node, constants: frozenset | set = frozenset(), headings_only:
                 out.append(words)
             now.clear()
 
-    def walk(x: Node, inside: bool) -> None:
-        for c in x.children:
-            if isinstance(c, Node):
-                if c.out:
-                    if c.tag == "header" and c.sig == "header" and x.main:
-                        flush()
-                        for h in c.children:
-                            if isinstance(h, Node) and h.tag in HEADINGS:
-                                walk(h, True)
-                                flush()
-                    elif c.tag in BLOCKS:
-                        flush()
-                    continue
-                if c.tag == "br":
-                    now.append(" ")
-                elif c.tag in BLOCKS:
-                    flush()
-                    walk(c, inside)
-                    flush()
-                else:
-                    walk(c, inside)
-            else:
-                now.append(c)
-
-    walk(node, not headings_only)
+    # what is still to come: nodes with the node that holds them, texts, and None where a block ends
+    left: list = [(c, node) for c in reversed(node.children)]
+    while left:
+        item = left.pop()
+        if item is None:
+            flush()
+            continue
+        c, x = item
+        if not isinstance(c, Node):
+            now.append(c)
+        elif c.out:
+            if c.tag == "header" and c.sig == "header" and x.main:
+                flush()
+                for h in reversed(c.children):
+                    if isinstance(h, Node) and h.tag in HEADINGS:
+                        left += [None, *((y, h) for y in reversed(h.children))]
+            elif c.tag in BLOCKS:
+                flush()
+        elif c.tag == "br":
+            now.append(" ")
+        else:
+            if c.tag in BLOCKS:
+                flush()
+                left.append(None)
+            left += [(y, c) for y in reversed(c.children)]
     flush()
     return out
 
@@ -279,21 +398,31 @@ def blocks(node: Node, constants: frozenset | set = frozenset(), headings_only:
 def regions(node: Node) -> list[Node]:
     """The outermost article regions that are not left out; an article inside main wins over main."""
     out: list[Node] = []
-
-    def walk(x: Node) -> None:
-        for c in x.children:
-            if isinstance(c, Node) and not c.out:
+    left: list = [*reversed(node.children)]
+    while left:
+        c = left.pop()
+        if isinstance(c, tuple):  # the end of a main element: it stands for itself if nothing inside did
+            if len(out) == c[1]:
+                out.append(c[0])
+        elif isinstance(c, Node) and not c.out:
+            if c.main and c.tag != "main":
+                out.append(c)
+            else:
                 if c.main:
-                    inner = regions(c) if c.tag == "main" else []
-                    out.extend(inner or [c])
-                else:
-                    walk(c)
-
-    walk(node)
+                    left.append((c, len(out)))
+                left += reversed(c.children)
     return out
 
 
-def extract(page: str, region: bool = True, constants: frozenset = frozenset(), inside: frozenset = frozenset()) -> str:
+def _follow(root: Node, path: list[str]) -> Node | None:
+    for sig in path:
+        root = next((x for x in root.children if isinstance(x, Node) and x.sig == sig), None)
+        if root is None:
+            return None
+    return root
+
+
+def extract(page: str, region: bool = True, constants: frozenset = frozenset(), inside: frozenset = frozenset(), path: tuple | list = ()) -> str:
     """The article of a page without the host's constants; where nothing else is there, they stay."""
     if not page:
         return ""
@@ -302,6 +431,8 @@ def extract(page: str, region: bool = True, constants: frozenset = frozenset(),
         texts = [t for r in found for t in blocks(r, inside)] or [t for r in found for t in blocks(r)]
         if texts:
             return "\n\n".join(texts)
+    if path and (part := _follow(root, path)) and (texts := blocks(part, constants)):
+        return "\n\n".join(texts)
     return "\n\n".join(blocks(root, constants) or blocks(root))
 
 
@@ -346,10 +477,10 @@ def wrappers(pages: DataFrame) -> DataFrame:
 def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
     """Columns ``keep`` of pages (url, html) with text and n_chars."""
     spark = pages.sparkSession
-    decide = F.udf(lambda w: decisions(json.loads(w)), "region boolean, constants array<long>, inside array<long>")
-    hosts = written(wrappers(pages).select("host", decide("wrapper").alias("d")).select("host", "d.region", "d.constants", "d.inside"), "wrappers")
+    decide = F.udf(lambda w: decisions(json.loads(w)), "region boolean, constants array<long>, inside array<long>, path array<string>")
+    hosts = written(wrappers(pages).select("host", decide("wrapper").alias("d")).select("host", "d.region", "d.constants", "d.inside", "d.path"), "wrappers")
     left = [c for c in keep if c not in ("text", "n_chars")]
-    size = hosts.agg(F.sum(F.length("host") + 8 * F.size("constants") + 8 * F.size("inside") + 16)).first()[0] or 0
+    size = hosts.agg(F.sum(F.length("host") + 8 * F.size("constants") + 8 * F.size("inside") + F.length(F.concat_ws(" ", "path")) + 16)).first()[0] or 0
     schema = pages.select(*left).schema.add("text", "string").add("n_chars", "long")
     rows = pages.select(*[F.col(c).alias(f"_{i}") for i, c in enumerate(left)], _host(F.col("url")).alias("host"), "html")
 
@@ -358,7 +489,7 @@ def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
         return pa.RecordBatch.from_arrays([batch[f"_{i}"] for i in range(len(left))] + [pa.array(texts, pa.string()), pa.array(list(map(len, texts)), pa.int64())], names=[*left, "text", "n_chars"])
 
     if size <= BROADCAST_BYTES:
-        shared = spark.sparkContext.broadcast({r.host: (r.region, frozenset(r.constants), frozenset(r.inside)) for r in hosts.toLocalIterator()})
+        shared = spark.sparkContext.broadcast({r.host: (r.region, frozenset(r.constants), frozenset(r.inside), tuple(r.path)) for r in hosts.toLocalIterator()})
 
         def run(batches):
             for batch in batches:
@@ -368,8 +499,8 @@ def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
 
     def run_joined(batches):
         for batch in batches:
-            region, constants, inside = (batch[c].to_pylist() for c in ("region", "constants", "inside"))
-            yield cut(batch, lambda i, host: (region[i] is not False, frozenset(constants[i] or ()), frozenset(inside[i] or ())))  # noqa: B023
+            region, constants, inside, path = (batch[c].to_pylist() for c in ("region", "constants", "inside", "path"))
+            yield cut(batch, lambda i, host: (region[i] is not False, frozenset(constants[i] or ()), frozenset(inside[i] or ()), path[i] or ()))  # noqa: B023
 
     salts = 64
     dealt = rows.withColumn("salt", F.pmod(F.xxhash64("html"), F.lit(salts)))

@@ -244,6 +244,51 @@ def test_html_wrapper_cuts_inside_the_region(spark, tag):
     assert by[2] == "Body 2\n\nx 2\n\ny 2"
 
 
+def test_html_region_comes_from_the_wrapper_alone(spark):
+    """No tag and no class word helps: the varying element is the article, a varying list of links and the menu are not."""
+    page = lambda i: f"<html><body><div id=xa><b>Site</b><span>Menu one</span></div><div id=xb><span>See {'abcdefgh'[i % 8]}</span></div><div id=xc><div>" + "".join(f"<p>Story {i} part {k} " + f"word{i}x{k} " * (5 + i) + "</p>" for k in range(3)) + "</div></div><div id=xd><i>All rights</i></div></body></html>"
+    rows = [(i, f"http://plain.example/{i}", page(i)) for i in range(8)]
+    got = {r.page_id: r.text for r in html_wrappers.main_text(spark.createDataFrame(rows, "page_id long, url string, html string"), ["page_id"]).collect()}
+    for i, _, html in rows:
+        assert got[i] == "\n\n".join(f"Story {i} part {k} " + " ".join([f"word{i}x{k}"] * (5 + i)) for k in range(3))
+        assert html_wrappers.extract(html) != got[i]  # without the wrapper the menu and the links are in
+
+
+def test_html_deep_broken_and_long_pages(spark):
+    deep = "<article>" + "<div>" * 20_000 + "deep" + "</div>" * 20_000 + "</article>"
+    quotes = "<article><p>kept</p></article>" + '<a "' * 6000
+    long = "<article>" + "<p>some words &amp; more</p><ul><li>a<li>b</ul>" * 40_000 + "</article>"
+    rows = [(1, None, deep), (2, None, quotes), (3, "http://h/1", long), (4, "http://h/2", "<i>" * 20_000 + "</q>" * 50_000 + "x"), (5, "http://h/3", "<main>" * 5000 + "inner")]
+    got = {r.page_id: r.text for r in html_wrappers.main_text(spark.createDataFrame(rows, "page_id long, url string, html string"), ["page_id"]).collect()}
+    assert got[1] == "deep" and got[2].startswith("kept") and got[4] == "x" and got[5] == "inner"
+    assert got[3] == "\n\n".join(["some words & more", "a", "b"] * 40_000)
+
+
+def test_html_alignment_against_brute_force(monkeypatch):
+    def lcs(a, b):
+        best = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
+        for i, x in enumerate(a, 1):
+            for j, y in enumerate(b, 1):
+                best[i][j] = best[i - 1][j - 1] + 1 if x == y else max(best[i - 1][j], best[i][j - 1])
+        return best[-1][-1]
+
+    def valid(pairs, a, b):
+        return all(a[i] == b[j] for i, j in pairs) and all(x[0] < y[0] and x[1] < y[1] for x, y in zip(pairs, pairs[1:]))
+
+    rng = random.Random(9)
+    for _ in range(300):
+        a, b = (["".join(rng.choice("abcd")) for _ in range(rng.randrange(12))] for _ in range(2))
+        pairs = html_wrappers.matches(a, b)
+        assert valid(pairs, a, b) and len(pairs) == lcs(a, b)
+    monkeypatch.setattr(html_wrappers, "TABLE", 16)
+    for _ in range(100):
+        whole = [f"t{i}" if rng.random() < 0.7 else "r" for i in range(60)]
+        a, b = ([x for x in whole if rng.random() < 0.8] for _ in range(2))
+        pairs = html_wrappers.matches(a, b)
+        assert valid(pairs, a, b) and len(pairs) >= 0.8 * lcs(a, b)
+    assert html_wrappers._rising([(0, 5), (1, 1), (2, 2), (3, 9), (4, 3)]) == [(1, 1), (2, 2), (4, 3)]
+
+
 def test_warc(spark):
     big = "x" * 1200
     rows = [(1, "http://a/1", big), (2, "http://a/2", "é" * 600), (3, "http://a/3", big), (7, None, big), (4, "u", "small"), (5, "u", "small"), (6, "http://a/6", None), (8, "", ""), (None, "n", big), (7, None, big)]
