@@ -2,12 +2,14 @@
 
 Equal payloads are found by digest on (page, digest, length) rows alone; only the few revisit rows join the pages. Every
 task writes its pages in page_id order to one archive in the shared folder (under a task-attempt name, renamed when
-whole) and puts out one index row per record; the index is a table. Reading takes index rows, sorts them by file and
+whole), after a warcinfo record, and puts out one index row per record; the index is a table. Reading takes index rows, sorts them by file and
 offset, merges neighbouring ranges up to a limit, fetches each merged range once and parses the records in it.
 
 Defined cases: a null html is an empty payload; a null url writes no target URI and reads back as null; payloads under
 ``min_revisit`` bytes are responses; equal rows with the largest page_id are all responses; a null page_id is smaller
-than any other and reads back as null; an empty table gives no rows.
+than any other and reads back as null; a url with control characters is written percent-encoded with its exact form
+beside it, so it reads back as it was; rows that share a page_id lie in the order of digest and url, so a task that runs
+again writes the same bytes; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -15,7 +17,7 @@ from __future__ import annotations
 import base64
 import gzip
 import hashlib
-import io
+import re
 import uuid
 from collections.abc import Iterator
 
@@ -32,6 +34,7 @@ GAP, SPAN = 64 << 10, 8 << 20
 #: Payload bytes of one archive, about.
 FILE_BYTES = 64 << 20
 _CRLF = b"\r\n"
+_CONTROL = re.compile(r"[\x00-\x1f\x7f]")
 
 
 def _uri(page_id: int | None) -> str:
@@ -46,7 +49,9 @@ def record(page_id: int | None, url: str | None, payload: bytes, sha1: str, refe
     if page_id is not None:
         head.append(f"X-Page-Id: {page_id}")
     if url is not None:
-        head.append("WARC-Target-URI: " + url.replace("\r", "%0D").replace("\n", "%0A"))
+        head.append("WARC-Target-URI: " + _CONTROL.sub(lambda m: f"%{ord(m[0]):02X}", url))
+        if _CONTROL.search(url):
+            head.append("X-Url-Base64: " + base64.b64encode(url.encode()).decode())
     head.append(f"WARC-Payload-Digest: {digest}")
     if target:
         head += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {_uri(refers_to)}", f"X-Refers-To-Page-Id: {refers_to}"]
@@ -57,6 +62,13 @@ def record(page_id: int | None, url: str | None, payload: bytes, sha1: str, refe
     return gzip.compress(data, 1, mtime=0)
 
 
+def info(name: str) -> bytes:
+    """The first record of an archive."""
+    block = f"software: segment archives\r\nformat: WARC File Format 1.1\r\nfilename: {name}\r\n".encode()
+    head = ["WARC/1.1", "WARC-Type: warcinfo", f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, name)}>", "WARC-Date: 1970-01-01T00:00:00Z", f"WARC-Filename: {name}", "Content-Type: application/warc-fields", f"Content-Length: {len(block)}"]
+    return gzip.compress("\r\n".join(head).encode() + _CRLF * 2 + block + _CRLF * 2, 1, mtime=0)
+
+
 def parse(member: bytes) -> dict:
     """Fields of one record: page_id, url, record_type, refers_to, payload_bytes, payload_digest and payload (None in revisits)."""
     data = gzip.decompress(member)
@@ -73,7 +85,7 @@ def parse(member: bytes) -> dict:
     if kind == "response" and (len(payload) != size or hashlib.sha1(payload).hexdigest() != named):
         raise ValueError("payload differs from its digest")
     number = lambda k: int(fields[k]) if k in fields and fields[k] != "None" else None
-    return {"page_id": number("X-Page-Id"), "url": fields.get("WARC-Target-URI"), "record_type": kind, "refers_to": number("X-Refers-To-Page-Id"), "payload_bytes": size, "payload_digest": named, "payload": payload if kind == "response" else None}
+    return {"page_id": number("X-Page-Id"), "url": base64.b64decode(fields["X-Url-Base64"]).decode() if "X-Url-Base64" in fields else fields.get("WARC-Target-URI"), "record_type": kind, "refers_to": number("X-Refers-To-Page-Id"), "payload_bytes": size, "payload_digest": named, "payload": payload if kind == "response" else None}
 
 
 def revisits(pages: DataFrame, min_revisit: int = MIN_REVISIT) -> DataFrame:
@@ -100,7 +112,10 @@ def write(pages: DataFrame, folder: str, min_revisit: int = MIN_REVISIT) -> Data
         out, offset = None, 0
         for batch in batches:
             index: dict[str, list] = {k: [] for k in _INDEX.names}
-            out = out or fs.open_output_stream(f"{name}.{task.taskAttemptId()}")
+            if out is None and batch.num_rows:
+                out = fs.open_output_stream(f"{name}.{task.taskAttemptId()}")
+                out.write(head := info(name.rsplit("/", 1)[1]))
+                offset = len(head)
             cols = [batch[c].to_pylist() for c in ("page_id", "url", "digest", "refers_to")]
             for page, url, digest, refers, html in zip(*cols, binaries(batch["html"])):
                 data = record(page, url, html or b"", digest, refers, refers is not None)
@@ -114,7 +129,7 @@ def write(pages: DataFrame, folder: str, min_revisit: int = MIN_REVISIT) -> Data
             out.close()
             fs.move(f"{name}.{task.taskAttemptId()}", name)
 
-    dealt = rows.repartition(int(parts), F.coalesce("page_id", F.lit(-1)), F.xxhash64("digest")).sortWithinPartitions("page_id")
+    dealt = rows.repartition(int(parts), F.coalesce("page_id", F.lit(-1)), F.xxhash64("digest")).sortWithinPartitions("page_id", "digest", "url")
     return dealt.mapInArrow(run, "file string, offset long, length long, url string, digest string, page_id long, record_type string")
 
 
