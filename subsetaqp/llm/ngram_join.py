@@ -300,8 +300,8 @@ def _possible(pairs: DataFrame, bits_of: DataFrame) -> DataFrame:
     return both.mapInArrow(run, "a long, b long").distinct()
 
 
-#: Documents of one block side in the search for links between components.
-SIDE = 2048
+#: Documents of one block side in the search for links between components: a 32nd of the family within these limits.
+SIDE = (512, 2048)
 
 
 def _apart(members: DataFrame, whole: DataFrame, bits_of: DataFrame) -> DataFrame:
@@ -312,7 +312,8 @@ def _apart(members: DataFrame, whole: DataFrame, bits_of: DataFrame) -> DataFram
     """
     own = members.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     split = own.groupBy("lo").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count("*").alias("m")).where("c0 < c1")
-    chunks = split.select("lo", F.ceil(F.col("m") / SIDE).cast("int").alias("chunks"))
+    side = F.greatest(F.lit(SIDE[0]), F.least(F.lit(SIDE[1]), F.expr("m div 32")))
+    chunks = split.select("lo", F.ceil(F.col("m") / side).cast("int").alias("chunks"))
     rows = own.join(chunks, "lo").withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     rows = rows.select("lo", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "chunk", "doc_id", "component").join(bits_of, "doc_id")
