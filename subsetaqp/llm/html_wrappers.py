@@ -474,11 +474,17 @@ def wrappers(pages: DataFrame) -> DataFrame:
     return some.groupBy("host", "part").applyInPandas(met, schema).groupBy("host").applyInPandas(met, schema).select("host", "wrapper")
 
 
+def _decided(batches):
+    for batch in batches:
+        region, constants, inside, path = zip(*(decisions(json.loads(w)) for w in batch["wrapper"].to_pylist())) if batch.num_rows else ((), (), (), ())
+        numbers = pa.list_(pa.int64())
+        yield pa.RecordBatch.from_arrays([batch["host"], pa.array(region, pa.bool_()), pa.array(constants, numbers), pa.array(inside, numbers), pa.array(path, pa.list_(pa.string()))], names=["host", "region", "constants", "inside", "path"])
+
+
 def main_text(pages: DataFrame, keep: list[str]) -> DataFrame:
     """Columns ``keep`` of pages (url, html) with text and n_chars."""
     spark = pages.sparkSession
-    decide = F.udf(lambda w: decisions(json.loads(w)), "region boolean, constants array<long>, inside array<long>, path array<string>")
-    hosts = written(wrappers(pages).select("host", decide("wrapper").alias("d")).select("host", "d.region", "d.constants", "d.inside", "d.path"), "wrappers")
+    hosts = written(wrappers(pages).mapInArrow(_decided, "host string, region boolean, constants array<long>, inside array<long>, path array<string>"), "wrappers")
     left = [c for c in keep if c not in ("text", "n_chars")]
     size = hosts.agg(F.sum(F.length("host") + 8 * F.size("constants") + 8 * F.size("inside") + F.length(F.concat_ws(" ", "path")) + 16)).first()[0] or 0
     schema = pages.select(*left).schema.add("text", "string").add("n_chars", "long")
