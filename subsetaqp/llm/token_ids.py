@@ -235,7 +235,8 @@ def write(docs: DataFrame, tokenizer: str, folder: str, end: int | None = 2) ->
             fs.move(f"{name}.{attempt}", name)
             yield pa.RecordBatch.from_pydict({"file_no": [part], "file": [f"{folder}/ids-{part:06d}.cmb"], "n_ids": [total], "n_bytes": [n_bytes]}, schema=_MANIFEST)
 
-    dealt = docs.repartitionByRange(int(parts), "doc_id").sortWithinPartitions("doc_id")
+    # rows that share a doc_id keep their order in the input and may be in several files
+    dealt = docs.withColumn("_place", F.monotonically_increasing_id()).repartitionByRange(int(parts), "doc_id", "_place").sortWithinPartitions("doc_id", "_place").drop("_place")
     del spark
     return dealt.mapInArrow(run, "file_no long, file string, n_ids long, n_bytes long")
 

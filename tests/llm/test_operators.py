@@ -306,6 +306,33 @@ def test_warc(spark):
     assert [r[1:3] for r in warc.ranges([("f", 0, 10), ("f", 10, 5), ("f", 20 << 20, 5), ("g", 0, 1)])] == [(0, 15), (20 << 20, (20 << 20) + 5), (0, 1)]
 
 
+def test_warc_selection_long_records_and_odd_urls(spark):
+    import gzip
+
+    rows = [(i, f"http://a/{i}\r\nX: 1\t" if i % 2 else f"http://a/{i}", f"<p>page {i}</p>" * (700_000 if i == 3 else 40)) for i in range(30)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    folder = warc.work_dir(spark, "warc")
+    index = warc.written(warc.write(df, folder), "index")
+    some = warc.read(index.where("page_id in (3, 4, 17)"), with_payload=True).collect()
+    assert len(rows[3][2]) > warc.SPAN and sorted((r.page_id, r.url, bytes(r.payload).decode()) for r in some) == [rows[i] for i in (3, 4, 17)]
+    file = index.first().file.removeprefix("file://").removeprefix("file:")
+    with gzip.open(file) as f:
+        assert f.read(30).startswith(b"WARC/1.1\r\nWARC-Type: warcinfo")
+    assert index.agg(F.min("offset")).first()[0] > 0
+
+
+def test_token_ids_of_one_hot_document_are_dealt(spark, monkeypatch):
+    monkeypatch.setattr(token_ids, "FILE_BYTES", 400)
+    rows = [(1 if i < 60 else i, f"text {i} " * (i % 7 + 1)) for i in range(80)] + [(None, "no id")] * 3
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    folder = token_ids.work_dir(spark, "ids")
+    manifest = token_ids.written(token_ids.write(df, WORDS, folder), "manifest")
+    assert manifest.count() > 3
+    got = token_ids.placed(manifest, token_ids.read(manifest)).orderBy("start").collect()
+    assert [r.doc_id for r in got] == sorted((i for i, _ in rows), key=lambda i: (i is not None, i))
+    assert [r.start for r in got] == np.concatenate(([0], np.cumsum([r.n_tokens for r in got])[:-1])).tolist()
+
+
 def test_token_ids(spark):
     from tokenizers import Tokenizer
 
