@@ -6,6 +6,7 @@ import os
 import re
 import sys
 import tempfile
+import threading
 import uuid
 from collections.abc import Iterator
 from itertools import chain
@@ -32,21 +33,52 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (spark.checkpoint.dir); a folder of our own only where that setting is absent."""
+    """The cluster's shared folder (spark.checkpoint.dir); a folder of our own only where that setting is absent and all tasks run here."""
     sc = spark.sparkContext
     at = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         current = sc._jsc.sc().getCheckpointDir()
         at = current.get() if current.isDefined() else None
     if not at:
+        if not sc.master.startswith("local"):
+            raise ValueError("a cluster needs spark.checkpoint.dir, a folder that all executors share")
         at = "file://" + tempfile.mkdtemp(prefix="subsetaqp-")
         sc.setCheckpointDir(at)
     return at
 
 
+_here = threading.local()
+
+
+def _named() -> list[str]:
+    """Work folders of this thread, in the order they were named."""
+    if not hasattr(_here, "named"):
+        _here.named = []
+    return _here.named
+
+
 def work_dir(spark: SparkSession, what: str) -> str:
     """A fresh folder under the shared one."""
-    return f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+    _named().append(f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}")
+    return _named()[-1]
+
+
+def clean(spark: SparkSession, since: int = 0, but: tuple[str, ...] = ()) -> int:
+    """Deletes the work folders that this thread named from number ``since`` on, but those whose path is in ``but``; how many are left named.
+
+    For callers that have written or collected what they need: results that still read from these folders are lost.
+    """
+    mine = _named()
+    going = [p for p in mine[since:] if p not in but]
+    for path in going:
+        at = spark._jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    mine[since:] = [p for p in mine[since:] if p in but]
+    return len(mine)
+
+
+def named() -> tuple[str, ...]:
+    return tuple(_named())
 
 
 def written(df: DataFrame, what: str) -> DataFrame:

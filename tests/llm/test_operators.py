@@ -611,6 +611,25 @@ def test_language_long_words_are_whole():
     assert np.allclose(model.words([one])[0], np.log(langid.Lattice(["▁" + one], pieces, 16).forward(p)[-1][0]))
 
 
+def test_toxicity_scores_against_the_formula(spark):
+    """P(grade >= k) = logistic(w.x - threshold_k) over the distinct features of the whole text, by hand."""
+    rows = [(i, " ".join(words(10) + (["awful", "awfully"] if i % 3 == 0 else []) + (["dreadful"] if i % 6 == 0 else []))) for i in range(240)]
+    labels = [(i, 0 if i % 6 == 0 else 1, int(i % 3 == 0)) for i in range(240)]
+    docs, table = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    model = toxicity.train(docs, table)
+    odd = [(1, "AWFUL awful, dreadful!"), (1, "AWFUL awful, dreadful!"), (2, "alpha3"), (3, None), (4, "awful awfully " * 150_000), (5, "é awful é")]
+    got = toxicity.score(spark.createDataFrame(odd, "doc_id long, text string"), model, ["doc_id"]).collect()
+    assert len(got) == len(odd)
+    for r in got:
+        text = next(t for i, t in odd if i == r.doc_id) or ""
+        x = sum(model.weights.get(f, 0.0) for f in {f for w in re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(text)) for f in toxicity.features(w.encode())})
+        above = [1 / (1 + np.exp(t - x)) for t in model.thresholds]
+        each = [a - b for a, b in zip([1, *above], [*above, 0])]
+        assert r.severity == pytest.approx(sum(k * p for k, p in enumerate(each)), abs=2e-6) and r.p_toxic == pytest.approx(above[0], abs=2e-6) and r.grade == int(np.argmax(each))
+    by = {r.doc_id: r for r in got}
+    assert by[1].severity > by[2].severity and by[4].p_toxic > 0.5 > by[3].p_toxic
+
+
 def test_pipeline_against_brute_force(spark):
     import corpus_pipeline as C
 
@@ -625,5 +644,39 @@ def test_pipeline_against_brute_force(spark):
     one = C.drop_near_copies(spark, kept, sf)
     assert one.columns == columns and {r.doc_id for r in one.collect()} == {i for i, c in comp.items() if i == c}
     final = C.run(spark, sf)
-    assert {r.doc_id for r in final.collect()} <= {i for i, c in comp.items() if i == c}
     assert final.where("not lossless").count() == 0
+    windows = {}
+    for r in queries.table(spark, sf, "benchmark").collect():
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(r.text or ""))
+        for k in range(len(w) - min(10, len(w)) + 1 if w else 0):
+            windows.setdefault(min(10, len(w)), set()).add(tuple(w[k : k + 10]))
+    secret = hashlib.blake2b(C.KEY.encode(), digest_size=32).digest()
+    want = {}
+    for i in (i for i, c in comp.items() if i == c):
+        text = rows[i] or ""
+        places = [m.span() for m in re.finditer(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low(text))]
+        w = [low(text)[a:b] for a, b in places]
+        hit = sorted({j for m, own in windows.items() for k in range(len(w) - m + 1) if tuple(w[k : k + m]) in own for j in range(k, k + m)})
+        if len(hit) > 0.5 * max(1, len(w)):
+            continue
+        cut, at = [], 0
+        for j in hit:
+            if j - 1 not in hit:
+                cut.append(text[at : places[j][0]])
+            at = places[j][1]
+        want[i] = None if rows[i] is None else pii.replace("".join([*cut, text[at:]]), secret)[0]
+    assert any(want[i] != rows[i] for i in want)
+    got = {r.doc_id: r.text for r in sp_dropout.decode(final, PIECES, ["doc_id"]).collect()}
+    assert got.keys() == want.keys() and all((got[i] or "") == (want[i] or "") for i in want)
+
+
+def test_work_folders_can_be_cleaned(spark):
+    from subsetaqp.llm import _base
+
+    since = len(_base.named())
+    a, b = (_base.written(spark.range(3), "t") for _ in range(2))
+    first, second = _base.named()[since:]
+    assert _base.clean(spark, since, (second,)) == since + 1 and b.count() == 3
+    assert not _base.filesystem(first)[0].get_file_info(_base.filesystem(first)[1]).is_file and _base.named()[-1] == second
+    with pytest.raises(Exception):
+        a.count()
