@@ -7,7 +7,7 @@ from subsetaqp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from subsetaqp.llm import decontam, ngram_join, pii, sp_dropout, toxicity
-from subsetaqp.llm._base import table, written
+from subsetaqp.llm._base import clean, named, table, written
 
 SEED, KEY = 2024, "a key of the user's own"
 
@@ -51,7 +51,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """All stages; what a stage wrote on its way goes once its result is written, its results stay."""
+    docs, results = table(spark, sf_dir, "documents"), []
     for name, stage in STAGES:
+        since = len(named())
         docs = written(stage(spark, docs, sf_dir), f"stage-{name}")
+        results.append(named()[-1])
+        clean(spark, since, tuple(results))
     return docs
