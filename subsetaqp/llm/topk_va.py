@@ -203,8 +203,9 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, scale: int = 256)
     asked = written(asked.groupBy("vec_id").agg(F.min("v").alias("v")), "queries")
     blocks = written(query_blocks(asked.where(F.size("v").isin(list(edges)))), "query-blocks")
     stayed = written(filtered(index, blocks, k, edges), "candidates")
+    # ranks are cut where they are made, so that each task passes on a few rows of a query, however many tie
     order = Window.partitionBy("query_id").orderBy(F.desc("up"), "row")
-    ranked = stayed.withColumn("place", F.row_number().over(order))
+    start = written(stayed.withColumn("place", F.row_number().over(order)).where(F.col("place") <= FIRST * k).drop("place"), "start")
 
     def scored(pairs: DataFrame) -> DataFrame:
         both = pairs.join(exact.withColumnRenamed("v", "b"), "row").join(asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("a")), "query_id")
@@ -212,8 +213,8 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 5, scale: int = 256)
         return both.select("query_id", "vec_id", "row", score.alias("score"))
 
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id", "row")
-    first = written(scored(ranked.where(F.col("place") <= FIRST * k)), "scores")
-    sure = first.withColumn("rank", F.row_number().over(best)).where(F.col("rank") == k).select("query_id", F.col("score").alias("least"))
-    rest = ranked.where(F.col("place") > FIRST * k).join(sure, "query_id").where("up >= least")
+    first = written(scored(start), "scores")
+    sure = first.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).groupBy("query_id").agg(F.when(F.count("*") == k, F.min("score")).alias("least"))
+    rest = stayed.join(sure, "query_id").where("up >= least").select("query_id", "row", "up").join(start.select("query_id", "row"), ["query_id", "row"], "left_anti")
     found = first.unionByName(scored(rest))
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
