@@ -10,7 +10,7 @@ from subsetaqp import queries as library
 
 from .conftest import SF
 
-SOME = ["occ_build", "occ_grouping_sets", "occ_evenness_l3", "incl_indep3", "incl_dep3", "draws_sequential", "est_sum", "est_avg_ratio", "est_grouped", "epb_sum", "off_stratified_q2", "boot_ratio", "join_asof", "join_range", "agg_cube", "stream_map", "stream_session", "splits_locality"]
+SOME = ["occ_build", "occ_grouping_sets", "occ_evenness_l3", "incl_indep3", "incl_dep3", "draws_sequential", "est_sum", "draws_fixed", "est_avg_ratio", "est_grouped", "est_grouped_avg", "error_bound_held", "scan_metrics", "half_mass_share_l3", "w5_sum_modes", "w11_one_subset", "stream_watermark", "epb_sum", "off_stratified_q2", "boot_ratio", "join_asof", "join_range", "agg_cube", "stream_map", "stream_session", "splits_locality"]
 NAMES = sorted(library.oracle_sql()) if os.environ.get("ORACLE_ALL") else SOME
 
 
