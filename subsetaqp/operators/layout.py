@@ -21,7 +21,7 @@ def segment_by_row_index(df: DataFrame, size: int) -> DataFrame:
     placed = df.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_row"))
     files = df.select(F.col("_metadata.file_path").alias("_file")).groupBy("_file").agg(F.count("*").alias("_n"))
     offsets = files.select("_file", (F.sum("_n").over(Window.orderBy("_file")) - F.col("_n")).alias("_before"))
-    out = placed.join(F.broadcast(offsets), "_file")
+    out = placed.join(offsets, "_file")  # one row a file: adaptive execution sees how many
     return out.withColumn("seg_id", F.expr(f"(_before + _row) div {size}")).drop("_file", "_row", "_before")
 
 
