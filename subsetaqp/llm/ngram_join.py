@@ -255,6 +255,9 @@ def join(docs: DataFrame) -> DataFrame:
     # a table of its own, so that Spark can split the side with the copies where one set has very many
     first = written(first.where("first < last").drop("last"), "firsts")
     copies = written(full.join(first, ["n", "hi", "lo"]).where("doc_id <> first").select("doc_id", "first").distinct(), "copies")
+    # an id with several sets links by each of them, so the first copy of one does not stand for it
+    several = full.groupBy("doc_id").agg((F.min("hi") != F.max("hi")).alias("a"), (F.min("lo") != F.max("lo")).alias("b")).where("a or b").select("doc_id")
+    sole = written(copies.join(several, "doc_id", "left_anti"), "sole")
 
     rows = signed.select("doc_id", F.explode("sigs").alias("sig"))
     groups = written(rows.groupBy("sig").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("members")).where("lo < hi"), "groups")
@@ -274,9 +277,9 @@ def join(docs: DataFrame) -> DataFrame:
 
     # by the smallest document of each of its groups, a document needs one row for all groups that share it
     members = signed.select("doc_id", "sigs").mapInArrow(tidied(in_large), "doc_id long, sig long").join(large, "sig").select("doc_id", "lo").distinct()
-    members = written(members.join(copies, "doc_id", "left_anti"), "members")
+    members = written(members.join(sole, "doc_id", "left_anti"), "members")
     star = members.where("doc_id <> lo").select(F.col("doc_id").alias("a"), F.col("lo").alias("b"))
-    pairs = _one_copy(pairs.union(star), copies)
+    pairs = _one_copy(pairs.union(star), sole)
     links = written(_verified(_possible(pairs, bits_of), docs), "links")
     edges = copies.select(F.col("doc_id").alias("u"), F.col("first").alias("v")).union(links.select("a", "b"))
     whole = components(edges)
@@ -300,23 +303,33 @@ def _possible(pairs: DataFrame, bits_of: DataFrame) -> DataFrame:
     return both.mapInArrow(run, "a long, b long").distinct()
 
 
-#: Documents of one block side in the search for links between components: a 32nd of the family within these limits.
+#: Documents of one block side in the search for links between components: a 32nd of the size class within these limits.
 SIDE = (512, 2048)
+#: Base of the size classes. Sizes of linked sets are within a factor of 1.25, so linked sets are at most one class apart.
+SIZE_BASE = 1.26
 
 
 def _apart(members: DataFrame, whole: DataFrame, bits_of: DataFrame) -> DataFrame:
     """Pairs of different components that share a group and whose bitmaps let them link.
 
-    A large family of documents is cut into chunks; every two chunks meet in a task of bounded size, where only pairs
-    that may link come out.
+    The documents of a family are dealt to size classes and large classes are cut into chunks. Two chunks of the same or
+    of neighbouring classes meet in a task of bounded size, where only pairs that may link come out; a document does not
+    go to a class that holds nothing but its own component.
     """
     own = members.join(whole.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    split = own.groupBy("lo").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count("*").alias("m")).where("c0 < c1")
-    side = F.greatest(F.lit(SIDE[0]), F.least(F.lit(SIDE[1]), F.expr("m div 32")))
-    chunks = split.select("lo", F.ceil(F.col("m") / side).cast("int").alias("chunks"))
-    rows = own.join(chunks, "lo").withColumn("chunk", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-    rows = rows.select("lo", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "chunk", "doc_id", "component").join(bits_of, "doc_id")
+    split = own.groupBy("lo").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("lo")
+    sized = own.join(split, "lo").join(bits_of.select("doc_id", "n").distinct(), "doc_id")
+    sized = written(sized.select("lo", "doc_id", "component", "n", F.floor(F.log(SIZE_BASE, "n")).alias("class")), "families")
+    side = F.greatest(F.lit(SIDE[0]), F.least(F.lit(SIDE[1]), F.expr("count(*) div 32")))
+    sizes = sized.groupBy("lo", "class").agg(F.ceil(F.count("*") / side).alias("chunks"), F.min("component").alias("c0"), F.max("component").alias("c1"))
+    # a family has few classes, so all of them travel with a row
+    of_family = sizes.groupBy("lo").agg(F.collect_list(F.struct("class", "chunks", "c0", "c1")).alias("classes"))
+    rows = sized.join(of_family, "lo")
+    chunks = F.expr("filter(classes, x -> x.class = class)[0].chunks")
+    rows = rows.withColumn("chunk", F.shiftleft("class", 32) + F.pmod(F.xxhash64("doc_id"), chunks))
+    near = "filter(classes, x -> abs(x.class - class) <= 1 and (x.c0 <> component or x.c1 <> component))"
+    rows = rows.withColumn("other", F.explode(F.expr(f"flatten(transform({near}, x -> transform(sequence(0L, x.chunks - 1), k -> shiftleft(x.class, 32) + k)))")))
+    rows = rows.select("lo", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "chunk", "doc_id", "component", "n").join(bits_of, ["doc_id", "n"])
 
     def compare(table: pa.Table) -> pa.Table:
         cols = {k: table[k].to_numpy() for k in ("i", "j", "chunk", "doc_id", "component", "n")}

@@ -84,6 +84,29 @@ def test_ngram_join_against_brute_force(spark):
     assert {r.doc_id for r in kept.collect()} == {i for i, c in comp.items() if i == c} | {None}
 
 
+def test_ngram_join_of_ids_with_several_texts(spark):
+    """A copy under an id does not hide the links of the id's other text."""
+    a, b = words(60), words(60)
+    near = b[:58] + ["other", "end"]
+    rows = [(1, " ".join(a)), (9, " ".join(a)), (9, " ".join(b)), (5, " ".join(near)), (7, " ".join(words(60))), (7, None)]
+    got = ngram_join.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {(r.doc_id, r.component_id) for r in got} == {(1, 1), (9, 1), (5, 1), (7, 7)} and len(got) == len(rows)
+
+
+def test_ngram_join_blocks_lose_no_pair(spark, monkeypatch):
+    """Blocks of size classes against all pairs, with sizes on both sides of the class limits and chunks of a few rows."""
+    monkeypatch.setattr(ngram_join, "SIDE", (3, 5))
+    rng, base = np.random.default_rng(5), np.random.default_rng(6).integers(0, 1 << 62, 700).astype(np.uint64)
+    sets = [np.unique(base[: int(n)]) for n in [5, 6, 7, 8, *rng.integers(40, 700, 30), 80, 100, 125, 157, 200, 250, 252, 315, 400, 500, 500, 625]]
+    rows = [(i, len(h), ngram_join.bitmap(h)) for i, h in enumerate(sets)]
+    component = {i: i - i % 3 for i in range(len(sets))}
+    members = spark.createDataFrame([(i, i % 2) for i in component], "doc_id long, lo long")
+    whole = spark.createDataFrame([(i, c) for i, c in component.items() if i != c], "node long, component long")
+    got = ngram_join._apart(members, whole, spark.createDataFrame(rows, "doc_id long, n long, bits binary")).collect()
+    want = {(b, a) for a in component for b in component if a < b and a % 2 == b % 2 and component[a] != component[b] and ngram_join.possible(*rows[a][1:], *rows[b][1:])}
+    assert len(got) == len(want) > 20 and {(r.a, r.b) for r in got} == want
+
+
 def test_prefix_signatures_meet_under_any_ranks():
     """Linked sets share a signature whatever the ranks say, so frequent classes and size levels lose no pair."""
     rng = np.random.default_rng(3)
