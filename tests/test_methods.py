@@ -306,3 +306,21 @@ def test_error_bound_holds_where_top_ups_meet_heavy_segments(spark, monkeypatch)
     exact = rows.where("ship_mode = 'MAIL'").agg(F.sum("price_c").cast("double").alias("y")).first().y
     r = approx(rows, occ, segs).where(ship_mode="MAIL").sum("price_c").error(0.01).run().first()
     assert r.bound <= 0.01 * r.estimate and r.lower <= exact <= r.upper
+
+
+def test_join_broadcast_hash_broadcasts_no_side_beyond_its_limit(spark, monkeypatch):
+    from subsetaqp import queries as library
+    from subsetaqp.sources import readers
+
+    run = library.queries()["join_broadcast_hash"]
+    auto = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        small = run(spark, SF)
+        assert "BroadcastHashJoin" in plan(spark, small)
+        want = sorted(small.collect())
+        monkeypatch.setattr(readers, "BROADCAST_ROWS", 10, raising=False)
+        large = run(spark, SF)
+        assert "Broadcast" not in plan(spark, large) and sorted(large.collect()) == want
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", auto)
