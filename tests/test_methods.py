@@ -324,3 +324,12 @@ def test_join_broadcast_hash_broadcasts_no_side_beyond_its_limit(spark, monkeypa
         assert "Broadcast" not in plan(spark, large) and sorted(large.collect()) == want
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", auto)
+
+
+def test_more_drawn_segments_than_one_scan_lists_are_read_alone(spark, tmp_path):
+    rows = spark.range(0, 6400).select("id", F.expr("id div 10").alias("seg_id"))
+    layout.write_segmented(rows, str(tmp_path / "many"), 16, 10)
+    drawn = spark.range(0, 640, 2).select(F.col("id").alias("seg_id"))  # 320, and every second segment of each directory
+    read = layout.read_segments(spark, str(tmp_path / "many"), drawn, 16)
+    assert sorted(r.id for r in read.collect()) == [i for i in range(6400) if i // 10 % 2 == 0]
+    assert sum(n for n, *_ in metrics.scan_metrics(read)) == 3200
