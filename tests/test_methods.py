@@ -333,3 +333,18 @@ def test_more_drawn_segments_than_one_scan_lists_are_read_alone(spark, tmp_path)
     read = layout.read_segments(spark, str(tmp_path / "many"), drawn, 16)
     assert sorted(r.id for r in read.collect()) == [i for i in range(6400) if i // 10 % 2 == 0]
     assert sum(n for n, *_ in metrics.scan_metrics(read)) == 3200
+
+
+@pytest.mark.parametrize(
+    "name, source",
+    [
+        ("storage_cost", "lineitem.parquet"),
+    ],
+)
+def test_query_is_computed_from_a_given_table(spark, name, source):
+    from subsetaqp import queries as library
+
+    from .test_oracle import test_query as same_as_sql
+
+    assert any(source in f for f in library.queries()[name](spark, SF).inputFiles())
+    same_as_sql(spark, name)
