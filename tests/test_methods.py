@@ -341,6 +341,7 @@ def test_more_drawn_segments_than_one_scan_lists_are_read_alone(spark, tmp_path)
         ("segment_size_table", "lineitem.parquet"),
         ("segment_size_table", "events.parquet"),
         ("storage_cost", "lineitem.parquet"),
+        ("udtf_draws", "lineitem.parquet"),
     ],
 )
 def test_query_is_computed_from_a_given_table(spark, name, source):
