@@ -342,6 +342,7 @@ def test_more_drawn_segments_than_one_scan_lists_are_read_alone(spark, tmp_path)
         ("segment_size_table", "events.parquet"),
         ("storage_cost", "lineitem.parquet"),
         ("udtf_draws", "lineitem.parquet"),
+        ("zipf_illustration", "blocks-"),  # counted in a layout of lineitem
     ],
 )
 def test_query_is_computed_from_a_given_table(spark, name, source):
