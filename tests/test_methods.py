@@ -338,6 +338,7 @@ def test_more_drawn_segments_than_one_scan_lists_are_read_alone(spark, tmp_path)
 @pytest.mark.parametrize(
     "name, source",
     [
+        ("cost_curve", "layout-"),  # built of lineitem
         ("segment_size_table", "lineitem.parquet"),
         ("segment_size_table", "events.parquet"),
         ("storage_cost", "lineitem.parquet"),
