@@ -9,6 +9,7 @@ import tempfile
 import threading
 import uuid
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import chain
 from pathlib import Path
 
@@ -258,10 +259,34 @@ def texts_of(batch):
     return batch["text"] if "text" in batch.schema.names else batch["_all"].field("text")
 
 
+_remembered: list = []
+
+
+def remembered(limit: int):
+    """lru_cache for what a worker's later tasks can use again; it is emptied once a task of another operator begins there."""
+
+    def wrap(function):
+        _remembered.append(lru_cache(maxsize=limit)(function))
+        return _remembered[-1]
+
+    return wrap
+
+
+def forget(but: str) -> None:
+    """Empties what operators other than that of module ``but`` remember in this process."""
+    for cache in _remembered:
+        if cache.__module__ != but:
+            cache.cache_clear()
+
+
 def tidied(function):
-    """A mapInArrow function that gives freed memory back to the system when a task ends; workers live on."""
+    """A mapInArrow function that gives freed memory back to the system when a task ends; workers live on.
+
+    Before it begins, what other operators have remembered in the worker goes.
+    """
 
     def run(batches):
+        forget(function.__module__)
         yield from function(batches)
         import ctypes
         import gc

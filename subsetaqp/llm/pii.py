@@ -23,14 +23,13 @@ from __future__ import annotations
 
 import hashlib
 import re
-from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ._base import slices, texts_of, tidied, written
+from ._base import remembered, slices, texts_of, tidied, written
 
 #: Letters that stand in for each other, by script, vowels first. Fixed values.
 ALPHABETS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "àáâäèéêëìíîïòóôöùúûü", "çñ", "аеиоуыэюя", "бвгджзклмнпрстфхцчшщ", "αεηιουω", "βγδζθκλμνξπρστφχψ")
@@ -374,7 +373,7 @@ def _laid_out(old: str, chars: str) -> str:
     return "".join(out)
 
 
-@lru_cache(maxsize=100_000)
+@remembered(100_000)
 def _entities(kind: str, text: str, key: bytes) -> tuple[str, tuple[tuple[str, str], ...]]:
     """(surrogate as written, ((canonical form, its surrogate), ...)); without pairs if nothing could be changed."""
     if kind == "name":

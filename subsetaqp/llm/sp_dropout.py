@@ -20,7 +20,6 @@ from __future__ import annotations
 import heapq
 import re
 from collections.abc import Iterator
-from functools import lru_cache
 from itertools import chain, count
 
 import numpy as np
@@ -29,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from ._base import UnitTable, joined, slices, tidied
+from ._base import UnitTable, joined, remembered, slices, tidied
 
 #: Probability of skipping a candidate merge.
 RATE = 0.1
@@ -416,7 +415,7 @@ def _parts(text: str) -> list[tuple[int, str]]:
 _BLANK = re.compile("[^ ] (?=.)", re.S)
 
 
-@lru_cache(maxsize=1)
+@remembered(1)
 def shared_encoder(model_file: str, seed: int, rate: float) -> Encoder:
     return Encoder(model_file, seed, rate)
 
